@@ -64,3 +64,11 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         top = whole.select(F.col("v").alias("m"), F.col("m").alias("t"))
         whole = step.join(top, "m", "left").select("v", F.coalesce("t", "m").alias("m"))
     return whole.select(F.col("v").alias("id"), F.col("m").alias("component_id"))
+
+
+def small(df: DataFrame, most_rows: int = 100_000) -> DataFrame:
+    """`df` (already cut or cheap) marked for broadcast if it has at most `most_rows` rows.
+
+    A larger one is returned as it is and joins by shuffle.
+    """
+    return F.broadcast(df) if df.limit(most_rows + 1).count() <= most_rows else df

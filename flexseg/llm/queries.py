@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flexseg.llm import language_id, sentencepiece_stream
+from flexseg.llm import language_id, pareto_mix, sentencepiece_stream
 from flexseg.llm.common import table
 
 #: Where the vocabulary files of public tokenizers lie.
@@ -25,9 +25,16 @@ def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.identify(table(spark, sf_dir, "documents"))
 
 
+def op9_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pareto_mix.amounts(table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_sentencepiece": op1_sentencepiece,
     "op2_language_id": op2_language_id,
+    "op9_pareto_mix": op9_pareto_mix,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op9_pareto_mix": pareto_mix.SQL,
+}
