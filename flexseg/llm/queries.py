@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flexseg.llm import language_id, pareto_mix, sentencepiece_stream
+from flexseg.llm import language_id, pareto_mix, secret_battery, sentencepiece_stream
 from flexseg.llm.common import table
 
 #: Where the vocabulary files of public tokenizers lie.
@@ -29,9 +29,14 @@ def op9_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pareto_mix.amounts(table(spark, sf_dir, "documents"))
 
 
+def op8_secret_battery(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_battery.scan(table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_sentencepiece": op1_sentencepiece,
     "op2_language_id": op2_language_id,
+    "op8_secret_battery": op8_secret_battery,
     "op9_pareto_mix": op9_pareto_mix,
 }
 
