@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flexseg.llm import language_id, pareto_mix, pii_bilstm, secret_battery, sentencepiece_stream
+from flexseg.llm import dart_minhash, language_id, pareto_mix, pii_bilstm, secret_battery, sentencepiece_stream
 from flexseg.llm.common import table
 
 #: Where the vocabulary files of public tokenizers lie.
@@ -37,12 +37,17 @@ def op8_secret_battery(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_battery.scan(table(spark, sf_dir, "documents"))
 
 
+def op10_dart_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return dart_minhash.classes(table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_sentencepiece": op1_sentencepiece,
     "op2_language_id": op2_language_id,
     "op6_pii_bilstm": op6_pii_bilstm,
     "op8_secret_battery": op8_secret_battery,
     "op9_pareto_mix": op9_pareto_mix,
+    "op10_dart_minhash": op10_dart_minhash,
 }
 
 ORACLES: dict[str, str] = {
