@@ -54,9 +54,12 @@ class PieceModel:
         self.ids = {p.piece: i for i, p in enumerate(proto.pieces) if p.type in (1, 4)}
         self.scores = [p.score for p in proto.pieces]
         self.byte_ids = {int(p.piece[3:5], 16): i for i, p in enumerate(proto.pieces) if p.type == 6}
-        self.bytes_of = {i: b for b, i in self.byte_ids.items()}
         self.unknown = next(i for i, p in enumerate(proto.pieces) if p.type == 2)
-        self.control = {i for i, p in enumerate(proto.pieces) if p.type == 3}
+        #: What each id adds to a decoded text: control pieces nothing, byte pieces one byte.
+        self.written = [b"" if p.type == 3 else p.piece.replace(SPACE, " ").encode() for p in proto.pieces]
+        self.written[self.unknown] = " ⁇ ".encode()
+        for byte, at in self.byte_ids.items():
+            self.written[at] = bytes((byte,))
         self.longest = max(map(len, self.ids))
         self.floor = min(self.scores[i] for i in self.ids.values()) - UNKNOWN_PENALTY
         self._stable: dict[tuple[str, str], bool] = {}
@@ -255,23 +258,10 @@ class PieceModel:
 
     def decode(self, ids: Iterable[int]) -> str:
         """Text of ids: runs of byte pieces are read as UTF-8, the dummy prefix is taken off."""
-        parts: list[bytes] = []
-        pieces, byte_of, control = self._encoded(), self.bytes_of, self.control
-        for at in ids:
-            b = byte_of.get(at)
-            if b is not None:
-                parts.append(bytes((b,)))
-            elif at not in control:
-                parts.append(pieces[at])
-        text = b"".join(parts).decode("utf-8", "replace")
+        written = self.written
+        text = b"".join([written[x] for x in ids]).decode("utf-8", "replace")
         return text[1:] if self.dummy_prefix and text.startswith(" ") else text
 
-    def _encoded(self) -> list[bytes]:
-        if not hasattr(self, "_utf8"):
-            self._utf8 = [p.replace(SPACE, " ").encode() for p in self.pieces]
-            self._utf8[self.unknown] = " ⁇ ".encode()
-        return self._utf8
-
 
 @lru_cache(maxsize=2)
 def load(serialized: bytes) -> PieceModel:
