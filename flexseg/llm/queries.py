@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flexseg.llm import dart_minhash, language_id, pareto_mix, pii_bilstm, secret_battery, sentencepiece_stream
+from flexseg.llm import dart_minhash, language_id, pareto_mix, pii_bilstm, scaled_sketch, secret_battery, sentencepiece_stream
 from flexseg.llm.common import table
 
 #: Where the vocabulary files of public tokenizers lie.
@@ -29,6 +29,10 @@ def op9_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pareto_mix.amounts(table(spark, sf_dir, "documents"))
 
 
+def op5_scaled_sketch(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return scaled_sketch.fingerprints(table(spark, sf_dir, "documents"))
+
+
 def op6_pii_bilstm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii_bilstm.scan(table(spark, sf_dir, "documents"))
 
@@ -44,6 +48,7 @@ def op10_dart_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_sentencepiece": op1_sentencepiece,
     "op2_language_id": op2_language_id,
+    "op5_scaled_sketch": op5_scaled_sketch,
     "op6_pii_bilstm": op6_pii_bilstm,
     "op8_secret_battery": op8_secret_battery,
     "op9_pareto_mix": op9_pareto_mix,
