@@ -15,19 +15,25 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """`df` written reliably to the shared checkpoint folder, with its lineage dropped.
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share, set as the checkpoint folder.
 
-    The folder is the session's `spark.checkpoint.dir`. Only where that is unset (tests in one
-    process) a temporary folder is made.
+    It is the session's `spark.checkpoint.dir`. Only where that is unset (tests in one process) a
+    temporary folder is made.
     """
-    context = df.sparkSession.sparkContext
+    context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        named = spark.conf.get("spark.checkpoint.dir", None) or context.getConf().get("spark.checkpoint.dir")
         if named is None:
             named = tempfile.mkdtemp(prefix="flexseg-checkpoint-")
             atexit.register(shutil.rmtree, named, True)
         context.setCheckpointDir(named)
+    return context.getCheckpointDir()
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """`df` written reliably to the shared folder, with its lineage dropped."""
+    shared_folder(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
