@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flexseg.llm import dart_minhash, language_id, pareto_mix, pii_bilstm, scaled_sketch, secret_battery, sentencepiece_stream
+from flexseg.llm import dart_minhash, language_id, pareto_mix, pii_bilstm, rptree_forest, scaled_sketch, secret_battery, sentencepiece_stream
 from flexseg.llm.common import table
 
 #: Where the vocabulary files of public tokenizers lie.
@@ -37,6 +37,10 @@ def op6_pii_bilstm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii_bilstm.scan(table(spark, sf_dir, "documents"))
 
 
+def op7_rptree_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rptree_forest.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op8_secret_battery(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_battery.scan(table(spark, sf_dir, "documents"))
 
@@ -50,6 +54,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_language_id": op2_language_id,
     "op5_scaled_sketch": op5_scaled_sketch,
     "op6_pii_bilstm": op6_pii_bilstm,
+    "op7_rptree_forest": op7_rptree_forest,
     "op8_secret_battery": op8_secret_battery,
     "op9_pareto_mix": op9_pareto_mix,
     "op10_dart_minhash": op10_dart_minhash,
