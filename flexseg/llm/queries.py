@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flexseg.llm import dart_minhash, language_id, pareto_mix, pii_bilstm, rptree_forest, scaled_sketch, secret_battery, sentencepiece_stream
+from flexseg.llm import chat_quotes, dart_minhash, language_id, pareto_mix, pii_bilstm, rptree_forest, scaled_sketch, secret_battery, sentencepiece_stream, url_gbt
 from flexseg.llm.common import table
 
 #: Where the vocabulary files of public tokenizers lie.
@@ -29,6 +29,14 @@ def op9_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pareto_mix.amounts(table(spark, sf_dir, "documents"))
 
 
+def op3_chat_quotes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat_quotes.linked(table(spark, sf_dir, "conversations"))
+
+
+def op4_url_gbt(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_gbt.judge(table(spark, sf_dir, "pages"))
+
+
 def op5_scaled_sketch(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scaled_sketch.fingerprints(table(spark, sf_dir, "documents"))
 
@@ -52,6 +60,8 @@ def op10_dart_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_sentencepiece": op1_sentencepiece,
     "op2_language_id": op2_language_id,
+    "op3_chat_quotes": op3_chat_quotes,
+    "op4_url_gbt": op4_url_gbt,
     "op5_scaled_sketch": op5_scaled_sketch,
     "op6_pii_bilstm": op6_pii_bilstm,
     "op7_rptree_forest": op7_rptree_forest,
