@@ -132,7 +132,7 @@ def test_operations():
 
 
 def test_worked_merge():
-    x = runs.make([0, 2], [0, 5], [6, 1], 30)
+    x = runs.make([0, 2], [0, 1 << 20 | 5], [6, 1], 30)
     y = runs.make([0, 2, 0], [0, 9, 0], [3, 1, 10], 15)
     got, cost = runs.combine(x, y, "and")
     assert cost.iterations == 5 and got.items() == [(0, 0, 14)]
