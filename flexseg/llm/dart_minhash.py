@@ -9,10 +9,10 @@ their weighted Jaccard likeness. The production weights are 1 for every distinct
 makes that the plain Jaccard likeness that the threshold means; counts can be chosen instead.
 
 Candidates agree in a whole band of coordinates. Equal texts are folded into one first. In a
-first pass, every member of a bucket is compared with the bucket's smallest id only; pairs that
-verify are links, and their components are found. In a second pass, buckets that still hold more
-than one component get all their pairs across components compared, in blocks, so no link between
-classes is lost however large a bucket is; buckets whose members are one class need no pairs.
+first pass, every document is compared with the smallest id that any of its buckets holds; pairs
+that verify are links, and their components are found. In a second pass, buckets that still hold
+more than one component get their members compared across components, in blocks, so no link
+between classes is lost however large a bucket is; buckets of one class need no pairs.
 """
 
 from __future__ import annotations
@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import BooleanType
 
-from flexseg.llm.common import components, cut
+from flexseg.llm.common import components, cut, small
 
 WORDS, THRESHOLD = 5, 0.8
 #: Rows of a band and bands: a pair at 0.8 is missed with probability (1 - 0.8^6)^30 = 1.1e-4.
@@ -36,8 +36,8 @@ ROWS, BANDS = 6, 30
 #: Darts thrown per coordinate beyond the logarithm of their number.
 SPARE = 5.0
 #: Least share of equal signature bytes of a pair in the second pass; at likeness 0.8 and 180
-#: coordinates fewer than 105 agree with probability below 1e-10.
-LEAST_AGREEING = 105 / 180
+#: coordinates fewer than 117 agree with probability below 1e-6.
+LEAST_AGREEING = 117 / 180
 #: Members of a bucket compared within one block of the second pass.
 BLOCK = 1024
 #: Words whose hashes a worker remembers, and texts in one vector step.
@@ -188,56 +188,79 @@ def _prepared(docs: DataFrame, weighting: str) -> DataFrame:
     return docs.mapInArrow(run, "id long, size int, bands array<long>, agreeing binary, elements binary")
 
 
+def _set_alike(x: np.ndarray, y: np.ndarray) -> bool:
+    """Whether two sorted sets' Jaccard likeness reaches the threshold."""
+    if min(len(x), len(y)) < THRESHOLD * max(len(x), len(y)):
+        return False
+    both = np.concatenate((x, y))
+    both.sort(kind="stable")
+    common = int((both[1:] == both[:-1]).sum())
+    return common >= THRESHOLD * (len(both) - common) - 1e-9
+
+
 @F.pandas_udf(BooleanType())
 def _alike(a: pd.Series, b: pd.Series) -> pd.Series:
-    out = []
-    for x, y in zip(a, b):
-        x, y = np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32)
-        both = np.concatenate((x, y))
-        both.sort()
-        common = int((both[1:] == both[:-1]).sum())
-        out.append(common >= THRESHOLD * (len(both) - common) - 1e-9)
-    return pd.Series(out, dtype=bool)
+    return pd.Series([_set_alike(np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32)) for x, y in zip(a, b)], dtype=bool)
 
 
 def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """The pairs a, b whose shingle sets are alike enough."""
-    rows = pairs.join(sets.select(F.col("id").alias("b"), F.col("elements").alias("y")), "b")
-    rows = rows.join(sets.select(F.col("id").alias("a"), F.col("elements").alias("x")), "a")
+    ends = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
+    own = sets.select("id", "elements").join(small(cut(ends)), "id", "left_semi")
+    rows = pairs.join(own.select(F.col("id").alias("b"), F.col("elements").alias("y")), "b")
+    rows = rows.join(own.select(F.col("id").alias("a"), F.col("elements").alias("x")), "a")
     return rows.where(_alike("x", "y")).select("a", "b")
 
 
-def _near(a: str, b: str):
-    """What sizes alone allow at the threshold."""
-    return F.least(a, b) >= F.lit(THRESHOLD) * F.greatest(a, b)
-
+def _across(rows: DataFrame) -> DataFrame:
+    """Links between components that share a bucket.
 
-def _blocks(rows: DataFrame) -> DataFrame:
-    """Pairs across components within a bucket, compared by signature bytes in blocks.
-
-    Every bucket is dealt into blocks of about BLOCK members; each two blocks meet in one group.
+    Only buckets with more than one component come here. A bucket is dealt into blocks of about
+    BLOCK members: members of its most frequent component go to one block each, all others to
+    every block. In a block each of the others is compared with the members of other components,
+    first by signature bytes, then by shingle sets. A link is returned only if it joins two
+    components that no link of the block has joined before, so their number is linear.
     """
-    side = F.when(F.col("n") > BLOCK, F.ceil(F.col("n") / BLOCK)).otherwise(1).cast("int")
-    rows = rows.withColumn("parts", side).withColumn("own", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    rows = rows.withColumns({"low": F.least("own", "other"), "high": F.greatest("own", "other")})
-
-    def compare(group: pd.DataFrame) -> pd.DataFrame:
-        group = group.drop_duplicates("id")
-        ids, comp, size = (group[c].to_numpy() for c in ("id", "component_id", "size"))
-        codes = np.frombuffer(b"".join(group["agreeing"]), np.uint8).reshape(len(ids), -1)
-        found_a, found_b = [], []
-        least = math.ceil(LEAST_AGREEING * codes.shape[1])
-        for at in range(len(ids)):
-            rest = slice(at + 1, None)
-            few = np.flatnonzero((comp[rest] != comp[at]) & (np.minimum(size[rest], size[at]) >= THRESHOLD * np.maximum(size[rest], size[at]))) + at + 1
-            few = few[(codes[few] == codes[at]).sum(1) >= least]
-            found_a += [ids[at]] * len(few)
-            found_b += list(ids[few])
-        return pd.DataFrame({"a": np.minimum(found_a, found_b), "b": np.maximum(found_a, found_b)}, dtype="int64")
-
-    pairs = rows.groupBy("key", "low", "high").applyInPandas(compare, "a long, b long")
-    return pairs.distinct()
+    per = rows.groupBy("key", "component_id").agg(F.count("*").alias("c"))
+    open_ = per.groupBy("key").agg(
+        F.sum("c").alias("n"), F.count("*").alias("parts"), F.max_by("component_id", F.struct("c", -F.col("component_id"))).alias("main")
+    )
+    rows = rows.join(open_.where("parts > 1").drop("parts"), "key")
+    blocks = F.ceil(F.col("n") / BLOCK).cast("int")
+    own = F.array(F.pmod(F.xxhash64("id"), blocks).cast("int"))
+    every = F.sequence(F.lit(0), blocks - 1)
+    rows = rows.withColumn("block", F.explode(F.when(F.col("component_id") == F.col("main"), own).otherwise(every)))
+    return rows.drop("n")
+
+
+def _compared(group: pd.DataFrame) -> pd.DataFrame:
+    group = group.drop_duplicates("id")
+    ids, comp, size = (group[c].to_numpy() for c in ("id", "component_id", "size"))
+    main, first = group["main"].iloc[0], group["block"].iloc[0] == 0
+    codes = np.frombuffer(b"".join(group["agreeing"]), np.uint8).reshape(len(ids), -1)
+    sets = [np.frombuffer(x, np.uint32) for x in group["elements"]]
+    least = math.ceil(LEAST_AGREEING * codes.shape[1])
+    parent = {c: c for c in set(comp.tolist())}
+
+    def root(c):
+        while parent[c] != c:
+            parent[c] = parent[parent[c]]
+            c = parent[c]
+        return c
+
+    links = []
+    others = np.flatnonzero(comp != main)
+    for i in others:
+        rest = (comp == main) | ((comp != comp[i]) & first & (np.arange(len(ids)) > i))
+        few = np.flatnonzero(rest & (np.minimum(size, size[i]) >= THRESHOLD * np.maximum(size, size[i])))
+        agreeing = (codes[few] == codes[i]).sum(1)
+        few = few[np.argsort(-agreeing, kind="stable")][: int((agreeing >= least).sum())]
+        for j in few:
+            a, b = root(comp[i]), root(comp[j])
+            if a != b and _set_alike(sets[i], sets[j]):
+                parent[max(a, b)] = min(a, b)
+                links.append((min(ids[i], ids[j]), max(ids[i], ids[j])))
+    return pd.DataFrame(links, columns=["a", "b"], dtype="int64")
 
 
 def classes(docs: DataFrame, weighting: str = "set") -> DataFrame:
@@ -245,8 +268,8 @@ def classes(docs: DataFrame, weighting: str = "set") -> DataFrame:
 
     Equal texts share a representative, the smallest doc_id. `class_id` is the smallest doc_id
     reachable over pairs of representatives with likeness of at least THRESHOLD. `n_links` counts
-    the pairs verified for the representative; links inside a class that other links already join
-    need not be among them. Texts of fewer than five words count as one shingle; null texts and
+    the verified links that were needed for the representative's class; those that join what
+    others already join are not counted. Texts of fewer than five words count as one shingle; null texts and
     texts without a word are alone in their class. Rows that repeat a doc_id are kept.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("h"), F.crc32("text").alias("g"), F.length("text").alias("n"), "text")
@@ -261,21 +284,17 @@ def classes(docs: DataFrame, weighting: str = "set") -> DataFrame:
     )
     sets = cut(_prepared(unique.select(F.col("doc_id").alias("id"), "text"), weighting))
 
-    buckets = sets.select("id", "size", F.explode("bands").alias("key"))
-    shared = buckets.groupBy("key").agg(F.min("id").alias("a"), F.count("*").alias("n")).where("n > 1")
-    first_sizes = sets.select(F.col("id").alias("a"), F.col("size").alias("a_size"))
-    rows = cut(buckets.join(shared, "key").select("key", "id", "size", "a", "n"))
-    pairs = rows.where("id <> a").select("a", F.col("id").alias("b"), "size").distinct()
-    pairs = pairs.join(first_sizes, "a").where(_near("size", "a_size")).select("a", "b")
+    buckets = sets.select("id", F.explode("bands").alias("key"))
+    shared = buckets.groupBy("key").agg(F.min("id").alias("a"), F.count("*").alias("n")).where("n > 1").drop("n")
+    rows = cut(buckets.join(shared, "key"))
+    pairs = cut(rows.groupBy(F.col("id").alias("b")).agg(F.min("a").alias("a")).where("a <> b"))
     links = cut(_verified(pairs, sets))
     known = components(links)
 
     rows = rows.join(known, "id", "left").withColumn("component_id", F.coalesce("component_id", "id"))
-    rows = rows.select("key", "id", "size", "n", "component_id")
-    mixed = rows.groupBy("key").agg(F.min("component_id").alias("low"), F.max("component_id").alias("high"))
-    open_ = rows.join(mixed.where("low < high").select("key"), "key")
-    open_ = open_.join(sets.select("id", "agreeing"), "id")
-    more = _verified(_blocks(open_), sets)
+    rows = _across(rows.select("key", "id", "component_id"))
+    rows = rows.join(sets.select("id", "size", "agreeing", "elements"), "id")
+    more = rows.groupBy("key", "block").applyInPandas(_compared, "a long, b long")
     links = cut(links.unionByName(more).distinct())
 
     found = components(links)
