@@ -34,7 +34,7 @@ def segments(long: DataFrame, s: int, chunk_rows: int, bits: bool = False) -> Da
         "attr", "bin",
         F.floor(F.col("rid") / chunk_rows).cast("long").alias("chunk"),
         F.floor(at / s).cast("long").alias("seg"),
-        F.shiftleft(F.lit(1).cast("long"), (s - 1 - at % s).cast("int")).alias("bit"),
+        F.call_function("shiftleft", F.lit(1).cast("long"), (s - 1 - at % s).cast("int")).alias("bit"),
     )
     aggs = [F.count("*").alias("cnt")] + [F.bit_or("bit").alias("lit")] * bits
     return rows.groupBy(*KEY, "seg").agg(*aggs)

@@ -156,11 +156,11 @@ def blocks(name: str, order: str, s: int, attr: str) -> str:
 long AS (SELECT '{attr}' AS attr, {attr} AS bin, rid FROM binned), {runs_at(s)},
 lits AS (SELECT attr, bin, rid // {s} AS g, bit_or(1::BIGINT << ({s - 1} - (rid % {s}))::INT) AS v, count(*) AS c FROM long GROUP BY ALL),
 pieces AS (
-  SELECT attr, bin, a - gap AS at, 0 AS kind, 0::BIGINT AS value, gap AS n_segs FROM run WHERE gap > 0
+  SELECT attr, bin, a - gap AS first_seg, 0 AS kind, 0::BIGINT AS value, gap AS n_segs FROM run WHERE gap > 0
   UNION ALL SELECT attr, bin, g, 2, v, 1 FROM lits WHERE c < {s}
   UNION ALL SELECT attr, bin, a, 1, 0, len FROM run WHERE f
   UNION ALL SELECT attr, bin, max(z) + 1, 0, 0, any_value(tail) FROM tailed WHERE tail > 0 GROUP BY attr, bin)
-SELECT attr, bin::INT AS bin, 0::BIGINT AS chunk, (row_number() OVER (PARTITION BY attr, bin ORDER BY at) - 1)::INT AS pos,
+SELECT attr, bin::INT AS bin, 0::BIGINT AS chunk, (row_number() OVER (PARTITION BY attr, bin ORDER BY first_seg) - 1)::INT AS pos,
   kind::INT AS kind, value, n_segs::BIGINT AS n_segs FROM pieces"""
 
 
