@@ -46,7 +46,10 @@ def rolled_up(segs: DataFrame, m: int) -> DataFrame:
 
 
 def _up(x: Column, cap: int) -> Column:
-    return F.floor((x + (cap - 1)) / cap).cast("long")
+    """x / cap rounded up; counts never reach capacities that a double could not divide by."""
+    if cap >= 1 << 40:
+        return (x > 0).cast("long")
+    return F.ceil(x / cap).cast("long")
 
 
 def run_profile(segs: DataFrame, s: int, n_rows: int, chunk_rows: int) -> DataFrame:
