@@ -442,7 +442,7 @@ def _(spark, sf_dir):
 
 
 @query_("op_cost", f"""
-WITH {o.long('z1', 'gray')}, {o.WORK}, {o.runs_at(15, 'long', '_15')}, {o.ends(15, '_15')}, {o.iterations('_15')}, k AS (SELECT attr, bin, count(*) AS n FROM ends_15 GROUP BY attr, bin)
+WITH {o.long('z1', 'gray')}, {o.WORK}, {o.runs_at(15, 'long', '_15')}, {o.ends(15, '_15')}, {o.iterations('_15')}, k AS (SELECT attr, bin, count(DISTINCT e) AS n FROM ends_15 GROUP BY attr, bin)
 SELECT qid, iterations, x.n AS blocks_x, y.n AS blocks_y FROM steps_15 JOIN work USING (qid) JOIN k x ON x.attr = a_attr AND x.bin = a_bin JOIN k y ON y.attr = b_attr AND y.bin = b_bin""")
 def _(spark, sf_dir):
     cost = query.pair_costs(w.index(spark, sf_dir, "z1", scheme=Scheme("flex15", "wah", 15, 64, 16)), w.pairs(spark), "and")
@@ -575,7 +575,7 @@ def binning_ablation(spark, sf_dir, ways: tuple[str, ...]) -> DataFrame:
 
 @query_("w_long_run", """
 SELECT s::INT AS s, (2 + up(gap) + up(tail))::BIGINT AS blocks, ((2 + up(gap) + up(tail) + 60 // s - 1) // (60 // s) * 64)::BIGINT AS bits FROM (
-  SELECT s, 599999 // s - 1 AS gap, (600060 + s - 1) // s - 1 - 599999 // s AS tail, (1 << (s - 1)::INT) - 1 AS cap FROM (VALUES (15), (30), (60::BIGINT)) v(s)), LATERAL (SELECT 1)
+  SELECT s, 599999 // s - 1 AS gap, (600060 + s - 1) // s - 1 - 599999 // s AS tail, (1::BIGINT << (s - 1)::INT) - 1 AS cap FROM (VALUES (15), (30), (60::BIGINT)) v(s)), LATERAL (SELECT 1)
 """.replace("up(gap)", "((gap + cap - 1) // cap)").replace("up(tail)", "((tail + cap - 1) // cap)"))
 def _(spark, sf_dir):
     """Two bits 600,000 rows apart: at s=15 the run between them needs several fill blocks."""

@@ -9,7 +9,10 @@ LATE = "1 hour"
 
 
 def watermarked(events: DataFrame) -> DataFrame:
-    return events.withWatermark("ts", LATE) if events.isStreaming else events
+    """Event time with a watermark; local timestamps become instants, as watermarks need those."""
+    if not events.isStreaming:
+        return events
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", LATE)
 
 
 def deduplicated(events: DataFrame) -> DataFrame:
