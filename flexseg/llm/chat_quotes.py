@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from flexseg.llm.common import cut
 
-MARKS = r"^\s*((?:>\s?)+)"
+MARKS = r"^([\s>]*>)\s?"
 #: A line that only announces the quote below it.
 ANNOUNCES = r"(?i)^\s*(on|am|le|el)\b.*(wrote|schrieb|écrit|escribió)\s?:\s*$"
 
