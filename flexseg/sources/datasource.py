@@ -1,5 +1,6 @@
 """A data source `flexseg`: rows of set bits straight from a stored index, with pushed filters.
 
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     spark.dataSource.register(IndexSource)
     spark.read.format("flexseg").option("path", path).load().where("attr = 'a1' AND bin = 3")
 """

@@ -124,6 +124,7 @@ def test_store_source_and_sql(spark, tmp_path):
     want = {r["rid"] for r in w.binned(spark, SF, "z1").where("a2 = 3").collect()}
     from flexseg.sources.datasource import IndexSource
 
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     spark.dataSource.register(IndexSource)
     got = spark.read.format("flexseg").option("path", path).load().where("attr = 'a2' AND bin = 3")
     assert {r["rid"] for r in got.collect()} == want
