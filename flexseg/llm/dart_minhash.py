@@ -41,7 +41,7 @@ LEAST_AGREEING = 117 / 180
 #: Members of a bucket compared within one block of the second pass.
 BLOCK = 1024
 #: Words whose hashes a worker remembers, and texts in one vector step.
-REMEMBERED, STEP = 400_000, 128
+REMEMBERED, STEP = 200_000, 128
 
 WORD = re.compile(r"\S+")
 _GOLD = np.uint64(0x9E3779B97F4A7C15)

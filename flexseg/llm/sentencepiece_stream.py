@@ -29,8 +29,9 @@ from pyspark.sql import functions as F
 SPACE = "▁"
 #: Penalty of an unknown character below the lowest piece score, as unigram models define it.
 UNKNOWN_PENALTY = 10.0
-#: Spans of text between two certain boundaries whose ids a worker remembers.
-REMEMBERED = 250_000
+#: What a worker remembers: spans between two certain boundaries with their ids (twice as many, in
+#: two generations), states after the first characters of spans, stability of pairs of pieces.
+REMEMBERED, HEADS, PAIRS = 200_000, 60_000, 300_000
 #: Characters of a span after which the state of the search is remembered.
 HEAD = 8
 #: Texts that one output batch holds.
@@ -107,7 +108,7 @@ class PieceModel:
     def stable(self, left: str, right: str) -> bool:
         known = self._stable.get((left, right))
         if known is None:
-            if len(self._stable) > 4 * REMEMBERED:
+            if len(self._stable) >= PAIRS:
                 self._stable.clear()
             known = self._stable[left, right] = self.merged(left + right) == [left, right]
         return known
@@ -227,7 +228,7 @@ class PieceModel:
             if begun is None:
                 begun = [0], [None if self.bpe else 0.0]
                 self._extend(head, *begun)
-                if len(self._heads) >= REMEMBERED:
+                if len(self._heads) >= HEADS:
                     self._heads.clear()
                 self._heads[head] = begun
             back, state = begun
