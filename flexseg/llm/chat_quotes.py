@@ -48,7 +48,8 @@ def _unquoted(lines: Column) -> Column:
         announces = line["text"].rlike(ANNOUNCES) & F.coalesce(below["level"] > 0, F.lit(False))
         return (line["level"] == 0) & ~announces
 
-    return F.trim(F.concat_ws("\n", F.transform(F.filter(lines, stays), lambda x: x["text"])))
+    kept = F.concat_ws("\n", F.transform(F.filter(lines, stays), lambda x: x["text"]))
+    return F.btrim(kept, F.lit(" \t\n\r\f\v"))
 
 
 def _quotes(lines: Column) -> Column:

@@ -41,9 +41,10 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """Connected components of an undirected edge list: rows `id`, `component_id`.
 
     Only ids that have a link are returned; `component_id` is the smallest id reachable. Each
-    round maps every id to its smallest neighbour (or itself), contracts the edges to those and
-    drops loops, so the edge list shrinks geometrically; the maps are composed at the end. Sums
-    over a hot id are combined before the shuffle and the joins have one row per id on one side,
+    round maps every id to its smallest neighbour (or itself), follows these pointers to their
+    ends by doubling, contracts the edges to the ends and drops loops. An end has taken in at
+    least one other id, so rounds are logarithmic in the ids and doublings in a chain's length;
+    the maps are composed at the end. Sums over a hot id are combined before the shuffle and the joins have one row per id on one side,
     which adaptive execution splits when the other is skewed. An empty edge list gives no rows.
     """
     edges = links.select(F.col(a).alias("a"), F.col(b).alias("b")).where("a <> b")
@@ -53,6 +54,12 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         low = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
         low = cut(low.select(F.col("a").alias("v"), "m"))
+        while True:
+            further = low.select(F.col("v").alias("m"), F.col("m").alias("end"))
+            jumped = cut(low.join(further, "m").select("v", F.col("end").alias("m"), (F.col("end") < F.col("m")).alias("moved")))
+            low = jumped.select("v", "m")
+            if jumped.where("moved").isEmpty():
+                break
         maps.append(low)
         edges = (
             edges.join(low.select(F.col("v").alias("a"), F.col("m").alias("x")), "a")
