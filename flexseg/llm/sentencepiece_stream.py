@@ -31,7 +31,7 @@ SPACE = "▁"
 UNKNOWN_PENALTY = 10.0
 #: What a worker remembers: spans between two certain boundaries with their ids (twice as many, in
 #: two generations), states after the first characters of spans, stability of pairs of pieces.
-REMEMBERED, HEADS, PAIRS = 200_000, 60_000, 300_000
+REMEMBERED, HEADS, PAIRS = 250_000, 250_000, 1_000_000
 #: Characters of a span after which the state of the search is remembered.
 HEAD = 8
 #: Texts that one output batch holds.
@@ -276,13 +276,14 @@ def _texts(batch: pa.RecordBatch, column: str) -> Iterator[tuple[pa.RecordBatch,
 
 
 def encode(
-    docs: DataFrame, model: bytes, text: str = "text", keep: tuple[str, ...] = ("doc_id",), check: bool = False
+    docs: DataFrame, model: bytes, text: str = "text", keep: tuple[str, ...] = ("doc_id",), check: bool = False, forget: bool = False
 ) -> DataFrame:
     """`keep` columns and `ids` (array<int>) of every whole text.
 
     Null and empty texts have no ids. `check` adds `round_trip`: whether decoding the ids gives
     the text again (it can fail only for texts that hold the space mark itself). Rows are
-    independent, so repeated rows, ties and extra columns change nothing.
+    independent, so repeated rows, ties and extra columns change nothing. `forget` gives a
+    worker's memories back at the end of each task, for jobs whose other stages need the room.
     """
     wanted = docs.select(*[F.col(c) for c in keep], F.col(text).alias("__text"))
     fields = ", ".join(f"`{c}` {t}" for c, t in wanted.select(*keep).dtypes)
@@ -298,6 +299,8 @@ def encode(
                 if check:
                     columns.append(pa.array([own.decode(x) == (t or "") for x, t in zip(ids, texts)]))
                 yield pa.RecordBatch.from_arrays(columns, [*keep, "ids", *["round_trip"] * check])
+        if forget:
+            load.cache_clear()
 
     return wanted.mapInArrow(run, schema)
 
