@@ -2,7 +2,8 @@
 
 The network is trained in numpy from labelled spans: windows around the base patterns' matches in
 a bounded sample of documents, and copies of them in which matches are replaced by other written
-forms of the same kind (no plus sign, other separators, blanks around signs). Texts are decoded in
+forms (no plus sign, other separators, blanks around signs) or by numbers that are no personal
+data, and in which such forms and numbers also stand between other words. Texts are decoded in
 overlapping windows on a fixed grid; every character takes its scores from the window in which it
 stands most inside, and one Viterbi pass over each stretch of windows reconciles them.
 
@@ -14,6 +15,8 @@ from __future__ import annotations
 
 import hashlib
 import re
+from bisect import bisect_left
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -27,7 +30,7 @@ LABELS = 1 + 2 * len(KINDS)
 #: Window and step of the grid in code points; windows in one batch; sizes of the network.
 WINDOW, STRIDE, BATCH, EMBED, HIDDEN = 96, 48, 256, 12, 16
 #: Documents sampled for training in expectation, windows trained on, gradient steps and batch.
-FIT_DOCS, FIT_WINDOWS, FIT_STEPS, FIT_BATCH, RATE, SEED = 20_000, 1_500, 220, 48, 0.02, 17
+FIT_DOCS, FIT_WINDOWS, FIT_STEPS, FIT_BATCH, RATE, SEED = 20_000, 3_000, 450, 48, 0.02, 17
 
 LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 DOMAIN = re.compile(r"[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
@@ -36,6 +39,8 @@ IP = re.compile(r"(?<![0-9])[0-9]++(\.[0-9]++){3}")
 CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 TRIGGER = re.compile(r"[0-9@]")
+#: Code points of a training snippet at most, but for the last 16.
+LONGEST = 1_000
 
 
 def luhn(digits: str) -> bool:
@@ -282,10 +287,11 @@ class Network:
 
 
 def sound(kind: str, text: str, start: int, end: int) -> list[tuple[str, int, int]]:
-    """The span without blanks at its ends, if what it holds can be of its kind."""
-    while start < end and text[start] in " \n\t.,;:":
+    """The span without what its kind cannot begin or end with, if the rest can be of its kind."""
+    edge = str.isalnum if kind == "email" else str.isdecimal
+    while start < end and not edge(text[start]) and not (kind == "phone" and text[start] in "(+"):
         start += 1
-    while start < end and text[end - 1] in " \n\t.,;:":
+    while start < end and not edge(text[end - 1]):
         end -= 1
     part, digits = text[start:end], _digits(text[start:end])
     cut = (start and text[start - 1].isalnum() and text[start].isalnum()) or (end < len(text) and text[end].isalnum() and part[-1:].isalnum())
@@ -316,7 +322,7 @@ def other_form(kind: str, written: str, rng: np.random.Generator) -> str:
         parts = [str(int(x)) for x in rng.integers(0, 256, 4)]
         return [".", ".", "[.]", "-"][pick].join(parts)
     if kind == "card":
-        body = "4" + "".join(str(int(x)) for x in rng.integers(0, 10, 14))
+        body = "".join(str(int(x)) for x in (rng.integers(3, 7), *rng.integers(0, 10, 14)))
         digits = next(body + str(d) for d in range(10) if luhn(body + str(d)))
         return ["", " ", "-", "."][pick].join(digits[i : i + 4] for i in range(0, 16, 4))
     a, b, c = (int(rng.integers(*x)) for x in ((200, 1000), (200, 1000), (0, 10_000)))
@@ -331,31 +337,59 @@ def decoy(rng: np.random.Generator) -> str:
     return [n[:4], n[: int(rng.integers(1, 16))], f"20{n[:2]}-0{n[2]}-1{n[3]}", f"{n[0]}.{n[1]}.{n[2]}", hexes, f"{n[:2]},{n[2:5]}"][pick]
 
 
+#: What may be personal data in a form that the base patterns do not know, to be judged by `sound`.
+ALIKE = {
+    "email": re.compile(r"[\w.%+-]+ ?@ ?[\w-]+(?: ?\. ?[\w-]+)+"),
+    "ip": re.compile(r"[0-9]{1,3}(?:[^0-9A-Za-z\s]{1,3}[0-9]{1,3}){3}"),
+    "card": re.compile(r"[0-9]+(?:[ ./_-][0-9]+)*"),
+    "phone": re.compile(r"[+(]?[0-9][0-9 ()./-]{6,}[0-9]"),
+}
+
+
+def unknown(text: str) -> bool:
+    """Whether a text holds what looks like personal data but has no label: not to be taught as none."""
+    alike = [s for kind, p in ALIKE.items() for m in p.finditer(text) for s in sound(kind, text, *m.span())]
+    return bool(apart(alike, base_spans(text)))
+
+
 def windows_of(snippets: list[str]) -> tuple[np.ndarray, np.ndarray]:
-    """Training windows: as they stand, and with their spans replaced by other forms or decoys."""
+    """Training windows: as they stand, and with forms and decoys for spans and between words."""
     rng = np.random.default_rng(SEED)
     codes, labels = [], []
+    certain = [x for x in snippets if not unknown(x)]
+    if any(base_spans(x) for x in certain):
+        snippets = certain
+
+    def drawn(kind: str, written: str) -> tuple[str | None, str]:
+        """Another form of `kind`, or (one in four) a decoy of no kind."""
+        return (None, decoy(rng)) if rng.random() < 0.25 else (kind, other_form(kind, written, rng))
+
     while len(codes) < FIT_WINDOWS:
         for text in snippets:
-            spans = sorted(base_spans(text), key=lambda s: s[1:])
-            change = rng.random() < 0.7 and len(codes) >= min(len(snippets), FIT_WINDOWS // 3)
+            change = len(codes) >= min(len(snippets), FIT_WINDOWS // 3)
+            # Kind, text, and which stretch of the snippet it stands for.
+            parts: list[tuple[str | None, str, int, int]] = []
+            for kind, a, b in base_spans(text):
+                replace = change and rng.random() < 0.6
+                parts.append((*drawn(kind, text[a:b]), a, b) if replace else (kind, text[a:b], a, b))
+            if change:
+                gaps = [m.start() + 1 for m in re.finditer(r"[^\W\d] (?=[^\W\d])", text)]
+                for at in rng.permutation(gaps)[: int(rng.integers(0, 3))].tolist():
+                    kind, written = drawn(KINDS[int(rng.integers(0, 4))], "someone@mail.example.com")
+                    parts += [(None, " ", at, at), (kind, written, at, at)]
             out, marks, at = "", [], 0
-            for kind, a, b in spans:
+            for kind, written, a, b in sorted(parts, key=lambda x: x[2:]):
                 if a < at:
                     continue
                 out += text[at:a]
-                written = text[a:b]
-                if change:
-                    other = KINDS[int(rng.integers(0, 4))] if rng.random() < 0.4 else kind
-                    source = written if other == kind else "someone@mail.example.com"
-                    false = rng.random() < 0.25
-                    written = decoy(rng) if false else other_form(other, source, rng)
-                    kind = None if false else other
                 if kind:
                     marks.append((kind, len(out), len(out) + len(written)))
                 out += written
                 at = b
             out += text[at:]
+            if rng.random() < 0.3:
+                # A text that ends soon after its last span.
+                out = out[: max([e for _, _, e in marks], default=len(out)) + int(rng.integers(0, 40))]
             row = np.zeros(len(out), np.int64)
             for kind, a, b in marks:
                 row[a:b] = 2 + 2 * KINDS.index(kind)
@@ -385,8 +419,11 @@ def snippets(docs: DataFrame, fit_docs: int = FIT_DOCS) -> list[str]:
                 at = 0
                 for m in TRIGGER.finditer(text):
                     if m.start() >= at:
-                        found.append(text[max(0, m.start() - 60) : m.start() + 100])
-                        at = m.start() + 100
+                        begin, at = max(at, m.start() - 60), m.start() + 100
+                        # It ends far from digits and at signs, so as to cut no span in two.
+                        while at < begin + LONGEST and TRIGGER.search(text, at - 16, at + 16):
+                            at += 16
+                        found.append(text[begin:at])
             yield pa.RecordBatch.from_arrays([pa.array(found, pa.string())], ["snippet"])
 
     rows = chosen.mapInArrow(run, "snippet string").distinct()
@@ -407,6 +444,14 @@ def joined(spans: list[tuple[str, int, int]]) -> str:
     return ",".join(f"{k}:{a}:{b}" for k, a, b in spans)
 
 
+def apart(found: list[tuple[str, int, int]], base: list[tuple[str, int, int]]) -> list[tuple[str, int, int]]:
+    """The spans of `found` that meet none of `base`, by one search each."""
+    base = sorted(base, key=lambda s: s[1])
+    starts, reach = [s[1] for s in base], list(accumulate((s[2] for s in base), max))
+    met = lambda s: (at := bisect_left(starts, s[2])) and reach[at - 1] > s[1]
+    return [s for s in found if not met(s)]
+
+
 def scan(docs: DataFrame) -> DataFrame:
     """Digest of every whole text: counts and hash of the base spans, and all spans.
 
@@ -423,8 +468,7 @@ def scan(docs: DataFrame) -> DataFrame:
                 base, whole = [], []
                 for text in part.column(1).to_pylist():
                     own = base_spans(text or "")
-                    taken = sorted((a, b) for _, a, b in own)
-                    more = [s for s in network.spans(text) if not any(a < s[2] and s[1] < b for a, b in taken)] if network and text else []
+                    more = apart(network.spans(text), own) if network and text else []
                     base.append(own)
                     whole.append(sorted(own + more, key=lambda s: (KINDS.index(s[0]), s[1])))
                 yield pa.RecordBatch.from_arrays(

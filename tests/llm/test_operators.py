@@ -209,8 +209,15 @@ def test_network_learns_other_forms(spark):
         assert got[i]["base_sha256"] == hashlib.sha256(pii_bilstm.joined(base).encode()).hexdigest()
         assert {pii_bilstm.joined([s]) for s in base} <= set(got[i]["spans"].split(","))
     assert not got[2007]["spans"] and pii_bilstm.scan(docs(spark, [])).count() == 0
-    if sum(len(got[900 + i]["spans"].split(",")) > 1 for i in range(10)) < 7:
-        pytest.xfail("open: after its present training the network finds too few phone numbers without a plus sign")
+    assert sum(len(got[900 + i]["spans"].split(",")) > 1 for i in range(10)) >= 7
+
+
+def test_network_spans_apart_from_base_spans():
+    rng = random.Random(16)
+    for _ in range(2000):
+        drawn = [[("ip", a, a + rng.randint(1, 9)) for a in rng.sample(range(40), n)] for n in (rng.randint(0, 6), rng.randint(0, 6))]
+        found, base = drawn
+        assert pii_bilstm.apart(found, base) == [s for s in found if not any(a < s[2] and s[1] < b for _, a, b in base)]
 
 
 def test_network_gradients():
