@@ -18,6 +18,7 @@ Characters outside the vocabulary become byte pieces (or the unknown id without
 
 from __future__ import annotations
 
+import gc
 import re
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
@@ -291,16 +292,23 @@ def encode(
 
     def run(batches):
         own = load(model)
-        for batch in batches:
-            for part, texts in _texts(batch, "__text"):
-                ids = [own.encode(t) for t in texts]
-                columns = [part.column(part.schema.get_field_index(c)) for c in keep]
-                columns.append(pa.array(ids, pa.list_(pa.int32())))
-                if check:
-                    columns.append(pa.array([own.decode(x) == (t or "") for x, t in zip(ids, texts)]))
-                yield pa.RecordBatch.from_arrays(columns, [*keep, "ids", *["round_trip"] * check])
-        if forget:
-            load.cache_clear()
+        # The memories hold no cycles, and walking over them again and again frees nothing.
+        collecting = gc.isenabled()
+        gc.disable()
+        try:
+            for batch in batches:
+                for part, texts in _texts(batch, "__text"):
+                    ids = [own.encode(t) for t in texts]
+                    columns = [part.column(part.schema.get_field_index(c)) for c in keep]
+                    columns.append(pa.array(ids, pa.list_(pa.int32())))
+                    if check:
+                        columns.append(pa.array([own.decode(x) == (t or "") for x, t in zip(ids, texts)]))
+                    yield pa.RecordBatch.from_arrays(columns, [*keep, "ids", *["round_trip"] * check])
+        finally:
+            if collecting:
+                gc.enable()
+            if forget:
+                load.cache_clear()
 
     return wanted.mapInArrow(run, schema)
 
