@@ -2,8 +2,15 @@
 
 Each of several trees splits a node's vectors by a random direction at the middle of their
 projections; the tenth of the vectors around the cut goes to both sides. A node of at most
-LEAF vectors is a leaf. Vectors are compared within leaves, by cosine in double precision, and the
-links of all trees are united.
+LEAF vectors is a leaf. Vectors are compared within leaves, by cosine in double precision; the
+links of all trees give components. Then every vector is compared with all members of its
+component, in blocks, which counts its links.
+
+A dense group must be cut down to leaves, and its members lie at random on both sides of the cuts,
+so the leaves hold only a part of its links. They join it all the same, and the comparison within
+components finds the rest: a link is missed only if no chain of links within leaves joins its
+ends. What crosses the shuffle is linear in the vectors but for components of more than BLOCK
+members, whose vectors go to one cell per block of their component.
 
 The split points of all nodes of a level come from one aggregation over all vectors, so trees
 grow with the data and leaves do not. Equal vectors of one label are folded into one first; their
@@ -25,8 +32,10 @@ from flexseg.llm.common import components, cut, small
 THRESHOLD = 0.93
 #: Trees, vectors of a leaf, share of a node that both sides get, seed of the directions.
 TREES, LEAF, SPILL, SEED = 10, 256, 0.10, 29
-#: Rows of a leaf that one step of the comparison multiplies with the rest.
+#: Rows that one step of a comparison multiplies with the rest.
 STEP = 1024
+#: Members of a block of a component, and of the small components that are compared in one task.
+BLOCK = 4096
 
 
 def directions(dims: int, trees: int, levels: int) -> np.ndarray:
@@ -88,34 +97,91 @@ def leaves(vectors: DataFrame, trees: int, levels: int, leaf: int = LEAF) -> Dat
     return rows if done is None else done.unionByName(rows)
 
 
-def pairs(vectors: DataFrame, trees: int = TREES, threshold: float = THRESHOLD) -> DataFrame:
-    """Pairs a < b of ids whose vectors meet in a leaf and have a cosine of `threshold` or more."""
-    largest = vectors.groupBy("label").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
-    levels = max(1, math.ceil(math.log(max(1.0, largest / LEAF)) / -math.log(0.5 + SPILL / 2)) + 3)
-    wide = "double" in vectors.schema["embedding"].dataType.simpleString()
-    vectors = cut(_projected(vectors, trees, levels))
+def _unit(raw: pd.Series, wide: bool) -> np.ndarray:
+    """Vectors of equal length from their bytes, in double precision and scaled to length 1."""
+    block = np.frombuffer(b"".join(raw), np.float64 if wide else np.float32).reshape(len(raw), -1).astype(np.float64)
+    return block / np.linalg.norm(block, axis=1, keepdims=True)
+
+
+def _smallest(a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:
+    """For each of n places the smallest one that the edges a, b connect it with."""
+    low = np.arange(n)
+    while True:
+        before = low.copy()
+        np.minimum.at(low, a, low[b])
+        np.minimum.at(low, b, low[a])
+        low = low[low]
+        if (low == before).all():
+            return low
+
+
+def joins(vectors: DataFrame, levels: int, wide: bool, trees: int = TREES, threshold: float = THRESHOLD) -> DataFrame:
+    """Pairs a, b of ids that links within a leaf connect: every vector of a leaf with one of them.
+
+    A link is a cosine of `threshold` or more. There are fewer pairs than vectors in a leaf.
+    """
     placed = leaves(vectors, trees, levels).join(vectors.select("id", "raw"), "id")
 
     def compare(group: pd.DataFrame) -> pd.DataFrame:
-        ids = group["id"].to_numpy()
-        block = np.frombuffer(b"".join(group["raw"]), np.float64 if wide else np.float32).reshape(len(ids), -1).astype(np.float64)
-        block /= np.linalg.norm(block, axis=1, keepdims=True)
-        a, b = [], []
+        ids, block = group["id"].to_numpy(), _unit(group["raw"], wide)
+        low = np.arange(len(ids))
         for at in range(0, len(ids), STEP):
             x, y = np.nonzero(block[at : at + STEP] @ block[at:].T >= threshold)
-            few = x < y
-            a.append(ids[at + x[few]])
-            b.append(ids[at + y[few]])
-        a, b = np.concatenate(a), np.concatenate(b)
-        return pd.DataFrame({"a": np.minimum(a, b), "b": np.maximum(a, b)})
+            known = np.flatnonzero(low != np.arange(len(ids)))
+            low = _smallest(np.concatenate((at + x, known)), np.concatenate((at + y, low[known])), len(ids))
+        return pd.DataFrame({"a": ids[low], "b": ids})
 
     found = placed.groupBy("label", "dims", "tree", "node").applyInPandas(compare, "a long, b long")
     return found.where("a <> b").distinct()
 
 
+def linked(members: DataFrame, wide: bool, threshold: float = THRESHOLD) -> DataFrame:
+    """id and `linked` of vectors: the sum of n over the others of its component that it links with.
+
+    `members` has id, n, component_id and raw. Components of at most BLOCK members are compared
+    whole, many in a task. The members of a larger one are dealt into blocks, and every two of its
+    blocks meet in one cell, so each pair of members is compared exactly once.
+    """
+    sizes = cut(members.groupBy("component_id").agg(F.count("*").alias("__size")))
+    packs = max(1, math.ceil((sizes.agg(F.sum("__size")).first()[0] or 0) / BLOCK))
+    blocks = F.ceil(F.col("__size") / BLOCK).cast("int")
+    rows = members.join(small(sizes), "component_id").withColumn("__blocks", blocks)
+    rows = rows.withColumn("own", F.pmod(F.xxhash64("id"), F.col("__blocks")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("__blocks") - 1)))
+    whole = F.col("__blocks") == 1
+    rows = rows.select(
+        "id", "n", "component_id", "raw", "own",
+        whole.alias("whole"), F.when(whole, F.pmod(F.xxhash64("component_id"), F.lit(packs))).otherwise(F.col("component_id")).alias("pack"),
+        F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"),
+    )
+
+    def compare(group: pd.DataFrame) -> pd.DataFrame:
+        ids, n, comp, own = (group[c].to_numpy() for c in ("id", "n", "component_id", "own"))
+        same = group["x"].iloc[0] == group["y"].iloc[0]
+        weight, out = n.astype(np.float64), np.zeros(len(ids), np.int64)
+        order = np.argsort(comp, kind="stable")
+        for rows in np.split(order, np.flatnonzero(np.diff(comp[order])) + 1):
+            block = _unit(group["raw"].iloc[rows], wide)
+            left = np.arange(len(rows)) if same else np.flatnonzero(own[rows] == group["x"].iloc[0])
+            right = left if same else np.flatnonzero(own[rows] == group["y"].iloc[0])
+            for at in range(0, len(left), STEP):
+                part = left[at : at + STEP]
+                near = (block[part] @ block[right].T >= threshold).astype(np.float64)
+                if same:
+                    near[np.arange(len(part)), at + np.arange(len(part))] = 0
+                else:
+                    out[rows[right]] += (weight[rows[part]] @ near).astype(np.int64)
+                out[rows[part]] += (near @ weight[rows[right]]).astype(np.int64)
+        return pd.DataFrame({"id": ids, "linked": out})
+
+    found = rows.groupBy("whole", "pack", "x", "y").applyInPandas(compare, "id long, linked long")
+    return found.groupBy("id").agg(F.sum("linked").alias("linked"))
+
+
 def near_duplicates(embeddings: DataFrame) -> DataFrame:
     """vec_id, n_links, component_id and kept of every row.
 
+    `n_links` counts the rows with a cosine of THRESHOLD or more, of the row's component.
     Only vectors of equal label and length are compared. A null label, and a vector that is null,
     zero or has null or non-finite components, links with nothing. An empty table gives no rows.
     """
@@ -126,12 +192,13 @@ def near_duplicates(embeddings: DataFrame) -> DataFrame:
     rows = embeddings.select("vec_id", "label", "embedding", sound.alias("__sound"))
     folded = rows.where("__sound").groupBy("label", "embedding").agg(F.min("vec_id").cast("long").alias("id"), F.count("*").alias("n"))
     folded = cut(folded)
-    links = cut(pairs(folded))
-    sizes = folded.select("id", "n")
-    both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    others = both.join(sizes.select(F.col("id").alias("b"), "n"), "b").groupBy("a").agg(F.sum("n").alias("linked"))
-    found = components(links)
-    per_class = folded.join(others, folded["id"] == others["a"], "left").join(found, "id", "left").select(
+    largest = folded.groupBy("label").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+    levels = max(1, math.ceil(math.log(max(1.0, largest / LEAF)) / -math.log(0.5 + SPILL / 2)) + 3)
+    wide = "double" in folded.schema["embedding"].dataType.simpleString()
+    vectors = cut(_projected(folded, TREES, levels))
+    found = cut(components(joins(vectors, levels, wide)))
+    others = linked(vectors.select("id", "n", "raw").join(found, "id"), wide)
+    per_class = folded.join(others, "id", "left").join(found, "id", "left").select(
         "label", "embedding", F.coalesce("component_id", "id").alias("component_id"), (F.col("n") - 1 + F.coalesce("linked", F.lit(0))).alias("n_links")
     )
     good = rows.where("__sound").join(per_class, ["label", "embedding"]).select(F.col("vec_id").cast("long").alias("vec_id"), "n_links", "component_id")

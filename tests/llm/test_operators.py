@@ -260,6 +260,19 @@ def test_embeddings(spark):
     assert rptree_forest.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_dense_groups_keep_their_links(spark, monkeypatch):
+    monkeypatch.setattr(rptree_forest, "BLOCK", 700)
+    rng = np.random.default_rng(5)
+    copies = rng.normal(size=64) + rng.normal(size=(3000, 64)) * 0.23
+    few = np.repeat(rng.normal(size=(50, 64)), 4, 0) + rng.normal(size=(200, 64)) * 0.2
+    x = np.concatenate((copies, few, rng.normal(size=(300, 64)), copies[:20])).astype(np.float32)
+    df = spark.createDataFrame([(i, [float(v) for v in r], 1) for i, r in enumerate(x)], "vec_id long, embedding array<float>, label int")
+    unit = x.astype(float) / np.linalg.norm(x.astype(float), axis=1, keepdims=True)
+    true = (unit @ unit.T >= rptree_forest.THRESHOLD).sum(1) - 1
+    got = {r["vec_id"]: r["n_links"] for r in rptree_forest.near_duplicates(df).collect()}
+    assert true[:3000].mean() > 1000 and [got[i] for i in range(len(x))] == true.tolist()
+
+
 # -- 8: secrets ----------------------------------------------------------------------------------
 
 
