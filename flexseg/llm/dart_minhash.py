@@ -29,6 +29,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import BooleanType
 
 from flexseg.llm.common import components, cut, small
+from flexseg.operators.ordering import assign_rid
 
 WORDS, THRESHOLD = 5, 0.8
 #: Rows of a band and bands: a pair at 0.8 is missed with probability (1 - 0.8^6)^30 = 1.1e-4.
@@ -44,6 +45,8 @@ BLOCK = 1024
 REMEMBERED, STEP = 200_000, 128
 
 WORD = re.compile(r"\S+")
+#: Columns that together name a text.
+KEY = ["__h", "__g", "__n"]
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -263,26 +266,49 @@ def _compared(group: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame(links, columns=["a", "b"], dtype="int64")
 
 
-def classes(docs: DataFrame, weighting: str = "set") -> DataFrame:
-    """doc_id, representative, class_id and n_links of every document.
+def _keyed(docs: DataFrame) -> DataFrame:
+    """`docs` with __doc (doc_id), __h, __g and __n (together naming the text) and __wordless."""
+    text = F.col("text")
+    return docs.withColumns(
+        {"__doc": F.col("doc_id").cast("long"), "__h": F.xxhash64(text), "__g": F.crc32(text), "__n": F.length(text), "__wordless": F.coalesce(~text.rlike(r"\S"), F.lit(True))}
+    )
 
-    Equal texts share a representative, the smallest doc_id. `class_id` is the smallest doc_id
-    reachable over pairs of representatives with likeness of at least THRESHOLD. `n_links` counts
-    the verified links that were needed for the representative's class; those that join what
-    others already join are not counted. Texts of fewer than five words count as one shingle; null texts and
-    texts without a word are alone in their class. Rows that repeat a doc_id are kept.
+
+def _numbered(keyed: DataFrame) -> DataFrame:
+    """One row of each text with a word: its key, `first`, `repeated` and an `id` of its own.
+
+    `first` is the smallest doc_id of the text's rows, null if all are null; `repeated` says
+    whether any doc_id has the text twice. Ids are dense and in the order of `first`, nulls last,
+    and then of the key, so they do not rest on doc_ids being there or being unique.
     """
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("h"), F.crc32("text").alias("g"), F.length("text").alias("n"), "text")
-    key = ["h", "g", "n"]
-    wordless = F.coalesce(~F.col("text").rlike(r"\S"), F.lit(True))
-    firsts = docs.where(~wordless).groupBy(*key).agg(F.min("doc_id").alias("first"))
-    members = docs.select("doc_id", *key, wordless.alias("alone"))
-    members = members.join(firsts, key, "left").select("doc_id", F.when(F.col("alone"), F.col("doc_id")).otherwise(F.col("first")).alias("representative"))
-    members = cut(members)
-    unique = docs.where(~wordless).join(
-        members.where("doc_id = representative").select("doc_id").distinct(), "doc_id", "left_semi"
-    )
-    sets = cut(_prepared(unique.select(F.col("doc_id").alias("id"), "text"), weighting))
+    rows = keyed.where("NOT __wordless").groupBy(*KEY, "__doc").agg(F.count("*").alias("m"))
+    texts = rows.groupBy(*KEY).agg(F.min("__doc").alias("first"), (F.max("m") > 1).alias("repeated"))
+    return assign_rid(texts, [F.col("first").asc_nulls_last(), *KEY]).withColumnRenamed("rid", "id")
+
+
+def _one_each(keyed: DataFrame, texts: DataFrame, columns: list[str]) -> DataFrame:
+    """`id` and `columns` of one row of each of `texts`: one with the text and its `first` doc_id.
+
+    Of several such rows, it is the one with the lowest hash of its columns.
+    """
+    names = [f"`{c}`" for c in columns]
+
+    def found(some: DataFrame) -> DataFrame:
+        some = some.select(*[F.col(k).alias(f"{k}2") for k in KEY], F.col("first").alias("__first"), F.col("id").alias("__id"))
+        same = [F.col(k) == F.col(f"{k}2") for k in KEY] + [F.col("__doc").eqNullSafe(F.col("__first"))]
+        return keyed.where("NOT __wordless").join(some, same).select("__id", *names)
+
+    single, several = found(texts.where("NOT repeated")), texts.where("repeated")
+    if several.isEmpty():
+        return single
+    row = F.struct(*names)
+    several = found(small(several)).groupBy("__id").agg(F.min_by(row, F.xxhash64(*names)).alias("__row"))
+    return single.unionByName(several.select("__id", "__row.*"))
+
+
+def _linked(keyed: DataFrame, texts: DataFrame, weighting: str) -> DataFrame:
+    """id, component_id and n_links of the `texts` that have a link; see `classes`."""
+    sets = cut(_prepared(_one_each(keyed, texts, ["text"]).withColumnRenamed("__id", "id"), weighting))
 
     buckets = sets.select("id", F.explode("bands").alias("key"))
     shared = buckets.groupBy("key").agg(F.min("id").alias("a"), F.count("*").alias("n")).where("n > 1").drop("n")
@@ -300,16 +326,46 @@ def classes(docs: DataFrame, weighting: str = "set") -> DataFrame:
     found = components(links)
     ends = links.select(F.col("a").alias("id")).unionByName(links.select(F.col("b").alias("id")))
     counts = ends.groupBy("id").agg(F.count("*").alias("n_links"))
-    found = found.join(counts, "id").select(F.col("id").alias("representative"), "component_id", "n_links")
-    return members.join(found, "representative", "left").select(
-        "doc_id",
-        "representative",
-        F.coalesce("component_id", "representative").alias("class_id"),
+    return found.join(counts, "id")
+
+
+def classes(docs: DataFrame, weighting: str = "set") -> DataFrame:
+    """doc_id, representative, class_id and n_links of every document.
+
+    Equal texts share a representative, the smallest doc_id. `class_id` is the smallest doc_id
+    reachable over pairs of texts with likeness of at least THRESHOLD. `n_links` counts
+    the verified links that were needed for the text's class; those that join what
+    others already join are not counted. Texts of fewer than five words count as one shingle; null texts and
+    texts without a word are alone in their class. Rows that repeat a doc_id are kept, and each
+    has the representative and class of its own text. Null doc_ids come after all others: they
+    name a text or a class, as null, only if it has no other.
+    """
+    keyed = _keyed(docs)
+    texts = _numbered(keyed)
+    found = cut(texts.select("id", "first").join(_linked(keyed, texts, weighting), "id"))
+    named = found.groupBy("component_id").agg(F.min("first").alias("class"))
+    found = found.join(named, "component_id").select("id", "class", "n_links")
+    texts = texts.join(found, "id", "left").select(*KEY, "first", F.when(F.col("n_links").isNull(), F.col("first")).otherwise(F.col("class")).alias("class"), "n_links")
+    own = lambda c: F.when(F.col("__wordless"), F.col("__doc")).otherwise(F.col(c))
+    return keyed.select("__doc", *KEY, "__wordless").join(texts, KEY, "left").select(
+        F.col("__doc").alias("doc_id"),
+        own("first").alias("representative"),
+        own("class").alias("class_id"),
         F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"),
     )
 
 
 def deduplicated(docs: DataFrame) -> DataFrame:
-    """`docs` with one document of each class: the one whose id names the class."""
-    kept = classes(docs).where("doc_id = class_id").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").select(*[f"`{c}`" for c in docs.columns])
+    """`docs` with one document of each class: one with the doc_id that names the class.
+
+    Classes are those of the texts, whatever their doc_ids: a text of its own stays also if its
+    doc_id is null or is that of another text, and of rows that repeat doc_id and text one stays.
+    Null texts and texts without a word all stay.
+    """
+    keyed = _keyed(docs)
+    texts = _numbered(keyed)
+    found = _linked(keyed, texts, "set")
+    # Ids are in the order of the doc_ids, so a component is named by its first text.
+    kept = cut(texts.join(found.where("id <> component_id").select("id"), "id", "left_anti"))
+    names = [f"`{c}`" for c in docs.columns]
+    return _one_each(keyed, kept, docs.columns).select(*names).unionByName(keyed.where("__wordless").select(*names))

@@ -383,6 +383,27 @@ def test_near_duplicates(spark, monkeypatch):
     assert dart_minhash.classes(docs(spark, rows[:3]), "count").count() == 3
 
 
+def test_near_duplicates_with_null_and_repeated_ids(spark):
+    rng = random.Random(12)
+    base, other, third, fourth = ([str(rng.randint(0, 5000)) for _ in range(100)] for _ in range(4))
+    near = lambda words: " ".join([*words[:-1], "changed"])
+    base_, other_, third_, fourth_ = map(" ".join, (base, other, third, fourth))
+    rows = [
+        (None, base_, "a"), (None, near(base), "a"),  # only null ids: one stays
+        (None, other_, "a"), (9, near(other), "a"),  # the one with an id stays
+        (5, third_, "a"), (5, third_, "b"), (5, fourth_, "a"),  # one id, two texts: both stay, once each
+        (3, near(fourth), "a"), (5, "one", "a"), (None, "two words", "a"), (None, None, "a"), (None, " ", "a"), (5, None, "a"),
+    ]
+    df = docs(spark, rows)
+    kept = [(r["doc_id"], r["text"]) for r in dart_minhash.deduplicated(df).collect()]
+    first = next(t for _, t in kept if t in (base_, near(base)))
+    wanted = [(None, first), (9, near(other)), (5, third_), (3, near(fourth)), (5, "one"), (None, "two words"), (None, None), (None, " "), (5, None)]
+    assert sorted(kept, key=str) == sorted(wanted, key=str)
+    got = [tuple(r)[:3] for r in dart_minhash.classes(df).collect()]
+    wanted = [(None, None, None)] * 5 + [(None, None, 9), (9, 9, 9), (5, 5, 5), (5, 5, 5), (5, 5, 3), (3, 3, 3), (5, 5, 5), (5, 5, 5)]
+    assert sorted(got, key=str) == sorted(wanted, key=str)
+
+
 def test_signatures_estimate_weighted_likeness():
     rng = np.random.default_rng(11)
     elements = rng.integers(0, 1 << 63, 60, dtype=np.int64).astype(np.uint64)
