@@ -24,8 +24,13 @@ PLACES = 300
 FIT_DOCS = 4_000
 #: Code points of text handled in one vector step.
 STEP = 1 << 18
-#: Rejection: likeness to the nearest profile below which a text is in none of the languages.
-REJECT_BELOW = 0.02
+#: Rejection: likeness to the nearest profile below which a text is in none of the languages, if
+#: no documents say more; documents of one language whose scores do, in expectation; and the
+#: numbers of words to which they are also cut, as short texts are rare and less alike.
+REJECT_BELOW, SCORED_DOCS, CUTS = 0.02, 500, (1, 2, 4, 8, 16, 32, 64, 128)
+#: Lower ends of the classes of a text's length in code points, scores that a class needs, and how
+#: far below the lowest hundredth of its scores the limit lies, in distances of that to the middle.
+LENGTHS, ENOUGH, MARGIN = (0, 12, 25, 50, 100, 200, 400, 800, 3_200), 40, 1.5
 
 UNDETERMINED = "und"
 
@@ -80,6 +85,14 @@ def held_out(doc_id: str = "doc_id"):
     return F.coalesce(F.pmod(F.crc32(F.col(doc_id).cast("string")), F.lit(4)) == 2, F.lit(False))
 
 
+def _sample(docs: DataFrame, fit_docs: int) -> tuple[dict[str, float], DataFrame]:
+    """Rates by language, and lang and text of about `fit_docs` documents of each."""
+    known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out())
+    rates = {r["lang"]: min(1.0, fit_docs / r["n"]) for r in known.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    rate = F.create_map(*[F.lit(x) for pair in rates.items() for x in pair])[F.col("lang")] if rates else F.lit(0.0)
+    return rates, known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < rate * (1 << 20)).select("lang", "text")
+
+
 def fit(docs: DataFrame, places: int = PLACES, fit_docs: int = FIT_DOCS) -> dict[str, list[int]]:
     """Profiles of the languages named in `lang`, from text and lang of rows not held out.
 
@@ -88,12 +101,9 @@ def fit(docs: DataFrame, places: int = PLACES, fit_docs: int = FIT_DOCS) -> dict
     not used; without any labelled row there are no profiles. What reaches the driver is `places`
     rows per language.
     """
-    known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out())
-    rates = {r["lang"]: min(1.0, fit_docs / r["n"]) for r in known.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    rates, chosen = _sample(docs, fit_docs)
     if not rates:
         return {}
-    rate = F.create_map(*[F.lit(x) for pair in rates.items() for x in pair])[F.col("lang")]
-    chosen = known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < rate * (1 << 20)).select("lang", "text")
 
     def count(batches):
         for batch in batches:
@@ -169,11 +179,40 @@ def identify(docs: DataFrame) -> DataFrame:
     return found.select("doc_id", held_out().alias("held_out"), "lang_pred", "score")
 
 
+def limits(docs: DataFrame, profiles: dict[str, list[int]], reject_below: float = REJECT_BELOW, places: int = PLACES) -> list[float]:
+    """The least score of a text in one of the languages, by its class of length.
+
+    It comes from about SCORED_DOCS documents of each language that are not held out, whole and
+    cut to their first words: MARGIN times as far below the lowest hundredth of their scores as
+    that is below the middle. A class with fewer than ENOUGH scores has the lowest limit of the others.
+    """
+
+    def score(batches):
+        model = Classifier(profiles, places)
+        for batch in batches:
+            found = []
+            for text in batch.column(1).to_pylist():
+                words = text.split(None, CUTS[-1])
+                parts = [text, *(" ".join(words[:n]) for n in CUTS if n < len(words))]
+                found += [(len(t), x[1]) for t, x in zip(parts, map(model.predict, parts)) if x[0] != UNDETERMINED]
+            classes = np.searchsorted(LENGTHS, [x[0] for x in found], "right") - 1
+            yield pa.RecordBatch.from_arrays([pa.array(classes, pa.int32()), pa.array([x[1] for x in found], pa.float64())], ["length", "score"])
+
+    scores = _sample(docs, SCORED_DOCS)[1].mapInArrow(score, "length int, score double")
+    rows = scores.groupBy("length").agg(F.count("*").alias("n"), F.percentile_approx("score", [0.01, 0.5], 10_000).alias("q")).collect()
+    fitted = {r["length"]: max(reject_below, r["q"][0] - MARGIN * (r["q"][1] - r["q"][0])) for r in rows if r["n"] >= ENOUGH}
+    return [fitted.get(c, min(fitted.values(), default=reject_below)) for c in range(len(LENGTHS))]
+
+
 def accept(docs: DataFrame, reject_below: float = REJECT_BELOW) -> DataFrame:
     """The documents written in one of the learned languages, with their own columns.
 
-    Rejected: null texts, texts without a letter, and texts that are unlike every profile.
+    Rejected: null texts, texts without a letter, and texts less like every profile than the
+    labelled documents of about the same length are like theirs (see `limits`).
     """
-    columns = docs.columns
-    found = predict(docs.select("*"), fit(docs), columns)
-    return found.where((F.col("lang_pred") != UNDETERMINED) & (F.col("score") >= reject_below)).select(*[f"`{c}`" for c in columns])
+    columns, profiles = docs.columns, fit(docs)
+    least = F.lit(reject_below)
+    for low, limit in zip(LENGTHS, limits(docs, profiles, reject_below)):
+        least = F.when(F.length("text") >= low, F.lit(limit)).otherwise(least)
+    found = predict(docs.select("*"), profiles, columns)
+    return found.where((F.col("lang_pred") != UNDETERMINED) & (F.col("score") >= least)).select(*[f"`{c}`" for c in columns])

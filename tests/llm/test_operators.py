@@ -102,6 +102,19 @@ def test_languages(spark):
     assert dict(zip(*whole))[ord("a")] == 100_000
 
 
+@pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.01"), reason="no test tables")
+def test_other_languages_are_rejected(spark):
+    rng = random.Random(4)
+    real = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang")
+    noise = [" ".join("".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(rng.randint(2, 9))) for _ in range(n)) for n in (20, 50, 200, 2000) for _ in range(10)]
+    finnish = "Kaikki ihmiset syntyvät vapaina ja tasavertaisina arvoltaan ja oikeuksiltaan. Heille on annettu järki ja omatunto."
+    polish = "Wszyscy ludzie rodzą się wolni i równi pod względem swej godności i swych praw. Są oni obdarzeni rozumem i sumieniem."
+    strange = spark.createDataFrame([(-1 - i, t, None) for i, t in enumerate([*noise, finnish, polish, "zzzz " * 40])], real.schema)
+    kept = {r["doc_id"] for r in language_id.accept(real.unionByName(strange)).collect()}
+    known = [r for r in real.collect() if r["text"] and any(c.isalpha() for c in r["text"])]
+    assert not [i for i in kept if i < 0] and sum(r["doc_id"] in kept for r in known) >= 0.995 * len(known)
+
+
 # -- 3: quotes -----------------------------------------------------------------------------------
 
 
