@@ -1,13 +1,15 @@
 """Secret scan: base patterns, and a battery of randomness tests for everything else.
 
-A candidate is a run of 16 or more characters of an encoding's alphabet that holds both letters
-and digits. Its encoding is inferred from its characters, and the positions of its characters in
-that alphabet are tested for chi-squared uniformity, for runs above and below the middle, and for
-serial correlation. Fisher's method joins the three into one p-value of "uniformly random".
+A candidate is a run of 16 or more characters of an encoding's alphabet that holds a letter, or a
+part of such a run between its separators / + - _ that is as long. Its encoding is inferred from
+its characters; one of a single case with separators is tested without them. The positions of its
+characters in that alphabet are tested for chi-squared uniformity, for runs above and below the
+middle, and for serial correlation; one without digits also for that lack. Fisher's method joins
+the tests into one p-value of "uniformly random".
 
 Random strings have uniform p-values, structured ones pile up near 0. From the p-values of the
-whole corpus, each stratum (encoding and length class, as short strings give the tests little
-power) gets the lowest threshold at which the expected share of structured strings among the
+whole corpus, each stratum (encoding, whether separators were taken out or digits lack, and length
+class, as short strings give the tests little power) gets the lowest threshold at which the expected share of structured strings among the
 flagged ones stays under `FALSE_SHARE`: the flagged ones that the uniform part explains are
 estimated from the upper half of the p-values.
 """
@@ -35,7 +37,7 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{24,}")
 #: The look-behind starts candidates at the beginning of a run only.
 CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{16,}")
-DIGIT = re.compile(r"[0-9]")
+SEPARATORS = re.compile(r"[+/_-]+")
 
 ALPHABETS = {
     "hex": "0123456789abcdef",
@@ -53,17 +55,27 @@ MASK = "[SECRET]"
 
 
 def encoding_of(token: str) -> tuple[str, list[int]] | None:
-    """The smallest alphabet that holds the token, and its characters' positions in it."""
+    """The smallest alphabet that holds the token, and its characters' positions in it.
+
+    Of a token of one case with separators, it is that of the rest, if this is long enough. The
+    name ends in "-" then, and in "~" if there are no digits, as such tokens are strata of their own.
+    """
     own = set(token)
     digits, upper, lower = (any(c in s for c in own) for s in ("0123456789", ALPHABETS["base64"][:26], ALPHABETS["base64"][26:52]))
-    if not digits or not (upper or lower):
+    if not (upper or lower):
         return None
-    if not (upper and lower):
-        for name, folded in (("hex", token.lower()), ("base32", token), ("base36", token.lower())):
-            if set(folded) <= set(ALPHABETS[name]):
-                return name, [ALPHABETS[name].index(c) for c in folded]
-    token = token.replace("-", "+").replace("_", "/")
-    return ("base64", [ALPHABETS["base64"].index(c) for c in token]) if upper and lower else None
+    mark = "" if digits else "~"
+    if upper and lower:
+        token = token.replace("-", "+").replace("_", "/")
+        return "base64" + mark, [ALPHABETS["base64"].index(c) for c in token]
+    if SEPARATORS.search(token):
+        token, mark = SEPARATORS.sub("", token), "-" + mark
+        if len(token) < LENGTHS[0]:
+            return None
+    for name, folded in (("hex", token.lower()), ("base32", token), ("base36", token.lower())):
+        if set(folded) <= set(ALPHABETS[name]):
+            return name + mark, [ALPHABETS[name].index(c) for c in folded]
+    return None
 
 
 def _normal_tail(z: float) -> float:
@@ -111,10 +123,13 @@ def randomness(token: str) -> tuple[str, float] | None:
     if found is None:
         return None
     name, places = found
-    size = len(ALPHABETS[name])
-    each = chi_squared_p(places, size), runs_p(places, size), serial_p(places)
+    alphabet = ALPHABETS[name.rstrip("-~")]
+    size = len(alphabet)
+    each = [chi_squared_p(places, size), runs_p(places, size), serial_p(places)]
+    if name.endswith("~"):
+        each.append((1 - sum(c.isdigit() for c in alphabet) / size) ** len(places))
     x = -sum(math.log(max(p, 1e-300)) for p in each)
-    return name, math.exp(-x) * (1 + x + x * x / 2)
+    return name, math.exp(-x) * sum(x**k / math.factorial(k) for k in range(len(each)))
 
 
 def length_class(length: int) -> int:
@@ -133,15 +148,31 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
     return sorted(spans, key=lambda s: (s[1], KINDS.index(s[0])))
 
 
+def parts(token: str) -> list[tuple[int, int]]:
+    """Spans of a run and its parts that may be a secret of their own, longest first.
+
+    These are the whole, what lies between slashes, the same without what stands before its first
+    other separator, and what lies between separators of any kind.
+    """
+    found = {(0, len(token))}
+    if SEPARATORS.search(token):
+        for m in re.finditer(r"[^/]+", token):
+            found.add(m.span())
+            first = SEPARATORS.search(token, *m.span())
+            if first:
+                found.add((first.end(), m.end()))
+        found.update(m.span() for m in re.finditer(r"[^+/_-]+", token))
+    return sorted((x for x in found if x[1] - x[0] >= LENGTHS[0]), key=lambda x: (x[0] - x[1], x[0]))
+
+
 def candidates(text: str) -> list[tuple[int, int, str, int, float]]:
-    """Start, end, encoding, length class and p-value of every candidate."""
-    if not DIGIT.search(text):
-        return []
+    """Start, end, encoding, length class and p-value of every candidate, longest first in a run."""
     found = []
     for m in CANDIDATE.finditer(text):
-        tested = randomness(m[0])
-        if tested:
-            found.append((*m.span(), tested[0], length_class(m.end() - m.start()), tested[1]))
+        for a, b in parts(m[0]):
+            tested = randomness(m[0][a:b])
+            if tested:
+                found.append((m.start() + a, m.start() + b, tested[0], length_class(b - a), tested[1]))
     return found
 
 
@@ -180,13 +211,14 @@ def threshold(counts: list[int]) -> float:
 
 
 def all_spans(text: str, limits: dict[tuple[str, int], float]) -> list[tuple[str, int, int]]:
-    """Base spans and flagged candidates that no base span holds, by start and kind."""
-    spans = base_spans(text)
-    more = [
-        ("random", a, b)
-        for a, b, name, length, p in candidates(text)
-        if p >= limits.get((name, length), PLAIN_THRESHOLD) and not any(s <= a and b <= e for _, s, e in spans)
-    ]
+    """Base spans and flagged candidates that no base span or longer one holds, by start and kind."""
+    spans, more = base_spans(text), []
+    for a, b, name, length, p in candidates(text):
+        if p < limits.get((name, length), PLAIN_THRESHOLD) or any(s <= a and b <= e for _, s, e in spans):
+            continue
+        # The longest of a run come first, and runs come in order.
+        if not any(s <= a and b <= e for _, s, e in more[-8:]):
+            more.append(("random", a, b))
     return sorted(spans + more, key=lambda s: (s[1], KINDS.index(s[0])))
 
 

@@ -308,6 +308,26 @@ def test_secrets(spark):
     assert secret_battery.scan(docs(spark, [])).count() == 0 and secret_battery.redact(docs(spark, ODD)).columns == docs(spark, ODD).columns
 
 
+def test_secrets_with_separators_prefixes_or_no_digits():
+    rng = random.Random(6)
+    draw = lambda alphabet, n: "".join(rng.choice(alphabet) for _ in range(n))
+    hexes, small_, big, all_ = secret_battery.ALPHABETS["hex"], secret_battery.ALPHABETS["base36"], secret_battery.ALPHABETS["base32"], secret_battery.ALPHABETS["base64"][:62]
+    uuid = lambda: "-".join(draw(hexes, n) for n in (8, 4, 4, 4, 12))
+    kinds = {
+        "prefix": lambda: "name_" + draw(hexes, 22), "key": lambda: "sk-" + draw(small_, 32), "uuid": uuid, "upper": lambda: "KEY_" + draw(big, 24),
+        "path": lambda: "some/path/to/a/file/" + draw(all_, 32), "letters": lambda: draw(all_[:52], 16), "safe": lambda: draw(small_ + "-_", 40),
+    }
+    for kind, make in kinds.items():
+        found = 0
+        for _ in range(60):
+            token = make()
+            secret = token if kind in ("uuid", "letters", "safe") else re.split("[_/-]", token)[-1]
+            text = f"see {token} end"
+            found += any(a <= text.index(secret) and text.index(secret) + len(secret) <= b for k, a, b in secret_battery.all_spans(text, {}))
+        assert found >= 45, (kind, found)
+    assert not secret_battery.all_spans("internationalization aaaaaaaa-aaaaaaaa-aaaaaaaa some/plain/path/of/a/file the_name_of_a_long_function", {})
+
+
 def test_random_strings_have_even_p_values():
     ps = [x[1] for n in (20, 32, 64) for x in (secret_battery.randomness(randomness.token_hex(n // 2)) for _ in range(600)) if x]
     shares = np.histogram(ps, 5, (0, 1))[0] / len(ps)
