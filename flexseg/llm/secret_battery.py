@@ -243,6 +243,9 @@ def scan(docs: DataFrame) -> DataFrame:
 
     A null text is empty. Rows are independent of each other but for the strata's thresholds,
     so repeated rows give equal results; an empty table gives none.
+    A stratum with fewer than ENOUGH candidates takes PLAIN_THRESHOLD and a larger one its own
+    estimate, so the same string can be flagged in a small table and not in a larger one, or the
+    reverse.
     """
     limits = thresholds(docs)
 
