@@ -71,6 +71,27 @@ def test_scored_pieces_equal_the_reference_encoder():
         assert score(own.encode(text)) == pytest.approx(score(reference.encode(text)), abs=1e-3)
 
 
+def test_pieces_in_lanes(pieces, monkeypatch):
+    import pyarrow as pa
+    import sentencepiece
+
+    reference = sentencepiece.SentencePieceProcessor(model_file=MODEL)
+    rng = random.Random(21)
+    syllables = ["th", "e ", " ", "ing", "tion ", "a", "ee", "\n", "日", "😀", "0", "--", "stream", " The", "\t"]
+    texts = [None, *TEXTS, *("".join(rng.choice(syllables) for _ in range(rng.choice([0, 3, 40, 900]))) for _ in range(300)), "ab" * 3000, "".join(rng.choice("abcdeft") for _ in range(3000))]
+    want = [reference.encode(t or "") for t in texts]
+    for lane, few in ((sentencepiece_stream.LANE, sentencepiece_stream.FEW), (8, 0), (4000, 0), (16, 10_000)):
+        monkeypatch.setattr(sentencepiece_stream, "LANE", lane)
+        monkeypatch.setattr(sentencepiece_stream, "FEW", few)
+        pieces._forget()
+        offsets, ids = pieces.encode_texts(pa.array(texts))
+        assert [ids[a:b].tolist() for a, b in zip(offsets, offsets[1:])] == want
+        assert pieces.decode_ids(offsets, ids).to_pylist() == [t or "" for t in texts]
+    pairs = np.array([rng.randrange(pieces.tokens) * pieces.tokens + rng.choice([pieces.ids["s"], pieces.ids["ing"], pieces.ids["e"], rng.randrange(pieces.tokens)]) for _ in range(20_000)])
+    pairs = np.array([x for x in pairs.tolist() if all(pieces.single[pieces.code[ord(w)]] == t if len(w := pieces.written_as(t)) == 1 else pieces.suffixes.get(w, -1) == t for t in divmod(x, pieces.tokens))])
+    assert pieces._apart(pairs).tolist() == [int(pieces._apart_alone(x)) for x in pairs.tolist()] and len(pairs) > 1000
+
+
 def test_pieces_of_odd_rows(spark):
     model = sentencepiece_stream.read_model(MODEL)
     out = sentencepiece_stream.encode(docs(spark, ODD), model, check=True)
