@@ -11,6 +11,7 @@ Profiles are fitted on a bounded sample of labelled rows; predictions read whole
 from __future__ import annotations
 
 import sys
+from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -22,8 +23,8 @@ from pyspark.sql import functions as F
 PLACES = 300
 #: Documents of one language that a profile is fitted on, in expectation.
 FIT_DOCS = 4_000
-#: Code points of text handled in one vector step.
-STEP = 1 << 18
+#: Code points of text handled in one vector step, and languages that may be named.
+STEP, MOST_LANGUAGES = 1 << 18, 10_000
 #: Rejection: likeness to the nearest profile below which a text is in none of the languages, if
 #: no documents say more; documents of one language whose scores do, in expectation; and the
 #: numbers of words to which they are also cut, as short texts are rare and less alike.
@@ -47,25 +48,34 @@ def _folds() -> tuple[np.ndarray, np.ndarray]:
     return fold, fold != 32
 
 
-def _grams(text: str) -> np.ndarray:
-    """Codes of the n-grams of a text: up to three code points of 21 bits each."""
+def _grams(text: str) -> Iterator[np.ndarray]:
+    """Codes of the n-grams of a text, up to three code points of 21 bits each, step by step.
+
+    The last two characters go on into the next step, so steps cut no n-gram in two.
+    """
     fold, _ = _folds()
-    chars = fold[np.frombuffer(text.encode("utf-32-le", "replace"), np.uint32)]
-    chars = np.concatenate(([32], chars, [32]))
-    chars = chars[np.concatenate(([True], (chars[1:] != 32) | (chars[:-1] != 32)))]
-    two = (chars[:-1] << 21) | chars[1:]
-    three = (two[:-1] << 21) | chars[2:]
-    # A blank within an n-gram would join two words.
-    return np.concatenate((chars[chars != 32], two, three[chars[1:-1] != 32]))
+    carry = np.array([32])
+    for at in range(0, len(text), STEP):
+        chars = fold[np.frombuffer(text[at : at + STEP].encode("utf-32-le", "replace"), np.uint32)]
+        if at + STEP >= len(text):
+            chars = np.append(chars, 32)
+        chars = chars[(chars != 32) | (np.append(carry[-1:], chars[:-1]) != 32)]
+        row, old = np.concatenate((carry, chars)), len(carry)
+        two = (row[:-1] << 21) | row[1:]
+        three = (two[:-1] << 21) | row[2:]
+        # A blank within an n-gram would join two words.
+        yield np.concatenate((chars[chars != 32], two[old - 1 :], three[max(0, old - 2) :][row[1:-1][max(0, old - 2) :] != 32]))
+        carry = row[-2:]
 
 
 def _counts(text: str) -> tuple[np.ndarray, np.ndarray]:
     """n-grams of a whole text with their counts; long texts are counted in steps."""
-    if len(text) <= STEP:
-        return np.unique(_grams(text), return_counts=True)
     codes, counts = np.empty(0, np.int64), np.empty(0, np.int64)
-    for at in range(0, len(text), STEP):
-        more, n = np.unique(_grams(text[at : at + STEP]), return_counts=True)
+    for found in _grams(text):
+        more, n = np.unique(found, return_counts=True)
+        if not len(codes):
+            codes, counts = more, n
+            continue
         codes, where = np.unique(np.concatenate((codes, more)), return_inverse=True)
         counts = np.bincount(where, np.concatenate((counts, n)), len(codes)).astype(np.int64)
     return codes, counts
@@ -88,7 +98,10 @@ def held_out(doc_id: str = "doc_id"):
 def _sample(docs: DataFrame, fit_docs: int) -> tuple[dict[str, float], DataFrame]:
     """Rates by language, and lang and text of about `fit_docs` documents of each."""
     known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out())
-    rates = {r["lang"]: min(1.0, fit_docs / r["n"]) for r in known.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    sizes = known.groupBy("lang").agg(F.count("*").alias("n")).limit(MOST_LANGUAGES + 1).collect()
+    if len(sizes) > MOST_LANGUAGES:
+        raise ValueError(f"lang names more than {MOST_LANGUAGES} languages; profiles of so many would not fit the driver")
+    rates = {r["lang"]: min(1.0, fit_docs / r["n"]) for r in sizes}
     rate = F.create_map(*[F.lit(x) for pair in rates.items() for x in pair])[F.col("lang")] if rates else F.lit(0.0)
     return rates, known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < rate * (1 << 20)).select("lang", "text")
 
@@ -151,8 +164,8 @@ class Classifier:
         return self.langs[best], float(1.0 - away[best] / (self.places * len(own)))
 
 
-def predict(docs: DataFrame, profiles: dict[str, list[int]], keep: list[str], places: int = PLACES) -> DataFrame:
-    """`keep` columns of every document with `lang_pred` and `score` of its whole text.
+def predict(docs: DataFrame, profiles: dict[str, list[int]], keep: list[str], places: int = PLACES, names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """`keep` columns of every document with `lang_pred` and `score` (or `names`) of its whole text.
 
     A null text, or one without a letter, is `und` with score 0, and so is every text if there
     are no profiles. Ties go to the first language by name. Only the text is an input of the
@@ -168,9 +181,9 @@ def predict(docs: DataFrame, profiles: dict[str, list[int]], keep: list[str], pl
                 part = batch.slice(at, 512)
                 found = [model.predict(t) for t in part.column(part.num_columns - 1).to_pylist()]
                 columns = part.columns[:-1] + [pa.array([x[0] for x in found], pa.string()), pa.array([x[1] for x in found], pa.float64())]
-                yield pa.RecordBatch.from_arrays(columns, [*keep, "lang_pred", "score"])
+                yield pa.RecordBatch.from_arrays(columns, [*keep, *names])
 
-    return wanted.mapInArrow(run, f"{fields}, lang_pred string, score double")
+    return wanted.mapInArrow(run, f"{fields}, {names[0]} string, {names[1]} double")
 
 
 def identify(docs: DataFrame) -> DataFrame:
@@ -208,11 +221,12 @@ def accept(docs: DataFrame, reject_below: float = REJECT_BELOW) -> DataFrame:
     """The documents written in one of the learned languages, with their own columns.
 
     Rejected: null texts, texts without a letter, and texts less like every profile than the
-    labelled documents of about the same length are like theirs (see `limits`).
+    labelled documents of about the same length are like theirs (see `limits`). Columns may have
+    any names; an empty table gives no rows.
     """
     columns, profiles = docs.columns, fit(docs)
     least = F.lit(reject_below)
     for low, limit in zip(LENGTHS, limits(docs, profiles, reject_below)):
         least = F.when(F.length("text") >= low, F.lit(limit)).otherwise(least)
-    found = predict(docs.select("*"), profiles, columns)
-    return found.where((F.col("lang_pred") != UNDETERMINED) & (F.col("score") >= least)).select(*[f"`{c}`" for c in columns])
+    found = predict(docs, profiles, columns, names=("__lang_pred", "__score"))
+    return found.where((F.col("__lang_pred") != UNDETERMINED) & (F.col("__score") >= least)).select(*[f"`{c}`" for c in columns])
