@@ -222,20 +222,31 @@ class Network:
                 self.w[k] = (self.w[k] - rate * mean[k] / (1 - 0.9**step) / (np.sqrt(square[k] / (1 - 0.99**step)) + 1e-8)).astype(np.float32)
         return loss
 
-    def best_labels(self, emit: np.ndarray) -> np.ndarray:
-        """Viterbi labels of one stretch (length x labels)."""
-        move = self.w["move"] + self.barred
-        score, back = emit[0] + self.first, np.zeros(emit.shape, np.int8)
-        for t in range(1, len(emit)):
+    def forward(self, emit: np.ndarray, score: np.ndarray | None, back: np.ndarray) -> np.ndarray:
+        """One stretch of Viterbi steps: writes `back`, gives the scores of the last character's
+        labels. `score` has those of the character before, None at the begin of a text's stretch."""
+        move, begin = self.w["move"] + self.barred, 0
+        if score is None:
+            score, begin = (emit[0] + self.first).astype(np.float64), 1
+        for t in range(begin, len(emit)):
             z = score[:, None] + move
             back[t] = z.argmax(0)
             score = z.max(0) + emit[t]
-        labels = np.empty(len(emit), np.int8)
-        labels[-1] = score.argmax()
-        for t in range(len(emit) - 1, 0, -1):
+        return score
+
+    @staticmethod
+    def traced(back: np.ndarray, last: int) -> np.ndarray:
+        labels = np.empty(len(back), np.int8)
+        labels[-1] = last
+        for t in range(len(back) - 1, 0, -1):
             labels[t - 1] = back[t, labels[t]]
         return labels
 
+    def best_labels(self, emit: np.ndarray) -> np.ndarray:
+        """Viterbi labels of one stretch (length x labels)."""
+        back = np.zeros(emit.shape, np.int8)
+        return self.traced(back, int(self.forward(emit, None, back).argmax()))
+
     # -- whole texts -----------------------------------------------------------------------------
 
     def stretches(self, text: str) -> list[tuple[int, int]]:
@@ -252,27 +263,30 @@ class Network:
         return [(a, b) for a, b in found]
 
     def spans(self, text: str) -> list[tuple[str, int, int]]:
-        """Spans that the network finds in a whole text and that are written as their kind must be."""
-        found = []
-        for first, last in self.stretches(text):
-            # A very long stretch is read in parts that overlap by one batch of windows' margin.
-            step = BATCH * STRIDE
-            for low in range(first, last + 1, step):
-                found += self._stretch(text, max(first, low - WINDOW), min(last, low + step))
-        seen = set()
-        return [s for s in found if not (s in seen or seen.add(s))]
+        """Spans that the network finds in a whole text and that are written as their kind must be.
+
+        They come from one labelling of every stretch, so they do not overlap.
+        """
+        return [span for first, last in self.stretches(text) for span in self._stretch(text, first, last)]
 
     def _stretch(self, text: str, first: int, last: int) -> list[tuple[str, int, int]]:
-        starts = np.arange(first, last + 1, STRIDE)
-        end = min(len(text), last + WINDOW)
-        codes = np.zeros(last + WINDOW - first, np.int16)
-        codes[: end - first] = characters(text[first:end])
-        windows = codes[(starts - first)[:, None] + np.arange(WINDOW)].T
-        emit = self.scores(windows)
-        where = np.arange(end - first)
-        # The window in which a character stands most inside: its middle is nearest.
-        own = np.clip((where - (WINDOW - STRIDE) // 2) // STRIDE, 0, len(starts) - 1)
-        labels = self.best_labels(emit[where - own * STRIDE, own])
+        """One Viterbi pass over a stretch of any length; scores are made for BATCH windows at a time."""
+        n = min(len(text), last + WINDOW) - first
+        count = (last - first) // STRIDE + 1
+        back, score, inner = np.zeros((n, LABELS), np.int8), None, (WINDOW - STRIDE) // 2
+        for low in range(0, count, BATCH):
+            high = min(count, low + BATCH)
+            begin, end = first + low * STRIDE, first + (high - 1) * STRIDE + WINDOW
+            codes = np.zeros(end - begin, np.int16)
+            part = characters(text[begin : min(end, first + n)])
+            codes[: len(part)] = part
+            starts = np.arange(high - low) * STRIDE
+            emit = self.scores(codes[starts[:, None] + np.arange(WINDOW)].T)
+            # The window in which a character stands most inside: its middle is nearest.
+            where = np.arange(low * STRIDE + inner if low else 0, n if high == count else high * STRIDE + inner)
+            own = np.clip((where - inner) // STRIDE, 0, count - 1)
+            score = self.forward(emit[where - own * STRIDE, own - low], score, back[where[0] : where[-1] + 1])
+        labels = self.traced(back, int(score.argmax()))
         spans, at = [], 0
         while at < len(labels):
             if labels[at] and labels[at] % 2:
