@@ -3,7 +3,7 @@
 A candidate is a run of 16 or more characters of an encoding's alphabet that holds a letter, or a
 part of such a run between its separators / + - _ that is as long. Its encoding is inferred from
 its characters; one of a single case with separators is tested without them. The positions of its
-characters in that alphabet are tested for chi-squared uniformity, for runs above and below the
+characters in that alphabet (letters by frequency) are tested for chi-squared uniformity, for runs above and below the
 middle, and for serial correlation; one without digits also for that lack. Fisher's method joins
 the tests into one p-value of "uniformly random".
 
@@ -19,7 +19,10 @@ from __future__ import annotations
 import hashlib
 import math
 import re
+import string
+from bisect import bisect_right
 from collections import Counter
+from itertools import accumulate
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -39,17 +42,20 @@ HEX = re.compile(r"[0-9a-f]{24,}")
 CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{16,}")
 SEPARATORS = re.compile(r"[+/_-]+")
 
+#: Letters by how frequent they are in text: fixed values. Groups of neighbours then differ most
+#: where a string is made of words; of a uniformly random one every order is as good.
+LETTERS = "etaoinshrdlucmfwypvbgkjqxz"
 ALPHABETS = {
     "hex": "0123456789abcdef",
-    "base32": "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567",
-    "base36": "0123456789abcdefghijklmnopqrstuvwxyz",
-    "base64": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/",
+    "base32": LETTERS.upper() + "234567",
+    "base36": LETTERS + "0123456789",
+    "base64": LETTERS + LETTERS.upper() + "0123456789+/",
 }
 #: Lower ends of the length classes.
 LENGTHS = (16, 24, 32, 48)
-#: Bins of the p-value; the most structured strings among the flagged; candidates that a stratum
-#: needs for an estimate of its own, and the threshold it has otherwise.
-BINS, FALSE_SHARE, ENOUGH, PLAIN_THRESHOLD = 20, 0.10, 50, 0.05
+#: Bins of the p-value; the most structured strings among the flagged; candidates that stand for
+#: what is believed of a stratum before any is seen: uniform ones, and structured ones (in bin 0).
+BINS, FALSE_SHARE, PRIOR = 20, 0.10, (2.0, 18.0)
 #: What takes the place of a secret in a cleaned text.
 MASK = "[SECRET]"
 
@@ -61,7 +67,7 @@ def encoding_of(token: str) -> tuple[str, list[int]] | None:
     name ends in "-" then, and in "~" if there are no digits, as such tokens are strata of their own.
     """
     own = set(token)
-    digits, upper, lower = (any(c in s for c in own) for s in ("0123456789", ALPHABETS["base64"][:26], ALPHABETS["base64"][26:52]))
+    digits, upper, lower = (any(c in s for c in own) for s in (string.digits, string.ascii_uppercase, string.ascii_lowercase))
     if not (upper or lower):
         return None
     mark = "" if digits else "~"
@@ -199,22 +205,32 @@ def thresholds(docs: DataFrame) -> dict[tuple[str, int], float]:
 
 
 def threshold(counts: list[int]) -> float:
-    """The lowest bin edge from which the excess over the uniform part is small enough."""
-    if sum(counts) < ENOUGH:
-        return PLAIN_THRESHOLD
+    """The lowest bin edge from which the excess over the uniform part is small enough.
+
+    The counts are added to those of PRIOR, so a stratum of few candidates has the edge of that
+    (1 / BINS) and one of many its own, and nothing switches between the two.
+    """
+    counts = [n + PRIOR[0] / BINS + (0.0 if i else PRIOR[1]) for i, n in enumerate(counts)]
     uniform = sum(counts[BINS // 2 :]) / (BINS - BINS // 2)
     for edge in range(BINS):
         flagged = sum(counts[edge:])
-        if not flagged or 1 - min(1.0, uniform * (BINS - edge) / flagged) <= FALSE_SHARE:
+        if 1 - min(1.0, uniform * (BINS - edge) / flagged) <= FALSE_SHARE:
             return max(edge / BINS, 1e-6)
     return 1.0
 
 
+#: The threshold of a stratum without candidates.
+PLAIN_THRESHOLD = threshold([0] * BINS)
+
+
 def all_spans(text: str, limits: dict[tuple[str, int], float]) -> list[tuple[str, int, int]]:
     """Base spans and flagged candidates that no base span or longer one holds, by start and kind."""
     spans, more = base_spans(text), []
+    starts, reach = [s[1] for s in spans], list(accumulate((s[2] for s in spans), max))
     for a, b, name, length, p in candidates(text):
-        if p < limits.get((name, length), PLAIN_THRESHOLD) or any(s <= a and b <= e for _, s, e in spans):
+        # Of the base spans that start no later, one reaches as far as the candidate or further.
+        at = bisect_right(starts, a)
+        if p < limits.get((name, length), PLAIN_THRESHOLD) or (at and reach[at - 1] >= b):
             continue
         # The longest of a run come first, and runs come in order.
         if not any(s <= a and b <= e for _, s, e in more[-8:]):
@@ -243,9 +259,8 @@ def scan(docs: DataFrame) -> DataFrame:
 
     A null text is empty. Rows are independent of each other but for the strata's thresholds,
     so repeated rows give equal results; an empty table gives none.
-    A stratum with fewer than ENOUGH candidates takes PLAIN_THRESHOLD and a larger one its own
-    estimate, so the same string can be flagged in a small table and not in a larger one, or the
-    reverse.
+    The thresholds come from all texts of the table, so the same string can be flagged in one
+    table and not in another whose other strings differ.
     """
     limits = thresholds(docs)
 
