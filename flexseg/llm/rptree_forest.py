@@ -28,6 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from flexseg.llm.common import components, cut, small
+from flexseg.operators.ordering import assign_rid
 
 THRESHOLD = 0.93
 #: Trees, vectors of a leaf, share of a node that both sides get, seed of the directions.
@@ -36,6 +37,16 @@ TREES, LEAF, SPILL, SEED = 10, 256, 0.10, 29
 STEP = 1024
 #: Members of a block of a component, and of the small components that are compared in one task.
 BLOCK = 4096
+#: Equal rows of a vector that is joined by broadcast, and the most such vectors.
+HOT, MOST_HOT = 256, 10_000
+
+
+def scaled(block: np.ndarray) -> np.ndarray:
+    """Rows in double precision, scaled to length 1: first by their largest component, whose square
+    might be too large or too small for a double."""
+    block = block.astype(np.float64)
+    block /= np.abs(block).max(axis=1, keepdims=True)
+    return block / np.linalg.norm(block, axis=1, keepdims=True)
 
 
 def directions(dims: int, trees: int, levels: int) -> np.ndarray:
@@ -62,8 +73,7 @@ def _projected(vectors: DataFrame, trees: int, levels: int) -> DataFrame:
                     if size not in known:
                         known[size] = directions(int(size), trees, levels)
                     rows = np.flatnonzero(dims == size)
-                    block = np.stack([flat[ends[r] - size : ends[r]] for r in rows]).astype(np.float64)
-                    out[rows] = (block / np.linalg.norm(block, axis=1, keepdims=True)) @ known[size]
+                    out[rows] = scaled(np.stack([flat[ends[r] - size : ends[r]] for r in rows])) @ known[size]
                 for r, size in enumerate(dims):
                     raw.append(flat[ends[r] - size : ends[r]].tobytes())
                 offsets = pa.array(np.arange(len(dims) + 1) * trees * levels, pa.int32())
@@ -99,8 +109,7 @@ def leaves(vectors: DataFrame, trees: int, levels: int, leaf: int = LEAF) -> Dat
 
 def _unit(raw: pd.Series, wide: bool) -> np.ndarray:
     """Vectors of equal length from their bytes, in double precision and scaled to length 1."""
-    block = np.frombuffer(b"".join(raw), np.float64 if wide else np.float32).reshape(len(raw), -1).astype(np.float64)
-    return block / np.linalg.norm(block, axis=1, keepdims=True)
+    return scaled(np.frombuffer(b"".join(raw), np.float64 if wide else np.float32).reshape(len(raw), -1))
 
 
 def _smallest(a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:
@@ -181,26 +190,47 @@ def linked(members: DataFrame, wide: bool, threshold: float = THRESHOLD) -> Data
 def near_duplicates(embeddings: DataFrame) -> DataFrame:
     """vec_id, n_links, component_id and kept of every row.
 
-    `n_links` counts the rows with a cosine of THRESHOLD or more, of the row's component.
+    `n_links` counts the other rows with a cosine of THRESHOLD or more, of the row's component.
     Only vectors of equal label and length are compared. A null label, and a vector that is null,
-    zero or has null or non-finite components, links with nothing. An empty table gives no rows.
+    empty, zero or has null or non-finite components, links with nothing. Rows that repeat a
+    vec_id are vectors of their own; `component_id` is the smallest vec_id reachable, null vec_ids
+    coming last. An empty table gives no rows. Other columns are not read.
     """
     x = F.col("embedding")
     broken = F.exists(x, lambda v: v.isNull() | F.isnan(v) | (F.abs(v) == float("inf")))
-    square = F.aggregate(x, F.lit(0.0), lambda s, v: s + v.cast("double") * v.cast("double"))
-    sound = F.coalesce(F.col("label").isNotNull() & ~broken & (square > 0), F.lit(False))
-    rows = embeddings.select("vec_id", "label", "embedding", sound.alias("__sound"))
-    folded = rows.where("__sound").groupBy("label", "embedding").agg(F.min("vec_id").cast("long").alias("id"), F.count("*").alias("n"))
-    folded = cut(folded)
+    some = F.exists(x, lambda v: v != 0)
+    sound = F.coalesce(F.col("label").isNotNull() & ~broken & some, F.lit(False))
+    rows = embeddings.select(F.col("vec_id").cast("long").alias("vec_id"), "label", "embedding", sound.alias("__sound"))
+    # Different vectors have ids of their own, in the order of their smallest vec_id.
+    folded = rows.where("__sound").groupBy("label", "embedding").agg(F.min("vec_id").alias("first"), F.count("*").alias("n"))
+    folded = cut(assign_rid(folded, [F.col("first").asc_nulls_last(), F.xxhash64("label", "embedding"), "label", "embedding"]).withColumnRenamed("rid", "id"))
     largest = folded.groupBy("label").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
     levels = max(1, math.ceil(math.log(max(1.0, largest / LEAF)) / -math.log(0.5 + SPILL / 2)) + 3)
     wide = "double" in folded.schema["embedding"].dataType.simpleString()
     vectors = cut(_projected(folded, TREES, levels))
     found = cut(components(joins(vectors, levels, wide)))
     others = linked(vectors.select("id", "n", "raw").join(found, "id"), wide)
-    per_class = folded.join(others, "id", "left").join(found, "id", "left").select(
-        "label", "embedding", F.coalesce("component_id", "id").alias("component_id"), (F.col("n") - 1 + F.coalesce("linked", F.lit(0))).alias("n_links")
-    )
-    good = rows.where("__sound").join(per_class, ["label", "embedding"]).select(F.col("vec_id").cast("long").alias("vec_id"), "n_links", "component_id")
-    rest = rows.where("NOT __sound").select(F.col("vec_id").cast("long").alias("vec_id"), F.lit(0).cast("long").alias("n_links"), F.col("vec_id").cast("long").alias("component_id"))
-    return good.unionByName(rest).withColumn("kept", F.col("vec_id") == F.col("component_id"))
+    # Components are named by their smallest id, whose vec_id is the smallest.
+    names = folded.select(F.col("id").alias("component_id"), F.col("first").alias("name"))
+    per_class = folded.join(others, "id", "left").join(found, "id", "left").withColumn("component_id", F.coalesce("component_id", "id"))
+    per_class = per_class.join(names, "component_id").select("label", "embedding", F.col("name").alias("component_id"), (F.col("n") - 1 + F.coalesce("linked", F.lit(0))).alias("n_links"))
+    good = _of_rows(rows.where("__sound"), per_class, folded)
+    rest = rows.where("NOT __sound").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
+    return good.unionByName(rest).withColumn("kept", F.col("vec_id").eqNullSafe(F.col("component_id")))
+
+
+def _of_rows(rows: DataFrame, per_class: DataFrame, folded: DataFrame) -> DataFrame:
+    """vec_id, n_links and component_id of every row, from its vector's.
+
+    The rows of one vector need not meet in one task: vectors of at least HOT rows (or the share of
+    all rows that leaves at most MOST_HOT of them) are broadcast, and only the others shuffled.
+    """
+    total = folded.agg(F.sum("n")).first()[0] or 0
+    hot = folded.where(F.col("n") >= max(HOT, total // MOST_HOT)).select("label", "embedding")
+    key = ["label", "embedding"]
+    columns = ["vec_id", "n_links", "component_id"]
+    if hot.isEmpty():
+        return rows.join(per_class, key).select(*columns)
+    hot = cut(hot.join(per_class, key))
+    few = rows.join(F.broadcast(hot), key).select(*columns)
+    return few.unionByName(rows.join(F.broadcast(hot.select(*key)), key, "left_anti").join(per_class, key).select(*columns))

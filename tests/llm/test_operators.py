@@ -366,6 +366,35 @@ def test_dense_groups_keep_their_links(spark, monkeypatch):
     assert true[:3000].mean() > 1000 and [got[i] for i in range(len(x))] == true.tolist()
 
 
+def cosine_links(rows):
+    """Number of linked rows and smallest reachable vec_id of each row, by brute force."""
+    ok = [x is not None and l is not None and len(x) > 0 and None not in x and np.isfinite(x).all() and any(x) for _, x, l in rows]
+    unit = [np.array(x, float) / np.abs(x).max() if k else None for (_, x, _), k in zip(rows, ok)]
+    near = [[i != j and ok[i] and ok[j] and rows[i][2] == rows[j][2] and len(unit[i]) == len(unit[j])
+             and unit[i] @ unit[j] / np.linalg.norm(unit[i]) / np.linalg.norm(unit[j]) >= rptree_forest.THRESHOLD for j in range(len(rows))] for i in range(len(rows))]
+    low = list(range(len(rows)))
+    for _ in rows:
+        low = [min([low[i], *(low[j] for j in range(len(rows)) if near[i][j])], key=lambda k: (rows[k][0] is None, rows[k][0] or 0)) for i in range(len(rows))]
+    return [(r[0], sum(n), rows[k][0]) for r, n, k in zip(rows, near, low)]
+
+
+def test_vectors_of_extreme_size_and_repeated_ids(spark, monkeypatch):
+    monkeypatch.setattr(rptree_forest, "HOT", 3)
+    rows = [(1, [1.0, 0.0], 1), (1, [0.0, 1.0], 1), (2, [1.0, 0.01], 1), (3, [1e200, 0.0], 1), (4, [1e-200, 1e-203], 1), (5, [0.0, 5e-300], 1), (None, [1e300, 1e299], 1)]
+    rows += [(6, [0.0, 1.0], 2), (7, [0.0, 1.0], 2), (7, [0.0, 1.0], 2), (8, [0.0, 1.0], 2), (9, [], 2), (9, [1.0, 0.0, 0.0], 2), (None, None, 1), (11, [1e308, 1e308], None)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int").withColumn("id", F.lit(3)).withColumn("component_id", F.lit("x"))
+    got = [(r["vec_id"], r["n_links"], r["component_id"]) for r in rptree_forest.near_duplicates(df).collect()]
+    assert sorted(got, key=str) == sorted(cosine_links(rows), key=str)
+
+
+def test_collinear_vectors(spark):
+    rng = np.random.default_rng(9)
+    direction = rng.normal(size=8)
+    rows = [(i, [float(x) for x in direction * rng.uniform(0.1, 100)], 0) for i in range(1000)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
+    assert {(r["n_links"], r["component_id"]) for r in rptree_forest.near_duplicates(df).collect()} == {(999, 0)}
+
+
 # -- 8: secrets ----------------------------------------------------------------------------------
 
 
