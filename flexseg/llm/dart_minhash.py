@@ -11,8 +11,8 @@ makes that the plain Jaccard likeness that the threshold means; counts can be ch
 Candidates agree in a whole band of coordinates. Equal texts are folded into one first. In a
 first pass, every document is compared with the smallest id that any of its buckets holds; pairs
 that verify are links, and their components are found. In a second pass, buckets that still hold
-more than one component get their members compared across components, in blocks, so no link
-between classes is lost however large a bucket is; buckets of one class need no pairs.
+more than one component get their members compared across components, block against block, so no
+link between classes is lost however large a bucket is; buckets of one class need no pairs.
 """
 
 from __future__ import annotations
@@ -39,8 +39,10 @@ SPARE = 5.0
 #: Least share of equal signature bytes of a pair in the second pass; at likeness 0.8 and 180
 #: coordinates fewer than 117 agree with probability below 1e-6.
 LEAST_AGREEING = 117 / 180
-#: Members of a bucket compared within one block of the second pass.
+#: Members of a block of a bucket in the second pass.
 BLOCK = 1024
+#: Copies of a text that is joined by broadcast, and the most such texts.
+HOT, MOST_HOT = 1_000, 50_000
 #: Words whose hashes a worker remembers, and texts in one vector step.
 REMEMBERED, STEP = 200_000, 128
 
@@ -166,8 +168,8 @@ def _prepared(docs: DataFrame, weighting: str) -> DataFrame:
                 part = batch.slice(start, STEP)
                 ids, texts = part.column(0), part.column(1).to_pylist()
                 sets = [np.unique(shingles(t, hashes), return_counts=True) for t in texts]
-                sizes = np.array([len(s[0]) for s in sets])
-                owner = np.repeat(np.arange(len(sets)), sizes)
+                owner = np.repeat(np.arange(len(sets)), [len(s[0]) for s in sets])
+                held = [_elements(*s, weighting) for s in sets]
                 elements = np.concatenate([s[0] for s in sets])
                 counts = np.concatenate([s[1] for s in sets]).astype(float)
                 weights = counts if weighting == "count" else np.ones(len(elements))
@@ -180,10 +182,10 @@ def _prepared(docs: DataFrame, weighting: str) -> DataFrame:
                 yield pa.RecordBatch.from_arrays(
                     [
                         ids,
-                        pa.array(sizes, pa.int32()),
+                        pa.array([len(x) for x in held], pa.int32()),
                         pa.ListArray.from_arrays(offsets, pa.array(bands.ravel().view(np.int64))),
                         pa.array([x.tobytes() for x in short], pa.binary()),
-                        pa.array([np.unique((s[0] & np.uint64(0xFFFFFFFF)).astype(np.uint32)).tobytes() for s in sets], pa.binary()),
+                        pa.array([x.tobytes() for x in held], pa.binary()),
                     ],
                     ["id", "size", "bands", "agreeing", "elements"],
                 )
@@ -191,6 +193,19 @@ def _prepared(docs: DataFrame, weighting: str) -> DataFrame:
     return docs.mapInArrow(run, "id long, size int, bands array<long>, agreeing binary, elements binary")
 
 
+def _elements(hashes: np.ndarray, counts: np.ndarray, weighting: str) -> np.ndarray:
+    """What a text is verified by: 32-bit hashes of its shingles, in order.
+
+    With counts as weights, a shingle that occurs m times is m elements, one for each occurrence:
+    the likeness of such sets is the sum of the smaller over the sum of the larger counts.
+    """
+    if weighting == "count":
+        at = np.repeat(np.arange(len(hashes)), counts)
+        level = np.arange(len(at)) - np.repeat(np.cumsum(counts) - counts, counts)
+        hashes = np.where(level > 0, _mixed(hashes[at] + level.astype(np.uint64) * _GOLD), hashes[at])
+    return np.unique((hashes & np.uint64(0xFFFFFFFF)).astype(np.uint32))
+
+
 def _set_alike(x: np.ndarray, y: np.ndarray) -> bool:
     """Whether two sorted sets' Jaccard likeness reaches the threshold."""
     if min(len(x), len(y)) < THRESHOLD * max(len(x), len(y)):
@@ -216,32 +231,45 @@ def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
 
 def _across(rows: DataFrame) -> DataFrame:
-    """Links between components that share a bucket.
+    """The members of buckets with more than one component, dealt into cells to be compared.
 
-    Only buckets with more than one component come here. A bucket is dealt into blocks of about
-    BLOCK members: members of its most frequent component go to one block each, all others to
-    every block. In a block each of the others is compared with the members of other components,
-    first by signature bytes, then by shingle sets. A link is returned only if it joins two
-    components that no link of the block has joined before, so their number is linear.
+    The members of a bucket's most frequent component make blocks of about BLOCK, and so do all
+    others. Every block of the one kind meets every block of the other in a cell (kind 0), and
+    every two blocks of others do (kind 1): each pair of members of different components shares a
+    cell, and no cell holds more than two blocks, however large the bucket or many its components.
     """
     per = rows.groupBy("key", "component_id").agg(F.count("*").alias("c"))
     open_ = per.groupBy("key").agg(
-        F.sum("c").alias("n"), F.count("*").alias("parts"), F.max_by("component_id", F.struct("c", -F.col("component_id"))).alias("main")
+        F.sum("c").alias("n"), F.max("c").alias("most"), F.count("*").alias("parts"), F.max_by("component_id", F.struct("c", -F.col("component_id"))).alias("main")
     )
     rows = rows.join(open_.where("parts > 1").drop("parts"), "key")
-    blocks = F.ceil(F.col("n") / BLOCK).cast("int")
-    own = F.array(F.pmod(F.xxhash64("id"), blocks).cast("int"))
-    every = F.sequence(F.lit(0), blocks - 1)
-    rows = rows.withColumn("block", F.explode(F.when(F.col("component_id") == F.col("main"), own).otherwise(every)))
-    return rows.drop("n")
+    blocks = lambda n: F.ceil(n / BLOCK).cast("int")
+    mains, others = blocks(F.col("most")), blocks(F.col("n") - F.col("most"))
+    is_main = F.col("component_id") == F.col("main")
+    own = F.pmod(F.xxhash64("id"), F.when(is_main, mains).otherwise(others)).cast("int")
+    rows = rows.withColumns({"own": own, "mains": mains, "others": others})
+    cell = lambda kind, x, y: F.struct(F.lit(kind).alias("kind"), x.alias("x"), y.alias("y"))
+    upto = lambda n, f: F.transform(F.sequence(F.lit(0), F.col(n) - 1), f)
+    of_main = upto("others", lambda j: cell(0, F.col("own"), j))
+    of_other = F.concat(
+        upto("mains", lambda i: cell(0, i, F.col("own"))),
+        upto("others", lambda j: cell(1, F.least("own", j), F.greatest("own", j))),
+    )
+    cells = F.explode(F.when(is_main, of_main).otherwise(of_other))
+    return rows.select("key", "id", "component_id", "main", "own", cells.alias("cell")).select("key", "id", "component_id", "main", "own", "cell.*")
 
 
 def _compared(group: pd.DataFrame) -> pd.DataFrame:
+    """Links of one cell, first by signature bytes, then by shingle sets.
+
+    Of those between two components that the cell has joined already none is returned, so their
+    number is linear.
+    """
     group = group.drop_duplicates("id")
-    ids, comp, size = (group[c].to_numpy() for c in ("id", "component_id", "size"))
-    main, first = group["main"].iloc[0], group["block"].iloc[0] == 0
+    ids, comp, size, own = (group[c].to_numpy() for c in ("id", "component_id", "size", "own"))
+    main, kind, x, y = (group[c].iloc[0] for c in ("main", "kind", "x", "y"))
     codes = np.frombuffer(b"".join(group["agreeing"]), np.uint8).reshape(len(ids), -1)
-    sets = [np.frombuffer(x, np.uint32) for x in group["elements"]]
+    sets = group["elements"].to_numpy()
     least = math.ceil(LEAST_AGREEING * codes.shape[1])
     parent = {c: c for c in set(comp.tolist())}
 
@@ -252,15 +280,17 @@ def _compared(group: pd.DataFrame) -> pd.DataFrame:
         return c
 
     links = []
-    others = np.flatnonzero(comp != main)
-    for i in others:
-        rest = (comp == main) | ((comp != comp[i]) & first & (np.arange(len(ids)) > i))
-        few = np.flatnonzero(rest & (np.minimum(size, size[i]) >= THRESHOLD * np.maximum(size, size[i])))
-        agreeing = (codes[few] == codes[i]).sum(1)
-        few = few[np.argsort(-agreeing, kind="stable")][: int((agreeing >= least).sum())]
-        for j in few:
+    left = np.flatnonzero(comp != main if kind == 0 else own == x)
+    right = np.flatnonzero(comp == main if kind == 0 else own == y)
+    place = np.arange(len(ids))
+    for i in left:
+        rest = right[(comp[right] != comp[i]) & (np.minimum(size[right], size[i]) >= THRESHOLD * np.maximum(size[right], size[i]))]
+        if kind == 1 and x == y:
+            rest = rest[place[rest] > i]
+        agreeing = (codes[rest] == codes[i]).sum(1)
+        for j in rest[np.argsort(-agreeing, kind="stable")][: int((agreeing >= least).sum())]:
             a, b = root(comp[i]), root(comp[j])
-            if a != b and _set_alike(sets[i], sets[j]):
+            if a != b and _set_alike(np.frombuffer(sets[i], np.uint32), np.frombuffer(sets[j], np.uint32)):
                 parent[max(a, b)] = min(a, b)
                 links.append((min(ids[i], ids[j]), max(ids[i], ids[j])))
     return pd.DataFrame(links, columns=["a", "b"], dtype="int64")
@@ -275,14 +305,14 @@ def _keyed(docs: DataFrame) -> DataFrame:
 
 
 def _numbered(keyed: DataFrame) -> DataFrame:
-    """One row of each text with a word: its key, `first`, `repeated` and an `id` of its own.
+    """One row of each text with a word: its key, `first`, `repeated`, `copies` and an `id` of its own.
 
     `first` is the smallest doc_id of the text's rows, null if all are null; `repeated` says
-    whether any doc_id has the text twice. Ids are dense and in the order of `first`, nulls last,
+    whether any doc_id has the text twice, `copies` how many rows have it. Ids are dense and in the order of `first`, nulls last,
     and then of the key, so they do not rest on doc_ids being there or being unique.
     """
     rows = keyed.where("NOT __wordless").groupBy(*KEY, "__doc").agg(F.count("*").alias("m"))
-    texts = rows.groupBy(*KEY).agg(F.min("__doc").alias("first"), (F.max("m") > 1).alias("repeated"))
+    texts = rows.groupBy(*KEY).agg(F.min("__doc").alias("first"), (F.max("m") > 1).alias("repeated"), F.sum("m").alias("copies"))
     return assign_rid(texts, [F.col("first").asc_nulls_last(), *KEY]).withColumnRenamed("rid", "id")
 
 
@@ -320,7 +350,7 @@ def _linked(keyed: DataFrame, texts: DataFrame, weighting: str) -> DataFrame:
     rows = rows.join(known, "id", "left").withColumn("component_id", F.coalesce("component_id", "id"))
     rows = _across(rows.select("key", "id", "component_id"))
     rows = rows.join(sets.select("id", "size", "agreeing", "elements"), "id")
-    more = rows.groupBy("key", "block").applyInPandas(_compared, "a long, b long")
+    more = rows.groupBy("key", "kind", "x", "y").applyInPandas(_compared, "a long, b long")
     links = cut(links.unionByName(more).distinct())
 
     found = components(links)
@@ -345,9 +375,10 @@ def classes(docs: DataFrame, weighting: str = "set") -> DataFrame:
     found = cut(texts.select("id", "first").join(_linked(keyed, texts, weighting), "id"))
     named = found.groupBy("component_id").agg(F.min("first").alias("class"))
     found = found.join(named, "component_id").select("id", "class", "n_links")
-    texts = texts.join(found, "id", "left").select(*KEY, "first", F.when(F.col("n_links").isNull(), F.col("first")).otherwise(F.col("class")).alias("class"), "n_links")
+    named = F.when(F.col("n_links").isNull(), F.col("first")).otherwise(F.col("class")).alias("class")
+    texts = cut(texts.join(found, "id", "left").select(*KEY, "copies", "first", named, "n_links"))
     own = lambda c: F.when(F.col("__wordless"), F.col("__doc")).otherwise(F.col(c))
-    return keyed.select("__doc", *KEY, "__wordless").join(texts, KEY, "left").select(
+    return _with_texts(keyed.select("__doc", *KEY, "__wordless"), texts).select(
         F.col("__doc").alias("doc_id"),
         own("first").alias("representative"),
         own("class").alias("class_id"),
@@ -355,6 +386,24 @@ def classes(docs: DataFrame, weighting: str = "set") -> DataFrame:
     )
 
 
+def _with_texts(rows: DataFrame, texts: DataFrame) -> DataFrame:
+    """Every row with the columns of its text (null without a word).
+
+    The rows of one text need not meet in one task: texts of at least HOT copies (or the share of
+    all rows that leaves at most MOST_HOT of them) are broadcast. For the shuffled join of the
+    rest, rows that need no partner get a key that spreads them.
+    """
+    total = texts.agg(F.sum("copies")).first()[0] or 0
+    hot = cut(texts.where(F.col("copies") >= max(HOT, total // MOST_HOT)).drop("copies"))
+    values = [c for c in hot.columns if c not in KEY]
+    rows = rows.join(F.broadcast(hot.withColumnsRenamed({c: f"__hot_{c}" for c in values}).withColumn("__is_hot", F.lit(True))), KEY, "left")
+    done = F.coalesce("__is_hot", F.col("__wordless"))
+    rows = rows.withColumns({"__h": F.when(done, F.xxhash64("__doc", "__h")).otherwise(F.col("__h")), "__n": F.when(done, -1).otherwise(F.col("__n"))})
+    rest = texts.drop("copies").join(F.broadcast(hot.select(*KEY)), KEY, "left_anti")
+    rows = rows.join(rest, KEY, "left")
+    return rows.select("__doc", "__wordless", *[F.coalesce(f"__hot_{c}", c).alias(c) for c in values])
+
+
 def deduplicated(docs: DataFrame) -> DataFrame:
     """`docs` with one document of each class: one with the doc_id that names the class.
 

@@ -579,7 +579,48 @@ def test_near_duplicates(spark, monkeypatch):
     assert dart_minhash.classes(docs(spark, rows[:3]), "count").count() == 3
 
 
-def test_near_duplicates_with_null_and_repeated_ids(spark):
+def test_weighted_near_duplicates(spark):
+    """Counts as weights: one more repetition of a line changes the likeness, as a set it would not."""
+    rng = random.Random(41)
+    rows = []
+    for g in range(25):
+        line = " ".join(str(rng.randint(0, 9999)) for _ in range(12))
+        own = " ".join(str(rng.randint(0, 9999)) for _ in range(30))
+        rows += [(10 * g + k, " ".join([line] * times + [own]), "a") for k, times in enumerate((2, rng.choice([2, 3]), rng.choice([5, 9]), 12, 13))]
+
+    def alike(a, b):
+        x, y = ({}, {})
+        for words, out in ((a.split(), x), (b.split(), y)):
+            for i in range(len(words) - 4):
+                out[tuple(words[i : i + 5])] = out.get(tuple(words[i : i + 5]), 0) + 1
+        both = set(x) | set(y)
+        return sum(min(x.get(k, 0), y.get(k, 0)) for k in both) >= 0.8 * sum(max(x.get(k, 0), y.get(k, 0)) for k in both)
+
+    want = {}
+    for i, t, _ in rows:
+        near = [j for j, u, _ in rows if j < i and j // 10 == i // 10 and alike(t, u)]
+        want[i] = min([want[j] for j in near], default=i)
+    got = {r["doc_id"]: r["class_id"] for r in dart_minhash.classes(docs(spark, rows), "count").collect()}
+    assert got == want
+    plain = {r["doc_id"]: r["class_id"] for r in dart_minhash.classes(docs(spark, rows)).collect()}
+    assert plain != want and len(set(plain.values())) == 25
+
+
+def test_large_buckets_of_many_classes(spark, monkeypatch):
+    """Members of one bucket in many classes: each pair of classes meets in a cell, cells stay small."""
+    monkeypatch.setattr(dart_minhash, "BLOCK", 16)
+    rows = spark.createDataFrame([(1, i, i if i % 3 else 0) for i in range(400)] + [(2, 5, 5), (2, 7, 7)] + [(3, 8, 8), (3, 11, 8)], "key long, id long, component_id long")
+    cells = {}
+    for r in dart_minhash._across(rows).collect():
+        cells.setdefault((r["key"], r["kind"], r["x"], r["y"]), []).append((r["id"], r["component_id"], r["own"], r["main"]))
+    assert max(map(len, cells.values())) <= 4 * 16 and not [k for k in cells if k[0] == 3]
+    met = {(k[0], a[0], b[0]) for k, group in cells.items() for a in group for b in group if a[0] < b[0] and a[1] != b[1]}
+    comp = {i: i if i % 3 else 0 for i in range(400)}
+    assert met == {(1, a, b) for a in range(400) for b in range(a + 1, 400) if comp[a] != comp[b]} | {(2, 5, 7)}
+
+
+def test_near_duplicates_with_null_and_repeated_ids(spark, monkeypatch):
+    monkeypatch.setattr(dart_minhash, "HOT", 2)
     rng = random.Random(12)
     base, other, third, fourth = ([str(rng.randint(0, 5000)) for _ in range(100)] for _ in range(4))
     near = lambda words: " ".join([*words[:-1], "changed"])
