@@ -18,19 +18,27 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_folder(spark: SparkSession) -> str:
     """The folder that driver and executors share, set as the checkpoint folder.
 
-    It is the session's `spark.checkpoint.dir`. Only where that is unset (tests in one process) a
-    temporary folder is made.
+    It is the session's `spark.checkpoint.dir`. Where that is unset, a temporary folder is made if
+    everything runs in one process (tests); on a cluster that is an error.
     """
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
         named = spark.conf.get("spark.checkpoint.dir", None) or context.getConf().get("spark.checkpoint.dir")
         if named is None:
+            if not context.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
             named = tempfile.mkdtemp(prefix="flexseg-checkpoint-")
             atexit.register(shutil.rmtree, named, True)
         context.setCheckpointDir(named)
     return context.getCheckpointDir()
 
 
+def removed(spark: SparkSession, path: str) -> None:
+    """Deletes a folder that an earlier step wrote and nothing reads any more, on any file system."""
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+
+
 def cut(df: DataFrame) -> DataFrame:
     """`df` written reliably to the shared folder, with its lineage dropped."""
     shared_folder(df.sparkSession)

@@ -75,9 +75,11 @@ def _bucket(docs: DataFrame) -> Column:
     bounds = sorted(set(bounds or []))
     if not bounds:
         return F.lit(0)
+    # Written as text, which the optimiser folds: a literal column each would be a call to the JVM.
+    listed = lambda xs: f"array({', '.join(f'{x}L' if x > -(2**63) else str(x) for x in xs)})"
     groups = [bounds[i : i + 256] for i in range(0, len(bounds), 256)]
-    coarse = F.array(*[F.lit(g[0]) for g in groups])
-    fine = F.array(*[F.array(*[F.lit(x) for x in g]) for g in groups])
+    coarse = F.expr(listed([g[0] for g in groups]))
+    fine = F.expr(f"array({', '.join(map(listed, groups))})")
     group = F.size(F.filter(coarse, lambda x: x <= F.col("__id")))
     within = F.size(F.filter(F.get(fine, group - 1), lambda x: x <= F.col("__id")))
     return F.when(group == 0, 0).otherwise((group - 1) * 256 + within)

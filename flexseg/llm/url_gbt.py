@@ -28,8 +28,9 @@ RULES = (
 )
 #: Labelled URLs trained on, in expectation; trees, their depth, bins of a feature, step size.
 FIT_URLS, TREES, DEPTH, BINS, STEP = 20_000, 8, 3, 16, 0.4
-#: Weight of the overall rate in a suffix's rate, and of nothing in a leaf's value.
-PRIOR, RIDGE = 10.0, 1.0
+#: Weight of the overall rate in a suffix's rate, and of nothing in a leaf's value; folds of the
+#: labelled URLs, of which the others give a URL's suffix rates in training.
+PRIOR, RIDGE, FOLDS = 10.0, 1.0, 4
 
 NUMERIC = (
     "url_length", "host_length", "path_length", "host_labels", "path_depth", "digit_ratio", "host_digit_ratio",
@@ -122,6 +123,20 @@ def _with_rates(rows: DataFrame, last: DataFrame, last_two: DataFrame, rate: flo
     return rows.fillna({"last_rate": rate, "last_two_rate": rate})
 
 
+def _rate(n: Column, y: Column, overall: float) -> Column:
+    """Share of blocked URLs among n, y of them blocked, drawn towards the overall share."""
+    return (y + PRIOR * overall) / (n + PRIOR)
+
+
+def _rates(chosen: DataFrame, suffix: str, overall: float) -> tuple[DataFrame, DataFrame]:
+    """A suffix's rates: of all labelled URLs, and for each fold of those of the other folds."""
+    sums = chosen.groupBy(suffix, "fold").agg(F.count("*").alias("n"), F.sum("y").alias("y"))
+    whole = cut(sums.groupBy(suffix).agg(F.sum("n").alias("n"), F.sum("y").alias("y")))
+    other = sums.join(whole.select(suffix, F.col("n").alias("all_n"), F.col("y").alias("all_y")), suffix)
+    out_of_fold = other.select(suffix, "fold", _rate(F.col("all_n") - F.col("n"), F.col("all_y") - F.col("y"), overall).alias(f"{suffix}_rate"))
+    return whole.select(suffix, _rate(F.col("n"), F.col("y"), overall).alias(f"{suffix}_rate")), cut(out_of_fold)
+
+
 def _best(cells: list, nodes: set[int]) -> dict[int, tuple[int, int]]:
     """The split of each node that gains most: a feature and the last bin on the low side."""
     sums: dict[tuple[int, int], dict[int, tuple[float, float]]] = {}
@@ -143,25 +158,25 @@ def _best(cells: list, nodes: set[int]) -> dict[int, tuple[int, int]]:
 def fit(rows: DataFrame, fit_urls: int = FIT_URLS) -> Model:
     """Trains on rows of `features` that a rule labels.
 
-    About `fit_urls` of them are used, chosen by a hash of the URL. Their binned features are
+    About `fit_urls` of them are used, chosen by a hash of page and URL. Their binned features are
     folded into distinct rows with counts, over which every level of every tree is one
     aggregation; only its cells (nodes x features x bins) reach the driver. Without both labels
     there are no trees, and the base rate decides; without any label URLs are allowed.
     """
     labelled = rows.withColumn("verdict", rule_of(F.col("host"), F.col("path"))[0]).where("verdict IS NOT NULL")
     rate = min(1.0, fit_urls / max(1, labelled.count()))
-    chosen = labelled.where(F.pmod(F.xxhash64("url"), F.lit(1 << 20)) < rate * (1 << 20))
-    chosen = cut(chosen.withColumn("y", (F.col("verdict") == "block").cast("double")))
+    # By page and URL, so that a URL of very many pages is sampled like the others.
+    chosen = labelled.where(F.pmod(F.xxhash64("page_id", "url"), F.lit(1 << 20)) < rate * (1 << 20))
+    chosen = cut(chosen.withColumns({"y": (F.col("verdict") == "block").cast("double"), "fold": F.pmod(F.hash("url"), F.lit(FOLDS))}))
     totals = chosen.agg(F.count("*").alias("n"), F.sum("y").alias("y")).first()
     n, y = totals["n"], totals["y"] or 0.0
     if not n or not 0 < y < n:
         return Model(-1.0 if not y else 1.0, [], None, None)
     overall = y / n
-    last, last_two = (
-        cut(chosen.groupBy(c).agg(((F.sum("y") + PRIOR * overall) / (F.count("*") + PRIOR)).alias(f"{c}_rate")))
-        for c in ("last", "last_two")
-    )
-    chosen = _with_rates(chosen, last, last_two, overall)
+    # A URL's own label is not in the rates it trains on: those come from the other folds.
+    (last, last_folds), (last_two, last_two_folds) = (_rates(chosen, c, overall) for c in ("last", "last_two"))
+    last, last_two = cut(last), cut(last_two)
+    chosen = chosen.join(small(last_folds), ["last", "fold"]).join(small(last_two_folds), ["last_two", "fold"])
     shares = [i / BINS for i in range(1, BINS)]
     quantiles = chosen.agg(*[F.percentile_approx(c, shares, 10_000).alias(c) for c in NUMERIC]).first()
     cuts = [sorted(set(quantiles[c])) for c in NUMERIC]

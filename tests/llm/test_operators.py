@@ -201,6 +201,60 @@ def test_quotes(spark):
     assert chat_quotes.linked(df.limit(0)).count() == 0
 
 
+def plain_links(rows):
+    """Replies by walking every conversation: the outermost quote that an earlier message has, the latest owner first."""
+    fold = lambda t: " ".join(t.split()).lower()
+
+    def parsed(text):
+        lines = []
+        for line in (text or "").split("\n"):
+            level, rest = 0, line
+            head = re.match(r"[\s>]*>", line)
+            if head:
+                level, rest = head[0].count(">"), line[head.end() :]
+                rest = rest[1:] if rest[:1].isspace() else rest
+            lines.append((level, rest))
+        quotes, run = [], []
+        for i, (level, rest) in enumerate(lines):
+            run.append(rest)
+            if i + 1 == len(lines) or lines[i + 1][0] != level:
+                quotes += [(level, 0, fold(" ".join(run)))] if level else []
+                run = []
+        quotes += [(level, 1, fold(rest)) for level, rest in lines if level]
+        own = "\n".join(rest for level, rest in lines if not level).strip(" \t\n\r\f\v")
+        units = {fold(x) for x in [own, *re.split(r"\n\s*\n", own), *own.split("\n")]} - {""}
+        return [q for q in quotes if q[2]], units
+
+    known = {(c, t): parsed(x) for c, t, x in rows}
+    out = {}
+    for (c, t), (quotes, _) in known.items():
+        found = [(level, rank, -u) for level, rank, q in quotes for (d, u), (_, units) in known.items() if d == c and u < t and q in units]
+        out[c, t] = -min(found)[2] if found else None
+    top = lambda k: k[1] if out[k] is None else top((k[0], out[k]))
+    return {k: (r, top(k)) for k, r in out.items()}
+
+
+def test_quotes_by_brute_force(spark):
+    rng = random.Random(42)
+    lines = ["alpha beta", "Gamma  delta", "one two three", "x", "Yes.", "no no", ""]
+    rows = []
+    for conv in range(60):
+        for turn in range(rng.randint(1, 9)):
+            parts = []
+            for _ in range(rng.randint(1, 6)):
+                line = rng.choice(lines)
+                if rng.random() < 0.25:
+                    line += f" {rng.randint(0, 5)}"
+                if rng.random() < 0.5:
+                    line = rng.choice(["> ", ">", "> > ", ">>", " > "]) + line.upper() * (rng.random() < 0.3) + line
+                parts.append(line)
+            rows.append((conv, turn, "\n".join(parts)))
+    df = spark.createDataFrame([(c, t, "user", x) for c, t, x in rows], "conv_id long, turn int, role string, text string")
+    got = {(r["conv_id"], r["turn"]): (r["reply_to"], r["thread"]) for r in chat_quotes.linked(df).collect()}
+    want = plain_links(rows)
+    assert got == want and sum(r is not None for r, _ in want.values()) > 60
+
+
 # -- 4: URLs -------------------------------------------------------------------------------------
 
 
@@ -221,6 +275,81 @@ def test_urls(spark):
     assert {r["verdict"] for r in url_gbt.judge(df.where("page_id in (5, 6, 7)")).collect()} == {"allow"}
 
 
+def test_tree_splits_by_brute_force():
+    rng = random.Random(43)
+    for _ in range(200):
+        points = [(rng.randint(2, 3), [rng.randint(0, 4) for _ in range(3)], rng.uniform(-1, 1), rng.uniform(0.1, 0.25)) for _ in range(30)]
+        cells = {}
+        for node, bins, g, h in points:
+            for f, b in enumerate(bins):
+                old = cells.get((node, f, b), (0.0, 0.0))
+                cells[node, f, b] = (old[0] + g, old[1] + h)
+        rows = [dict(node=n, f=f, b=b, g=g, h=h) for (n, f, b), (g, h) in cells.items()]
+        got = url_gbt._best(rows, {2, 3})
+        for node in {p[0] for p in points}:
+            own = [p for p in points if p[0] == node]
+            value = lambda part: sum(p[2] for p in part) ** 2 / (sum(p[3] for p in part) + url_gbt.RIDGE)
+            gains = {}
+            for f in range(3):
+                for b in sorted({p[1][f] for p in own})[:-1]:
+                    low, high = [p for p in own if p[1][f] <= b], [p for p in own if p[1][f] > b]
+                    gains[f, b] = value(low) + value(high) - value(own)
+            if node in got:
+                assert gains[got[node]] == pytest.approx(max(gains.values()), abs=1e-8)
+            else:
+                assert max(gains.values(), default=0) <= 2e-6
+
+
+def test_features_by_brute_force(spark):
+    import math
+
+    urls = ["http://A.b-c.Example.COM/en/71?x=1&y=2#z", "https://x.org", "abc", "", "ftp://1.2.3.4/a/b/c?d", "http://é.de/日本?&&"]
+    rows = url_gbt.features(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")).collect()
+    for r in rows:
+        url = r["url"]
+        m = re.match(r"(?s).*?://([^/?#]*)([^?#]*)", url)
+        host, path = ("".join(c.lower() if c.isascii() else c for c in m[1]), m[2]) if m else ("", "")
+        share = lambda t: sum(c in "0123456789" for c in t) / len(t) if t else 0.0
+        counts = [url.count(c) / len(url) for c in set(url)]
+        want = {
+            "host": host, "path": path, "url_length": len(url), "host_length": len(host), "path_length": len(path), "host_labels": len(host.split(".")), "path_depth": path.count("/"),
+            "digit_ratio": share(url), "host_digit_ratio": share(host), "entropy": -sum(p * math.log2(p) for p in counts), "parameters": url.count("&") + ("?" in url),
+            "hyphens": host.count("-"), "fragment": float("#" in url), "last": host.split(".")[-1], "last_two": ".".join(host.split(".")[-2:]),
+        }
+        assert {k: r[k] for k in want} == {k: v if isinstance(v, str) else pytest.approx(v) for k, v in want.items()}
+
+
+@pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.1"), reason="no test tables")
+def test_url_trees_on_held_out_labels(spark):
+    """The features do not show the first digit of a path, on which a tenth of the labels rests."""
+    rows = url_gbt.features(spark.read.parquet("/root/testdata/sf0.1/pages.parquet").select("page_id", "url"))
+    held = F.pmod(F.crc32("url"), F.lit(4)) == 2
+    model = url_gbt.fit(rows.where(~held))
+    rows = url_gbt._with_rates(rows.where(held), model.last, model.last_two, 1 / (1 + np.exp(-model.base)))
+    verdict = url_gbt.rule_of(F.col("host"), F.col("path"))[0]
+    found = rows.select(verdict.alias("v"), (model.score() > 0).alias("s")).where("v IS NOT NULL").collect()
+    right = sum((r["v"] == "block") == r["s"] for r in found) / len(found)
+    most = max(sum(r["v"] == v for r in found) for v in ("block", "allow")) / len(found)
+    print("held-out accuracy", right, "most frequent label", most, "urls", len(found))
+    assert right >= 0.88 and right >= most + 0.05
+
+
+@pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.01"), reason="no test tables")
+def test_hosts_and_rules_against_sql(spark):
+    import duckdb
+
+    path = "/root/testdata/sf0.01/pages.parquet"
+    rules = ", ".join(f"('{v}', '{h}', '{p}')" for v, h, p in url_gbt.RULES)
+    sql = f"""WITH parts AS (SELECT page_id, CASE WHEN contains(url, '://') THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest FROM '{path}'),
+      split AS (SELECT page_id, translate(regexp_extract(rest, '^[^/?#]*'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM parts),
+      fits AS (SELECT page_id, arg_max(h || p, length(h || p)) AS rule, arg_max(v, length(h || p)) AS verdict FROM split, (VALUES {rules}) r(v, h, p)
+        WHERE (host = h OR ends_with(host, '.' || h)) AND starts_with(path, p) GROUP BY page_id)
+      SELECT split.*, rule, verdict FROM split LEFT JOIN fits USING (page_id)"""
+    got = {r["page_id"]: r for r in url_gbt.judge(spark.read.parquet(path)).collect()}
+    for page, host, own, rule, verdict in duckdb.sql(sql).fetchall():
+        assert (got[page]["host"], got[page]["path"], got[page]["rule"]) == (host, own, rule) and verdict in (None, got[page]["verdict"])
+
+
 # -- 5: sketches ---------------------------------------------------------------------------------
 
 
@@ -246,6 +375,38 @@ def test_sketches(spark):
     assert set(both) == set(parts[0]) | set(parts[1])
 
 
+def plain_sketch(text):
+    import xxhash
+
+    words, found = re.split(r"\s+", text, flags=re.ASCII), set()
+    words = [w for w in words if w]
+    for i in range(max(1, len(words) - 4) if words else 0):
+        h = 42
+        for w in words[i : i + 5]:
+            h = xxhash.xxh64_intdigest(w.encode(), seed=h)
+        if (h - (1 << 64) if h >> 63 else h) < -(2**63) + scaled_sketch.FRACTION * 2**64:
+            found.add(h)
+    return found
+
+
+def test_sketches_by_brute_force(spark, monkeypatch):
+    monkeypatch.setattr(scaled_sketch, "PER_BUCKET", 8)
+    rng = random.Random(44)
+    text = lambda n: " ".join(rng.choice("abcdefghijé") + str(rng.randint(0, 9)) for _ in range(n))
+    rows = [(10 * i, text(rng.choice([0, 1, 4, 5, 6, 40, 300])), "a") for i in range(3000)]
+    rows += [(10 * i + 1, rows[i][1][: rng.randint(0, 900)] + " " + text(3), "b") for i in range(500)]
+    got = {r["doc_id"]: r for r in scaled_sketch.fingerprints(docs(spark, rows)).collect()}
+    order = sorted(rows, key=lambda r: -r[0])
+    written = lambda x: "".join(f"{h:016X}" for h in sorted(x, key=lambda h: h - (1 << 64) if h >> 63 else h))
+    like = lambda a, b: max(len(a & b) / len(a) if a else 0.0, len(a & b) / len(b) if b else 0.0)
+    for (i, t, _), (_, after, _) in zip(order, order[1:] + order[:1]):
+        edited = t[: len(t) - len(t) // 2] + after[: len(t) // 2]
+        a, b, c = plain_sketch(t), plain_sketch(edited), plain_sketch(after)
+        r = got[i]
+        assert (r["fingerprint"], r["edited_fingerprint"], r["edited_sha256"]) == (written(a), written(b), hashlib.sha256(edited.encode()).hexdigest())
+        assert r["near_edited"] == pytest.approx(1.0 if t == edited else like(a, b)) and r["near_next"] == pytest.approx(1.0 if t == after else like(a, c))
+
+
 # -- 6: personal data ----------------------------------------------------------------------------
 
 PATTERNS = {
@@ -675,3 +836,37 @@ def test_pipeline(spark, tmp_path):
     assert frames[2].count() == dart_minhash.classes(frames[1]).select("class_id").distinct().count()
     assert frames[3].count() == frames[2].count() and frames[5].count() == frames[4].count()
     assert pipeline.run(spark, "/root/testdata/sf0.001").count() == frames[5].count()
+
+
+def test_pipeline_of_odd_rows(spark, tmp_path):
+    """Nulls in any column, repeated rows, clashing column names and empty tables, stage by stage."""
+    import corpus_pipeline as pipeline
+
+    fill = [(100 + i, f"the quick story of number {i * 7919} and the other {i * 104729} things that are here", "a" if i % 3 else None) for i in range(60)]
+    odd = docs(spark, [*ODD, *fill, *fill[:5], (None, "a text without any id at all stays in the table", None), (None, None, None)])
+    names = ["__id", "id", "key", "component_id", "score", "lang_pred", "n", "label", "taken", "bucket"]
+    for k, start in enumerate((odd.withColumns({c: F.lit(i) for i, c in enumerate(names)}), odd.limit(0))):
+        frame, folder = start, tmp_path / str(k)
+        for name, stage in pipeline.STAGES:
+            stage(spark, frame, "").write.parquet(str(folder / name))
+            frame = spark.read.parquet(str(folder / name))
+            if name != "pieces":
+                assert frame.columns == start.columns, name
+        rows = [spark.read.parquet(str(folder / name)) for name, _ in pipeline.STAGES]
+        if k == 0:
+            kept = {r["doc_id"] for r in rows[0].collect()}
+            assert not kept & {1, 2, 3, 8} and rows[1].count() == rows[0].select("text").distinct().count() and rows[2].count() == rows[1].count()
+        else:
+            assert [f.count() for f in rows] == [0] * 5
+
+
+def test_stages_leave_only_the_last_folder(spark, tmp_path):
+    import corpus_pipeline as pipeline
+
+    if not os.path.isdir("/root/testdata/sf0.001"):
+        pytest.skip("no test tables")
+    dart_minhash.cut(spark.range(1))
+    folder = spark.sparkContext.getCheckpointDir()
+    pipeline.run(spark, "/root/testdata/sf0.001").count()
+    left = [sorted(os.listdir(os.path.join(r, d))) for r in [folder.removeprefix("file:")] for d in os.listdir(r) if d.startswith("corpus-pipeline-")]
+    assert left and all(x == ["mixture"] for x in left)
