@@ -297,11 +297,13 @@ def _compared(group: pd.DataFrame) -> pd.DataFrame:
 
 
 def _keyed(docs: DataFrame) -> DataFrame:
-    """`docs` with __doc (doc_id), __h, __g and __n (together naming the text) and __wordless."""
+    """Each row of `docs` as one struct `row`, so that its columns may have any names, with its text,
+    __doc (doc_id), __h, __g and __n (together naming the text) and __wordless."""
     text = F.col("text")
-    return docs.withColumns(
-        {"__doc": F.col("doc_id").cast("long"), "__h": F.xxhash64(text), "__g": F.crc32(text), "__n": F.length(text), "__wordless": F.coalesce(~text.rlike(r"\S"), F.lit(True))}
-    )
+    return docs.select(
+        F.struct("*").alias("row"), "text", F.col("doc_id").cast("long").alias("__doc"),
+        F.xxhash64(text).alias("__h"), F.crc32(text).alias("__g"), F.length(text).alias("__n"), F.coalesce(~text.rlike(r"\S"), F.lit(True)).alias("__wordless"),
+    )
 
 
 def _numbered(keyed: DataFrame) -> DataFrame:
@@ -321,18 +323,16 @@ def _one_each(keyed: DataFrame, texts: DataFrame, columns: list[str]) -> DataFra
 
     Of several such rows, it is the one with the lowest hash of its columns.
     """
-    names = [f"`{c}`" for c in columns]
-
     def found(some: DataFrame) -> DataFrame:
         some = some.select(*[F.col(k).alias(f"{k}2") for k in KEY], F.col("first").alias("__first"), F.col("id").alias("__id"))
         same = [F.col(k) == F.col(f"{k}2") for k in KEY] + [F.col("__doc").eqNullSafe(F.col("__first"))]
-        return keyed.where("NOT __wordless").join(some, same).select("__id", *names)
+        return keyed.where("NOT __wordless").join(some, same).select("__id", *columns)
 
     single, several = found(texts.where("NOT repeated")), texts.where("repeated")
     if several.isEmpty():
         return single
-    row = F.struct(*names)
-    several = found(small(several)).groupBy("__id").agg(F.min_by(row, F.xxhash64(*names)).alias("__row"))
+    row = F.struct(*columns)
+    several = found(small(several)).groupBy("__id").agg(F.min_by(row, F.xxhash64(*columns)).alias("__row"))
     return single.unionByName(several.select("__id", "__row.*"))
 
 
@@ -416,5 +416,5 @@ def deduplicated(docs: DataFrame) -> DataFrame:
     found = _linked(keyed, texts, "set")
     # Ids are in the order of the doc_ids, so a component is named by its first text.
     kept = cut(texts.join(found.where("id <> component_id").select("id"), "id", "left_anti"))
-    names = [f"`{c}`" for c in docs.columns]
-    return _one_each(keyed, kept, docs.columns).select(*names).unionByName(keyed.where("__wordless").select(*names))
+    found = _one_each(keyed, kept, ["row"]).select("row").unionByName(keyed.where("__wordless").select("row"))
+    return found.select("row.*")
