@@ -20,7 +20,7 @@ from __future__ import annotations
 import numpy as np
 
 from flexseg.functions.params import Scheme, blocks_per_word, fill_capacity, position_bits
-from flexseg.functions.runs import LITERAL, ONE, ZERO, Runs, canonical, from_positions, make, mask, positions
+from flexseg.functions.runs import LITERAL, ONE, ZERO, Groups, Runs, canonical, from_positions, make, mask, positions, ungrouped
 
 U = np.uint64
 
@@ -187,17 +187,29 @@ def _ewah_full_words(runs: Runs, w: int) -> np.ndarray:
     return _interleaved(markers, _marker_bodies(markers, w), literals)[1]
 
 
+def ewah_groups(words: np.ndarray, w: int) -> Groups:
+    """The groups of a vector of markers and whole-word literals, its literals left where they are.
+
+    Markers tell where the next one is, so they must be followed one by one; what they say is read
+    for all at once, and no literal is looked at.
+    """
+    skip = ((words & mask(w // 2)) + U(1)).astype(np.int64).tolist()
+    at, places = 0, []
+    while at < len(skip):
+        places.append(at)
+        at += skip[at]
+    place = np.array(places, np.int64)
+    bit, count, literals = _read_marker(words[place], w)
+    kind, n, offset = (np.empty(2 * len(place), t) for t in (np.uint8, np.int64, np.int64))
+    kind[::2], kind[1::2] = bit, LITERAL
+    n[::2], n[1::2] = count, literals
+    offset[::2], offset[1::2] = 0, place + 1
+    some = n > 0
+    return Groups(kind[some], n[some], offset[some], words, w)
+
+
 def _ewah_full_runs(words: np.ndarray, w: int) -> Runs:
-    """Markers tell where the next one is: the only codec that must be read marker by marker."""
-    kind, value, n, at = [], [], [], 0
-    while at < len(words):
-        bit, count, literals = (int(x) for x in _read_marker(words[at], w))
-        kind += [[bit], [LITERAL] * literals]
-        value += [[0], words[at + 1 : at + 1 + literals]]
-        n += [[count], [1] * literals]
-        at += 1 + literals
-    join = lambda parts, kind: np.concatenate([np.asarray(p, kind) for p in parts]) if parts else np.empty(0, kind)
-    return canonical(join(kind, np.uint8), join(value, U), join(n, np.int64), w)
+    return ungrouped(ewah_groups(words, w))
 
 
 def _vlc_words(runs: Runs, s: int, w: int) -> np.ndarray:
@@ -258,27 +270,18 @@ def _compax_words(runs: Runs) -> np.ndarray:
 
 
 def _compax_runs(words: np.ndarray) -> Runs:
-    kind, value, n = [], [], []
-
-    def add(k, v, c):
-        kind.append(k)
-        value.append(v)
-        n.append(c)
-
-    for word in words.tolist():
-        if not word >> 31:
-            add(LITERAL, word, 1)
-        elif word >> 29 & 3 == _FILL:
-            add(ZERO, 0, word & (1 << 29) - 1)
-        elif word >> 29 & 3 == _FLF:
-            add(ZERO, 0, word >> 16 & 255)
-            add(LITERAL, (word >> 8 & 255) << 8 * (word >> 24 & 3), 1)
-            add(ZERO, 0, word & 255)
-        else:
-            add(LITERAL, (word >> 18 & 255) << 8 * (word >> 26 & 3), 1)
-            add(ZERO, 0, word >> 10 & 255)
-            add(LITERAL, (word & 255) << 8 * (word >> 8 & 3), 1)
-    return canonical(np.array(kind, np.uint8), np.array(value, U), np.array(n, np.int64), 31)
+    """Every word gives up to three entries; what a word lacks has no segments."""
+    flag, what = words >> U(31) > 0, (words >> U(29)) & U(3)
+    fill, flf, lfl = flag & (what == _FILL), flag & (what == _FLF), flag & (what == _LFL)
+    byte = lambda at, place: ((words >> U(at)) & U(255)) << (U(8) * ((words >> U(place)) & U(3)))
+    number = lambda at: ((words >> U(at)) & U(255)).astype(np.int64)
+    kind, value, n = np.zeros((len(words), 3), np.uint8), np.zeros((len(words), 3), U), np.zeros((len(words), 3), np.int64)
+    kind[:, 0], kind[:, 1], kind[:, 2] = np.where(~flag | lfl, LITERAL, ZERO), np.where(flf, LITERAL, ZERO), np.where(lfl, LITERAL, ZERO)
+    value[:, 0] = np.where(lfl, byte(18, 26), np.where(flag, U(0), words))
+    value[:, 1], value[:, 2] = np.where(flf, byte(8, 24), U(0)), np.where(lfl, byte(0, 8), U(0))
+    n[:, 0] = np.where(fill, (words & mask(29)).astype(np.int64), np.where(flf, number(16), 1))
+    n[:, 1], n[:, 2] = np.where(flf, 1, np.where(lfl, number(10), 0)), np.where(flf, number(0), np.where(lfl, 1, 0))
+    return canonical(kind.ravel(), value.ravel(), n.ravel(), 31)
 
 
 def _verbatim_words(runs: Runs, n_bits: int, w: int) -> np.ndarray:
@@ -287,6 +290,11 @@ def _verbatim_words(runs: Runs, n_bits: int, w: int) -> np.ndarray:
     return np.packbits(bits).view(">u4" if w == 32 else ">u8").astype(U)
 
 
+def word_positions(words: np.ndarray, w: int) -> np.ndarray:
+    """Positions of the set bits of verbatim words."""
+    return np.flatnonzero(np.unpackbits(words.astype(">u4" if w == 32 else ">u8").view(np.uint8)))
+
+
 def _verbatim_runs(words: np.ndarray, n_bits: int, s: int, w: int) -> Runs:
     bits = np.unpackbits(words.astype(">u4" if w == 32 else ">u8").view(np.uint8))[:n_bits]
     return from_positions(np.flatnonzero(bits), n_bits, s)

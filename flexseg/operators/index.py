@@ -57,7 +57,7 @@ def _encode(rows: DataFrame, s0: int) -> DataFrame:
     return rows.mapInArrow(run, SCHEMA)
 
 
-_ARROW = {"string": pa.string(), "int": pa.int32(), "long": pa.int64(), "binary": pa.binary()}
+_ARROW = {"string": pa.string(), "int": pa.int32(), "long": pa.int64(), "double": pa.float64(), "binary": pa.binary()}
 
 
 def batch_of(rows: list[tuple], schema: str) -> pa.RecordBatch:

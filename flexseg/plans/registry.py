@@ -249,12 +249,16 @@ for _op in runs.OPERATIONS:
 
     @query_(f"{_op}_pairs", o.pair_counts("z1", _op))
     def _(spark, sf_dir, op=_op):
-        if op in ("nand", "nor", "xnor"):
-            # A chunk that neither vector has bits in is all ones under these.
-            n = w.rows_of(spark, sf_dir, "z1")
-            plain = query.pair_counts(w.index(spark, sf_dir, "z1"), w.pairs(spark), {"nand": "and", "nor": "or", "xnor": "xor"}[op])
-            return plain.withColumn("n_hit", F.lit(n) - F.col("n_hit"))
-        return query.pair_counts(w.index(spark, sf_dir, "z1"), w.pairs(spark), op)
+        # A chunk that neither vector has bits in is all ones under some of them.
+        domain = (w.rows_of(spark, sf_dir, "z1"), w.PARAMS.chunk_rows) if op in ("nand", "nor", "xnor") else None
+        return query.pair_counts(w.index(spark, sf_dir, "z1"), w.pairs(spark), op, domain=domain)
+
+
+@query_("joined_pairs", o.pair_counts("z1", "xor"))
+def _(spark, sf_dir):
+    """The plan for batches too long to be sent along: operands joined by chunk."""
+    hits = query.joined_costs(w.index(spark, sf_dir, "z1"), w.pairs(spark), "xor").groupBy("qid").agg(F.sum("n_hit").alias("n_hit"))
+    return w.pairs(spark).join(hits, "qid", "left").withColumn("n_hit", F.coalesce("n_hit", F.lit(0)).cast("long"))
 
 
 @query_("nor_kernel_pairs", o.pair_counts("u4", "nor"))
@@ -272,6 +276,12 @@ def _(spark, sf_dir):
     return query.pair_counts(w.mixed_index(spark, sf_dir, codecs=("wah", "plwah", "ewah", "concise")), w.pairs(spark), "and", "auto")
 
 
+@query_("and_pairs_verbatim", o.pair_counts("z1", "and"))
+def _(spark, sf_dir):
+    """Verbatim operands meet word by word."""
+    return query.pair_counts(w.index(spark, sf_dir, "z1", scheme=w.VERBATIM), w.pairs(spark), "and")
+
+
 for _name in ("wah32", "wah64", "plwah32", "concise32", "compax32", "ewah32", "ewah64", "vlc7", "vlc28"):
 
     @query_(f"and_pairs_{_name}", o.pair_counts("z1", "and"))
@@ -329,7 +339,7 @@ def _quantity(spark, sf_dir):
 def _(spark, sf_dir):
     base, index = _quantity(spark, sf_dir)
     hits = query.evaluate(index, p.plan(p.Range("qty", 3.0, 6.0), QUANTITY), base.count(), w.PARAMS.chunk_rows)
-    return query.fetch(base, hits, p.condition(p.Range("qty", 3.0, 6.0), QUANTITY)).select("l_orderkey", "l_linenumber", "l_quantity")
+    return query.fetch(base, hits, p.condition(p.Range("qty", 3.0, 6.0), QUANTITY), w.PARAMS.chunk_rows).select("l_orderkey", "l_linenumber", "l_quantity")
 
 
 _RECHECK = p.And((p.Range("qty", 4.0, 11.0), p.Not(p.In("qty", (7.0, 9.0)))))
@@ -339,7 +349,7 @@ _RECHECK = p.And((p.Range("qty", 4.0, 11.0), p.Not(p.In("qty", (7.0, 9.0)))))
 def _(spark, sf_dir):
     base, index = _quantity(spark, sf_dir)
     hits = query.evaluate(index, p.plan(_RECHECK, QUANTITY), base.count(), w.PARAMS.chunk_rows)
-    return query.fetch(base, hits, p.condition(_RECHECK, QUANTITY)).select("l_orderkey", "l_linenumber", "l_quantity")
+    return query.fetch(base, hits, p.condition(_RECHECK, QUANTITY), w.PARAMS.chunk_rows).select("l_orderkey", "l_linenumber", "l_quantity")
 
 
 @query_("verbatim_bitmap_count", "SELECT (l_quantity::BIGINT % 25)::INT AS bin, count(DISTINCT l_partkey) AS n FROM lineitem GROUP BY 1")

@@ -21,6 +21,7 @@ from flexseg.sources.tables import attribute_sets
 
 PARAMS = CodecParams()
 FLEX = profile.framework_schemes(PARAMS)
+VERBATIM = Scheme("verbatim", "verbatim", 60, 64, 64)
 _kept: dict[tuple, object] = {}
 
 

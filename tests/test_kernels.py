@@ -146,3 +146,27 @@ def test_mixed_codecs():
             continue
         x, y = (codecs.decode(codecs.encode(stream(v, c.s), c, len(v))[0], c, len(v)) for v, c in ((bits, p), (other, q)))
         assert np.array_equal(bits_of(runs.combine(x, y, "and")[0], len(bits)), bits & other)
+
+
+def test_groups_skip_literals():
+    """AND by stretches equals AND by run streams, costs and all; EWAH literals under zeros are not read."""
+    rng = np.random.default_rng(8)
+    for w in (32, 64):
+        scheme = BASELINES[f"ewah{w}"]
+        for n in (1, 63, 640, 6_000, 40_000):
+            cells, streams = [], []
+            for _ in range(4):
+                bits = (rng.random(n) < rng.choice([0.0, 0.001, 0.3, 0.999, 1.0])) & np.repeat(rng.random(n // 500 + 1) < 0.6, 500)[:n]
+                cells.append(codecs.encode(stream(bits, w), scheme, n)[0])
+                streams.append(stream(bits, w))
+            for i, j in itertools.product(range(4), repeat=2):
+                hits, cost, z = runs.intersect_groups(codecs.ewah_groups(cells[i], w), codecs.ewah_groups(cells[j], w))
+                want, by_runs = runs.combine(streams[i], streams[j], "and", n)
+                assert hits == runs.cardinality(want) and cost.skipped_literals == by_runs.skipped_literals and cost.iterations == by_runs.iterations
+                assert runs.positions(runs.ungrouped(z)).tolist() == runs.positions(want).tolist()
+    words = codecs.encode(stream(np.arange(6400) % 2 == 0, 64), BASELINES["ewah64"], 6400)[0]
+    blank = codecs.encode(stream(np.zeros(6400, bool), 64), BASELINES["ewah64"], 6400)[0]
+    x = codecs.ewah_groups(words, 64)
+    y = codecs.ewah_groups(blank, 64)
+    x.words = np.empty(0, np.uint64)  # reading a literal would fail
+    assert runs.intersect_groups(x, y)[0] == 0 and runs.intersect_groups(x, y)[1].skipped_literals == 100
