@@ -6,12 +6,16 @@ with a table of distinct values. NULL has its own bin, -1.
 
 from __future__ import annotations
 
+from bisect import bisect_right
 from itertools import accumulate
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from flexseg.operators.ordering import assign_rid
+from flexseg.sources.lineage import cut
+
 NULL_BIN = -1
 
 
@@ -54,10 +58,10 @@ def bin_cuts(value: Column, cuts: list) -> Column:
 def categories(df: DataFrame, column: str) -> DataFrame:
     """value and bin of every distinct non-null value, in order of values.
 
-    The distinct values come from one combined aggregation; numbering them sorts only those.
+    The distinct values come from one combined aggregation; a range-partitioned sort numbers them.
     """
     values = df.where(F.col(column).isNotNull()).groupBy(F.col(column).alias("value")).agg(F.count("*").alias("rows"))
-    return values.select("value", (F.row_number().over(Window.orderBy("value")) - 1).alias("bin"), "rows")
+    return assign_rid(values, ["value"]).select("value", F.col("rid").cast("int").alias("bin"), "rows")
 
 
 def bin_categorical(df: DataFrame, column: str, out: str) -> DataFrame:
@@ -81,10 +85,40 @@ def bin_equi_width(df: DataFrame, column: str, k: int, out: str) -> DataFrame:
 
 
 def equi_depth_cuts(df: DataFrame, column: str, k: int, exact: bool = False) -> list[float]:
-    """Cut points with equal numbers of rows between them, by sketch or exactly."""
+    """Cut points with equal numbers of rows between them, by sketch or exactly.
+
+    The exact ones interpolate between the two rows around each share, which are found by their
+    number in a range-partitioned sort of the distinct values.
+    """
     shares = [i / k for i in range(1, k)]
-    quantile = F.percentile(column, shares) if exact else F.percentile_approx(column, shares, 100_000)
-    return sorted(set(df.agg(quantile.alias("q")).first()["q"] or []))
+    if not exact:
+        return sorted(set(df.agg(F.percentile_approx(column, shares, 100_000).alias("q")).first()["q"] or []))
+    value = F.col(column).cast("double")
+    values = df.where(value.isNotNull()).groupBy(value.alias("v")).agg(F.count("*").alias("n"))
+    # Rows before each partition come from one count per partition; within one, from a window.
+    part = F.shiftright("at", 33)
+    placed = cut(values.repartitionByRange(F.col("v")).sortWithinPartitions("v").withColumn("at", F.monotonically_increasing_id())).withColumn("part", part)
+    sums = sorted((r["part"], r["n"]) for r in placed.groupBy("part").agg(F.sum("n").alias("n")).collect())
+    if not sums:
+        return []
+    total, before, ahead = sum(n for _, n in sums), {}, 0
+    for p, n in sums:
+        before[p] = ahead
+        ahead += n
+    base = F.create_map(*[F.lit(x) for p, n in before.items() for x in (p, n)])[F.col("part")]
+    upto = Window.partitionBy("part").orderBy("at").rowsBetween(Window.unboundedPreceding, 0)
+    ranked = placed.withColumn("last", base + F.sum("n").over(upto)).withColumn("first", F.col("last") - F.col("n"))
+    places = [(total - 1) * x for x in shares]
+    wanted = sorted({y for x in places for y in (int(x), min(int(x) + 1, total - 1))})
+    hit = F.exists(F.array(*[F.lit(x).cast("long") for x in wanted]), lambda r: (r >= F.col("first")) & (r < F.col("last")))
+    rows = sorted((r["first"], r["v"]) for r in ranked.where(hit).select("first", "v").collect())
+    firsts = [r[0] for r in rows]
+    at = lambda rank: rows[bisect_right(firsts, rank) - 1][1]
+    found = []
+    for x in places:
+        low, high = at(int(x)), at(min(int(x) + 1, total - 1))
+        found.append(low if low == high else (int(x) + 1 - x) * low + (x - int(x)) * high)
+    return sorted(set(found))
 
 
 def bin_equi_depth(df: DataFrame, column: str, k: int, out: str, exact: bool = False) -> DataFrame:
@@ -93,38 +127,91 @@ def bin_equi_depth(df: DataFrame, column: str, k: int, out: str, exact: bool = F
     return df.withColumn(out, F.when(value.isNull(), NULL_BIN).otherwise(bin_cuts(value, cuts)))
 
 
-def least_squares(df: DataFrame, column: str, k: int = 25, iters: int = 50, sketch: int = 10_000) -> tuple[list[float], list[float]]:
-    """Cut points of one-dimensional least-squares quantisation, and the error of each iteration.
+def histograms(df: DataFrame, columns: list[str], sketch: int) -> dict[str, tuple[np.ndarray, np.ndarray]]:
+    """Means and counts of at most `sketch` cells of equal width per column, in order: two scans for all columns."""
+    value = {c: F.col(c).cast("double") for c in columns}
+    ends = df.agg(*[f(value[c]).alias(f"{n}_{i}") for i, c in enumerate(columns) for n, f in (("low", F.min), ("high", F.max))]).first()
+    wide = [i for i in range(len(columns)) if ends[f"low_{i}"] is not None]
+    if not wide:
+        return {c: (np.empty(0), np.empty(0)) for c in columns}
 
-    One pass folds the column into a histogram of at most `sketch` cells with counts and means;
-    the iterations run on that. Cuts lie midway between neighbouring centres.
+    def cell(i: int) -> Column:
+        low, high = float(ends[f"low_{i}"]), float(ends[f"high_{i}"])
+        at = F.floor((value[columns[i]] - low) / (high - low) * sketch) if high > low else F.lit(0)
+        return F.struct(F.lit(i).alias("i"), value[columns[i]].alias("v"), F.least(at, F.lit(sketch - 1)).cast("int").alias("c"))
+
+    rows = df.select(F.explode(F.array(*[cell(i) for i in wide])).alias("x")).select("x.*").where("v IS NOT NULL")
+    found: dict[int, list] = {i: [] for i in range(len(columns))}
+    for r in rows.groupBy("i", "c").agg(F.count("*").alias("n"), F.avg("v").alias("x")).collect():
+        found[r["i"]].append((r["x"], r["n"]))
+    return {c: tuple(np.array(sorted(found[i]), float).reshape(-1, 2).T) for i, c in enumerate(columns)}
+
+
+def lloyd(x: np.ndarray, n: np.ndarray, k: int, iters: int) -> tuple[list[float], list[float]]:
+    """Cut points of least-squares quantisation of weighted points in order, and each iteration's error.
+
+    Centres start at the points that hold the middles of k equal shares. A centre without points
+    stays where it is. Cuts lie midway between neighbouring centres.
     """
-    low, high = df.agg(F.min(column), F.max(column)).first()
-    if low is None or low == high:
+    k = min(k, len(x))
+    if k < 2:
         return [], [0.0]
-    value = F.col(column).cast("double")
-    cell = F.least(F.floor((value - float(low)) / (float(high) - float(low)) * sketch), F.lit(sketch - 1))
-    cells = df.where(value.isNotNull()).groupBy(cell.alias("c")).agg(F.count("*").alias("n"), F.avg(value).alias("x"))
-    rows = sorted((r["x"], r["n"]) for r in cells.collect())
-    x, n = np.array([r[0] for r in rows]), np.array([r[1] for r in rows], float)
-    centres = np.interp((np.arange(min(k, len(x))) + 0.5) / min(k, len(x)), np.cumsum(n) / n.sum(), x)
+    total = np.cumsum(n)
+    centres = x[[int((total * (2 * k) >= (2 * j + 1) * total[-1]).argmax()) for j in range(k)]]
     errors: list[float] = []
     for _ in range(iters):
-        cuts = (centres[1:] + centres[:-1]) / 2
-        own = np.searchsorted(cuts, x, "right")
+        own = np.searchsorted((centres[1:] + centres[:-1]) / 2, x, "right")
         errors.append(float((n * (x - centres[own]) ** 2).sum()))
-        weight = np.bincount(own, n, len(centres))
-        moved = np.where(weight > 0, np.bincount(own, n * x, len(centres)) / np.maximum(weight, 1), centres)
-        if np.allclose(moved, centres, rtol=0, atol=1e-12):
+        weight = np.bincount(own, n, k)
+        moved = np.sort(np.where(weight > 0, np.bincount(own, n * x, k) / np.maximum(weight, 1), centres))
+        if np.array_equal(moved, centres):
             break
-        centres = np.sort(moved)
+        centres = moved
     return ((centres[1:] + centres[:-1]) / 2).tolist(), errors
 
 
-def bin_least_squares(df: DataFrame, column: str, out: str, k: int = 25) -> DataFrame:
-    cuts, _ = least_squares(df, column, k)
-    value = F.col(column).cast("double")
-    return df.withColumn(out, F.when(value.isNull(), NULL_BIN).otherwise(bin_cuts(value, cuts)))
+def least_squares(df: DataFrame, column: str, k: int = 25, iters: int = 50, sketch: int = 10_000) -> tuple[list[float], list[float]]:
+    """Cut points of one-dimensional least-squares quantisation, and the error of each iteration.
+
+    One pass folds the column into a histogram of at most `sketch` cells with counts and means;
+    the iterations run on that.
+    """
+    return lloyd(*histograms(df, [column], sketch)[column], k, iters)
+
+
+def bin_least_squares(df: DataFrame, column: str, out: str, k: int = 25, iters: int = 50) -> DataFrame:
+    return bin_fitted(df, {out: (column, "squares")}, k, iters)
+
+
+#: Values of an attribute that has a code for each.
+MOST_VALUES = 10_000
+
+
+def bin_fitted(df: DataFrame, columns: dict[str, tuple[str, str]], k: int = 25, iters: int = 50, sketch: int = 10_000) -> DataFrame:
+    """`df` with bins `out` of columns: {out: (column, how)}, fitted for all together.
+
+    `squares` are k least-squares bins, `values` one bin per value in order of values (an error if
+    there are more than MOST_VALUES). A null has the bin NULL_BIN.
+    """
+    numbers = sorted({c for c, how in columns.values() if how == "squares"})
+    names = sorted({c for c, how in columns.values() if how == "values"})
+    cuts = {c: lloyd(x, n, k, iters)[0] for c, (x, n) in histograms(df, numbers, sketch).items()} if numbers else {}
+    lists: dict[str, list] = {}
+    if names:
+        pairs = F.explode(F.array(*[F.struct(F.lit(i).alias("i"), F.col(c).cast("string").alias("v")) for i, c in enumerate(names)]))
+        values = df.select(pairs.alias("x")).select("x.*").where("v IS NOT NULL").distinct().limit(MOST_VALUES * len(names) + 1).collect()
+        lists = {c: sorted(r["v"] for r in values if r["i"] == i) for i, c in enumerate(names)}
+        if max(map(len, lists.values())) > MOST_VALUES:
+            raise ValueError(f"more than {MOST_VALUES} values to code; use bin_categorical")
+
+    def bin_of(column: str, how: str) -> Column:
+        if how == "squares":
+            at = bin_cuts(F.col(column).cast("double"), cuts[column])
+        else:
+            at = F.array_position(F.array(*[F.lit(v) for v in lists[column]]), F.col(column).cast("string")).cast("int") - 1 if lists[column] else F.lit(0)
+        return F.when(F.col(column).isNull(), NULL_BIN).otherwise(at).cast("int")
+
+    return df.withColumns({out: bin_of(*how) for out, how in columns.items()})
 
 
 def to_long(binned: DataFrame, attrs: list[str]) -> DataFrame:

@@ -1,15 +1,37 @@
 """DuckDB SQL that recomputes the queries' results from the base tables by gaps and islands.
 
-Nothing here reads an index. The pieces are common table expressions that are put together.
+Nothing here reads an index or calls the engine's formulas: layouts, capacities, the trade-off and
+zipf shares are written anew. The pieces are common table expressions that are put together.
 """
 
 from __future__ import annotations
 
-from flexseg.functions.params import BASELINES, Scheme, blocks_per_word, fill_capacity
-from flexseg.operators.binning import zipf_thresholds
-from flexseg.operators.select import allowance
+from fractions import Fraction
+
+from flexseg.functions.params import BASELINES, Scheme
 from flexseg.sources.tables import LINEITEM_KEY, MULTIPLIERS, PRIME
 
+#: Fixed values. Segments that a fill block can count, by codec and segment length.
+CAPACITY = {
+    "wah": {7: 63, 14: 8191, 21: 1048575, 28: 134217727, 15: 16383, 30: 536870911, 60: 576460752303423487, 31: 1073741823, 63: 4611686018427387903},
+    "plwah": {15: 1023, 30: 16777215, 60: 9007199254740991, 31: 33554431},
+    "ewah": {15: 127, 30: 16383, 60: 536870911, 32: 32767, 64: 2147483647},
+}
+#: Literal blocks that a marker can announce.
+FOLLOWING = {15: 127, 30: 32767, 60: 1073741823, 32: 65535, 64: 4294967295}
+#: Blocks of a word of the framework, by segment length.
+PER_WORD = {15: 4, 30: 2, 60: 1}
+
+
+def zipf_thresholds(n: int, f: int, scale: int) -> list[int]:
+    """Where in [0, scale] the k-th of n shares ends that fall as 1 / k^f, in exact fractions for few."""
+    weights = [Fraction(1, k**f) if n <= 100 else 1 / k**f for k in range(1, n + 1)]
+    total, ends, so_far = sum(weights), [], 0
+    for x in weights[:-1]:
+        so_far += x
+        ends.append(round(scale * so_far / total))
+    return [*ends, scale]
+
 
 def uniform(i: int) -> str:
     columns = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity::BIGINT")
@@ -23,14 +45,20 @@ def zipf_case(u: str, n: int, f: float) -> str:
 
 _PLAIN = ("floor((l_quantity - 1) / 2)::INT", "(l_suppkey % 25)::INT", "(l_partkey % 25)::INT", "(date_diff('day', DATE '1995-01-01', l_shipdate::DATE) % 25)::INT")
 _WIDE = {
-    "returnflag": "list_position(['A', 'N', 'R'], l_returnflag) - 1", "linestatus": "list_position(['F', 'O'], l_linestatus) - 1",
-    "linenumber": "l_linenumber", "discount": "round(l_discount * 100)::INT", "tax": "round(l_tax * 100)::INT",
-    "quantity": "floor((l_quantity - 1) / 2)::INT", "nation": "c_nationkey", "size": "((p_size - 1) // 2)::INT",
+    "returnflag": "l_returnflag", "linestatus": "l_linestatus", "linenumber": "l_linenumber", "discount": "round(l_discount * 100)::INT", "tax": "round(l_tax * 100)::INT",
+    "quantity": "l_quantity", "price": "l_extendedprice", "shipped": "date_diff('day', DATE '1992-01-01', l_shipdate::DATE)", "orderstatus": "o_orderstatus",
+    "priority": "o_orderpriority", "total": "o_totalprice", "brand": "p_brand", "type": "p_type", "size": "p_size", "segment": "c_mktsegment", "nation": "c_nationkey",
 }
 _SCIENCE = {
-    "hour": "hour(ts)::INT", "user": "(user_id % 25)::INT", "value": "least(floor(value / 20), 24)::INT",
-    "k": "((props::JSON ->> '$.k')::INT // 4)::INT",
+    "hour": "hour(ts)::INT", "day": "date_diff('day', DATE '1992-01-01', ts::DATE)", "user": "user_id", "kind": "event_type", "value": "value",
+    "width": "least(floor(value / 20), 24)::INT", "k": "(props::JSON ->> '$.k')::INT",
 }
+#: Attributes binned by least squares, and those with a code for each value.
+SQUARES = {"r_wide": ("quantity", "price", "shipped", "total", "size"), "r_sci": ("day", "user", "value", "k")}
+VALUES = {"r_wide": ("returnflag", "linestatus", "orderstatus", "priority", "brand", "type", "segment"), "r_sci": ("kind",)}
+#: Bins that attributes can have where it is not 25.
+BINS = {"r_wide": {"returnflag": 3, "linestatus": 2, "linenumber": 8, "discount": 11, "tax": 9, "orderstatus": 3, "priority": 5, "type": 6, "segment": 5}, "r_sci": {"hour": 24, "kind": 5}}
+LLOYD, CELLS = 20, 10_000
 _FROM_WIDE = "lineitem JOIN orders ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey JOIN customer ON o_custkey = c_custkey"
 
 
@@ -49,11 +77,35 @@ def attributes(name: str) -> tuple[dict[str, str], str, tuple[str, ...]]:
     return {f"a{i + 1}": e for i, e in enumerate(exprs)}, "lineitem", LINEITEM_KEY
 
 
+def squares(a: str, source: str, k: int = 25, iters: int = LLOYD) -> str:
+    """`ls_<a>`: the list `c_<a>` of cut points of column `a` by least squares, from a histogram of CELLS cells."""
+    parts = [
+        f"cell_{a} AS MATERIALIZED (SELECT avg(v) AS x, count(*) AS n FROM (SELECT {a}::DOUBLE AS v FROM {source} WHERE {a} IS NOT NULL), "
+        f"(SELECT min({a})::DOUBLE AS lo, max({a})::DOUBLE AS hi FROM {source}) GROUP BY CASE WHEN hi > lo THEN least(floor((v - lo) / (hi - lo) * {CELLS}), {CELLS - 1}) ELSE 0 END)",
+        f"upto_{a} AS MATERIALIZED (SELECT x, sum(n) OVER (ORDER BY x) AS c, sum(n) OVER () AS t, least({k}, count(*) OVER ()) AS k FROM cell_{a})",
+        f"at_{a}_0 AS MATERIALIZED (SELECT j, min(x) AS m FROM range({k}) r(j), upto_{a} WHERE j < k AND c * 2 * k >= (2 * j + 1) * t GROUP BY j)",
+    ]
+    cuts = lambda i: f"(SELECT coalesce(list((m + nx) / 2 ORDER BY j) FILTER (nx IS NOT NULL), []) AS c FROM (SELECT j, m, lead(m) OVER (ORDER BY j) AS nx FROM at_{a}_{i}))"
+    for i in range(iters):
+        parts.append(
+            f"at_{a}_{i + 1} AS MATERIALIZED (SELECT row_number() OVER (ORDER BY coalesce(y.m, p.m)) - 1 AS j, coalesce(y.m, p.m) AS m FROM at_{a}_{i} p LEFT JOIN "
+            f"(SELECT own, sum(n * x) / sum(n) AS m FROM (SELECT x, n, len(list_filter(c, lambda t: t <= x)) AS own FROM cell_{a}, {cuts(i)}) GROUP BY own) y ON y.own = p.j)"
+        )
+    return ",\n".join([*parts, f"ls_{a} AS MATERIALIZED (SELECT c AS c_{a} FROM {cuts(iters)})"])
+
+
 def binned(name: str, order: str, extra: str = "") -> str:
     attrs, source, key = attributes(name)
     gray = [f"{a} {'DESC' if i % 2 == 0 else 'ASC'}" for i, a in enumerate(attrs)] if order == "gray" else []
     exprs = ", ".join(f"{e} AS {a}" for a, e in attrs.items())
-    return f"""src AS (SELECT {exprs}, {', '.join(key)}{extra} FROM {source}),
+    ctes = f"src AS (SELECT {exprs}, {', '.join(key)}{extra} FROM {source})"
+    fitted, valued = SQUARES.get(name, ()), VALUES.get(name, ())
+    if fitted or valued:
+        ctes = ctes.replace("src AS (", "raw AS MATERIALIZED (", 1)
+        ctes += "".join(f",\n{squares(a, 'raw')}" for a in fitted) + "".join(f",\nvals_{a} AS MATERIALIZED (SELECT list(DISTINCT {a} ORDER BY {a}) AS v_{a} FROM raw)" for a in valued)
+        new = [f"len(list_filter(c_{a}, lambda t: t <= {a}))::INT AS {a}" for a in fitted] + [f"(list_position(v_{a}, {a}) - 1)::INT AS {a}" for a in valued]
+        ctes += f",\nsrc AS (SELECT * REPLACE ({', '.join(new)}) FROM (SELECT raw.* FROM raw), {', '.join([*(f'ls_{a}' for a in fitted), *(f'vals_{a}' for a in valued)])})"
+    return f"""{ctes},
 binned AS (SELECT *, row_number() OVER (ORDER BY {', '.join([*gray, *key])}) - 1 AS rid FROM src)"""
 
 
@@ -79,7 +131,7 @@ tailed{t} AS (SELECT *, (SELECT (n + {s - 1}) // {s} FROM total) - 1 - max(z) OV
 
 
 def _fills(s: int, codec: str) -> str:
-    cap = fill_capacity(codec, s)
+    cap = CAPACITY[codec][s]
     up = lambda x: f"(({x} + {cap - 1}) // {cap})"
     return f"sum({up('gap')} + CASE WHEN f THEN {up('len')} ELSE len END) + {up('any_value(tail)')}"
 
@@ -87,7 +139,7 @@ def _fills(s: int, codec: str) -> str:
 def blocks_expr(scheme: Scheme) -> str:
     s, codec = scheme.s, scheme.codec.removesuffix("_full")
     if codec == "ewah":
-        most = (1 << s // 2) - 1
+        most = FOLLOWING[s]
         return _fills(s, "ewah") + f" + sum(CASE WHEN f THEN 0 ELSE (len + {most - 1}) // {most} - CASE WHEN a > 0 THEN 1 ELSE 0 END END)"
     if codec in ("plwah", "concise"):
         return _fills(s, "plwah") + (" - sum(ja)" if codec == "plwah" else " - sum(jb)")
@@ -97,7 +149,7 @@ def blocks_expr(scheme: Scheme) -> str:
 def bits_expr(scheme: Scheme, blocks: str = "blocks") -> str:
     if scheme.codec == "vlc":
         return f"({blocks} * {scheme.s + 1} + {scheme.w - 1}) // {scheme.w} * {scheme.w}"
-    each = 1 if scheme.codec == "ewah_full" else blocks_per_word(scheme.w, scheme.b, scheme.s)
+    each = PER_WORD[scheme.s] if (scheme.w, scheme.b) == (64, 16) else 1
     return f"({blocks} + {each - 1}) // {each} * {scheme.w}"
 
 
@@ -129,11 +181,23 @@ def chosen(lam: float, suffix: str = "") -> str:
 offer{s} AS (SELECT z.attr, z.bin, z.s, z.bits, b.s_c, b.bits_c, row_number() OVER (PARTITION BY z.attr, z.bin ORDER BY z.s) - 1 AS i
   FROM sized{s} z JOIN best{s} b ON z.attr = b.attr AND z.bin = b.bin AND z.s >= b.s_c WHERE z.scheme LIKE 'flex%'),
 picked{s} AS (SELECT attr, bin, s_c, max(s) AS s, arg_max(bits, s) AS bits FROM offer{s}
-  WHERE i = 0 OR bits_c * CASE i WHEN 1 THEN {allowance(lam, 1)!r}::DOUBLE ELSE {allowance(lam, 2)!r}::DOUBLE END >= bits GROUP BY attr, bin, s_c)"""
+  WHERE i = 0 OR bits_c * (power(1 + {lam}::DOUBLE, 1 + i + {lam}::DOUBLE) / (i + 1)) >= bits GROUP BY attr, bin, s_c)"""
+
+
+def work(attrs: tuple[str, ...] = ("a1", "a2", "a3", "a4"), bins: tuple[int, ...] | None = None) -> str:
+    """`work`: 500 pairs of vectors of different attributes."""
+    a, counts = len(attrs), list(bins or (25,) * len(attrs))
+    first, second = f"((q * 7919 + 13) % {a})", f"(((q * 7919 + 13) % {a} + 1 + (q * 104729) % {a - 1}) % {a})"
+    return f"""work AS (SELECT q::INT AS qid, ({list(attrs)})[{first} + 1] AS a_attr, ((q * 15485863 + 7) % ({counts})[{first} + 1])::INT AS a_bin,
+  ({list(attrs)})[{second} + 1] AS b_attr, ((q * 32452843 + 11) % ({counts})[{second} + 1])::INT AS b_bin FROM range(500) t(q))"""
+
+
+def set_work(name: str) -> str:
+    attrs = tuple(attributes(name)[0])
+    return work(attrs, tuple(BINS.get(name, {}).get(a, 25) for a in attrs))
 
 
-WORK = """work AS (SELECT q::INT AS qid, 'a' || (1 + (q * 7919 + 13) % 4) AS a_attr, ((q * 15485863 + 7) % 25)::INT AS a_bin,
-  'a' || (1 + ((q * 7919 + 13) % 4 + 1 + (q * 104729) % 3) % 4) AS b_attr, ((q * 32452843 + 11) % 25)::INT AS b_bin FROM range(500) t(q))"""
+WORK = work()
 
 #: Rows of each pair of bins, by operation.
 HITS = {
@@ -174,10 +238,10 @@ def ends(s: int, tag: str) -> str:
 
 
 def iterations(tag: str) -> str:
-    """Iterations of every query of `work` at the length of `tag`."""
+    """Iterations of every AND of `work` both of whose vectors have rows, at the length of `tag`."""
     return f"""steps{tag} AS (SELECT qid, count(DISTINCT e) AS iterations FROM (
-  SELECT qid, e FROM work JOIN ends{tag} ON attr = a_attr AND bin = a_bin
-  UNION ALL SELECT qid, e FROM work JOIN ends{tag} ON attr = b_attr AND bin = b_bin) GROUP BY qid)"""
+  SELECT qid, e, 1 AS side FROM work JOIN ends{tag} ON attr = a_attr AND bin = a_bin
+  UNION ALL SELECT qid, e, 2 FROM work JOIN ends{tag} ON attr = b_attr AND bin = b_bin) GROUP BY qid HAVING count(DISTINCT side) = 2)"""
 
 
 __all__ = [x for x in globals() if not x.startswith("_")] + ["BASELINES"]

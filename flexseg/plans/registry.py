@@ -95,9 +95,10 @@ def _(spark, sf_dir):
     return each(1).unionByName(each(2))
 
 
-@query_("bins_least_squares")
+@query_("bins_least_squares", f"""
+WITH {o.squares('value', 'events')} SELECT len(list_filter(c_value, lambda t: t <= value))::INT AS bin, count(*) AS n, min(value) AS low, max(value) AS high FROM events, ls_value GROUP BY 1""")
 def _(spark, sf_dir):
-    rows = binning.bin_least_squares(read_table(spark, sf_dir, "events", ["value"]), "value", "bin")
+    rows = binning.bin_least_squares(read_table(spark, sf_dir, "events", ["value"]), "value", "bin", iters=w.LLOYD)
     return rows.groupBy("bin").agg(F.count("*").alias("n"), F.min("value").alias("low"), F.max("value").alias("high"))
 
 
@@ -409,14 +410,15 @@ def _(spark, sf_dir):
     return w.lambda_sweep(spark, sf_dir, "z2", _LAMS)
 
 
-def _gain_sql(name: str, order: str, schemes: list[Scheme]) -> str:
+def _gains(schemes: list[Scheme], source: str, work: str) -> str:
+    """codec, iterations, bits, gain of 500 ANDs on `long` and `total` of the source."""
     parts, steps = [], []
     for x in schemes:
         tag = f"_{x.s}"
         if o.ends(x.s, tag) not in steps:
             steps += [o.ends(x.s, tag), o.iterations(tag)]
         parts.append(f"SELECT '{x.name}' AS codec, (SELECT sum(iterations) FROM steps{tag}) AS iterations, sum(bits) AS bits, count(*) AS vectors FROM sized WHERE scheme = '{x.name}'")
-    # The trade-off at 0.2 chooses what it chooses at 0; pairs of two lengths meet at the shorter.
+    # Pairs of two lengths meet at the shorter.
     for s in (15, 30, 60):
         if o.ends(s, f"_{s}") not in steps:
             steps.append(o.ends(s, f"_{s}"))
@@ -427,13 +429,19 @@ mixed_steps AS (SELECT qid, count(DISTINCT e) AS iterations FROM (
   SELECT qid, e FROM met JOIN all_ends z ON z.attr = a_attr AND z.bin = a_bin AND z.s = met.s
   UNION ALL SELECT qid, e FROM met JOIN all_ends z ON z.attr = b_attr AND z.bin = b_bin AND z.s = met.s) GROUP BY qid)"""
     parts.append("SELECT 'flex', (SELECT sum(iterations) FROM mixed_steps), sum(bits), count(*) FROM picked")
-    return f"""SELECT '{name}' AS data, '{order}' AS rows, codec, iterations::BIGINT AS iterations, bits::BIGINT AS bits, round((q + c) / (2 * q * c), 4) AS gain FROM (
+    return f"""SELECT codec, iterations::BIGINT AS iterations, bits::BIGINT AS bits, round((q + c) / (2 * q * c), 4) AS gain FROM (
 SELECT *, iterations / (500.0::DOUBLE * ((n + 63) // 64)) AS q, bits / (vectors * n::DOUBLE) AS c FROM (
-WITH {o.long(name, order)}, {o.WORK}, {o.sizes([*schemes, *o.FLEX])}, {', '.join(steps)}, {mixed}
+WITH {source}, {work}, {o.sizes([*schemes, *o.FLEX])}, {', '.join(steps)}, {mixed}
 SELECT x.*, n FROM ({' UNION ALL '.join(parts)}) x, total))"""
 
 
+def _gain_sql(name: str, order: str, schemes: list[Scheme]) -> str:
+    return f"SELECT '{name}' AS data, '{order}' AS rows, * FROM ({_gains(schemes, o.long(name, order), o.set_work(name))})"
+
+
 _GAINED = [BASELINES[x] for x in _SIX]
+#: The five data sets of the gain experiments.
+_DATA = [*_SYNTHETIC, "r_wide", "r_sci"]
 
 
 @query_("gain_model", _gain_sql("z2", "gray", _GAINED))
@@ -441,14 +449,11 @@ def _(spark, sf_dir):
     return w.model_gain(spark, sf_dir, "z2", "gray", _GAINED)
 
 
-@query_("w_gain_sorted", "\nUNION ALL\n".join(_gain_sql(d, "gray", _GAINED) for d in ("u4h", "z1")))
-def _(spark, sf_dir):
-    return w.union([w.model_gain(spark, sf_dir, d, "gray", _GAINED) for d in ("u4h", "z1")])
-
+for _name, _order in (("w_gain_sorted", "gray"), ("w_gain_unsorted", "natural")):
 
-@query_("w_gain_unsorted", "\nUNION ALL\n".join(_gain_sql(d, "natural", _GAINED) for d in ("u4h", "z2")))
-def _(spark, sf_dir):
-    return w.union([w.model_gain(spark, sf_dir, d, "natural", _GAINED) for d in ("u4h", "z2")])
+    @query_(_name, "\nUNION ALL\n".join(f"({_gain_sql(d, _order, _GAINED)})" for d in _DATA))
+    def _(spark, sf_dir, order=_order):
+        return w.union([w.model_gain(spark, sf_dir, d, order, _GAINED) for d in _DATA])
 
 
 @query_("op_cost", f"""
@@ -459,11 +464,27 @@ def _(spark, sf_dir):
     return cost.groupBy("qid").agg(*[F.sum(c).alias(c) for c in ("iterations", "blocks_x", "blocks_y")])
 
 
-@query_("bits_per_iteration")
+@query_("bits_per_iteration", f"""
+WITH {o.long('z1', 'gray')}, {o.WORK}, {o.runs_at(15, 'long', '_15')}, {o.ends(15, '_15')}, {o.iterations('_15')}
+SELECT qid, iterations, round(n / iterations::DOUBLE, 6) AS bits_per_iteration FROM steps_15, total""")
 def _(spark, sf_dir):
     n = w.rows_of(spark, sf_dir, "z1")
-    cost = query.pair_costs(w.index(spark, sf_dir, "z1"), w.pairs(spark), "and")
-    return cost.select("qid", "iterations", "skipped_literals", measures.bits_per_iteration(F.lit(n), F.col("iterations")).alias("bits_per_iteration"))
+    cost = query.pair_costs(w.index(spark, sf_dir, "z1", scheme=Scheme("flex15", "wah", 15, 64, 16)), w.pairs(spark), "and")
+    cost = cost.groupBy("qid").agg(F.sum("iterations").alias("iterations"))
+    return cost.select("qid", "iterations", F.round(measures.bits_per_iteration(F.lit(n), F.col("iterations")), 6).alias("bits_per_iteration"))
+
+
+@query_("skipped_literals", f"""
+WITH {o.long('z1', 'gray')}, {o.WORK}, {o.runs_at(64, 'long', '_64')},
+pieces AS (SELECT attr, bin, g AS a, g + 1 AS z, 2 AS kind FROM near_64 WHERE NOT f UNION ALL SELECT attr, bin, a - gap, a, 0 FROM run_64 WHERE gap > 0
+  UNION ALL SELECT DISTINCT attr, bin, z_max + 1, (n + 63) // 64, 0 FROM (SELECT attr, bin, max(z) AS z_max FROM run_64 GROUP BY attr, bin), total WHERE z_max + 1 < (n + 63) // 64),
+faced AS (SELECT qid, x.a FROM work JOIN pieces x ON x.attr = a_attr AND x.bin = a_bin AND x.kind = 2 JOIN pieces y ON y.attr = b_attr AND y.bin = b_bin AND y.kind = 0 AND x.a >= y.a AND x.a < y.z
+  UNION ALL SELECT qid, x.a FROM work JOIN pieces x ON x.attr = b_attr AND x.bin = b_bin AND x.kind = 2 JOIN pieces y ON y.attr = a_attr AND y.bin = a_bin AND y.kind = 0 AND x.a >= y.a AND x.a < y.z)
+SELECT qid, count(a) AS skipped_literals FROM work LEFT JOIN faced USING (qid) GROUP BY qid""")
+def _(spark, sf_dir):
+    """Literals that ANDs of EWAH vectors never read."""
+    cost = query.pair_costs(w.index(spark, sf_dir, "z1", scheme=BASELINES["ewah64"]), w.pairs(spark), "and")
+    return cost.groupBy("qid").agg(F.sum("skipped_literals").alias("skipped_literals"))
 
 
 @query_("padding_bits", f"""
@@ -486,8 +507,9 @@ def _(spark, sf_dir):
 
 
 @query_("w_pairs_rows", f"""
-WITH {o.binned('u4h', 'gray')}, {o.WORK}, long AS ({' UNION ALL '.join(f"SELECT rid, 'a{i}' AS attr, a{i} AS bin FROM binned" for i in range(1, 5))})
-SELECT qid, x.rid FROM work JOIN long x ON x.attr = a_attr AND x.bin = a_bin JOIN long y ON y.attr = b_attr AND y.bin = b_bin AND y.rid = x.rid""")
+WITH {o.binned('u4h', 'gray')}, {o.WORK} """ + " UNION ALL ".join(
+    f"SELECT qid, rid FROM work JOIN binned ON a{i} = a_bin AND a{j} = b_bin WHERE a_attr = 'a{i}' AND b_attr = 'a{j}'" for i in range(1, 5) for j in range(1, 5) if i != j
+))
 def _(spark, sf_dir):
     return query.pair_rids(w.index(spark, sf_dir, "u4h"), w.pairs(spark), w.PARAMS.chunk_rows)
 
@@ -495,9 +517,9 @@ def _(spark, sf_dir):
 _WIDE_ROWS = o.binned("r_wide", "gray")
 
 
-@query_("w_grid_cell", f"WITH {_WIDE_ROWS} SELECT rid FROM binned WHERE returnflag = 2 AND quantity = 7 AND size = 3")
+@query_("w_grid_cell", f"WITH {_WIDE_ROWS} SELECT rid FROM binned WHERE returnflag = 2 AND quantity = 7 AND price = 3")
 def _(spark, sf_dir):
-    return _rids(spark, sf_dir, ["and", ["bins", "returnflag", [2]], ["bins", "quantity", [7]], ["bins", "size", [3]]], "r_wide")
+    return _rids(spark, sf_dir, ["and", ["bins", "returnflag", [2]], ["bins", "quantity", [7]], ["bins", "price", [3]]], "r_wide")
 
 
 def _resolution_sql(k: int) -> str:
@@ -522,29 +544,32 @@ def _(spark, sf_dir):
 
 
 _CARDS = (10, 100, 1_000, 10_000)
-_CARD_SCHEMES = [o.flex(15), BASELINES["wah32"], BASELINES["plwah32"], BASELINES["ewah32"]]
 
 
 def _cardinality_sql(k: int) -> str:
     steps = o.zipf_thresholds(k, 1, PRIME)
-    return f"""SELECT {k} AS k, codec, sum(bits)::BIGINT AS bits, count(*) AS vectors FROM (
-WITH thr AS (SELECT unnest({steps}) AS hi, unnest(range({k})) AS bin), band AS (SELECT bin, hi, coalesce(lag(hi) OVER (ORDER BY bin), 0) AS lo FROM thr),
+    source = f"""thr AS (SELECT unnest({steps}) AS hi, unnest(range({k})) AS bin), band AS (SELECT bin, hi, coalesce(lag(hi) OVER (ORDER BY bin), 0) AS lo FROM thr),
 src AS (SELECT {o.uniform(0)} AS u1, {o.uniform(1)} AS u2, {', '.join(o.LINEITEM_KEY)} FROM lineitem),
 placed AS (SELECT u1, u2, row_number() OVER (ORDER BY {', '.join(o.LINEITEM_KEY)}) - 1 AS rid FROM src),
-long AS (SELECT 'a1' AS attr, bin, rid FROM placed JOIN band ON u1 >= lo AND u1 < hi UNION ALL SELECT 'a2', bin, rid FROM placed JOIN band ON u2 >= lo AND u2 < hi),
-total AS (SELECT count(*) AS n FROM placed), {o.sizes(_CARD_SCHEMES)}
-SELECT scheme AS codec, bits FROM sized) GROUP BY codec"""
+long AS MATERIALIZED (SELECT 'a1' AS attr, bin, rid FROM placed JOIN band ON u1 >= lo AND u1 < hi UNION ALL SELECT 'a2', bin, rid FROM placed JOIN band ON u2 >= lo AND u2 < hi),
+total AS (SELECT count(*) AS n FROM placed)"""
+    return f"SELECT {k} AS k, * FROM ({_gains(_GAINED, source, o.work(('a1', 'a2'), (k, k)))})"
 
 
-@query_("w_cardinality", " UNION ALL ".join(map(_cardinality_sql, _CARDS)))
+@query_("w_cardinality", " UNION ALL ".join(f"({_cardinality_sql(k)})" for k in _CARDS))
 def _(spark, sf_dir):
+    """Sizes, iterations and gain of two zipf attributes in natural order as their bins grow finer."""
     key = list(o.LINEITEM_KEY)
     placed = w.kept(spark, sf_dir, "natural lineitem", make=lambda: ordering.assign_rid(read_table(spark, sf_dir, "lineitem", key), key))
     n, out = placed.count(), []
     for k in _CARDS:
         bins = placed.select("rid", *[binning.bin_zipf(lineitem_uniform(i), k, 1, PRIME).alias(f"a{i + 1}") for i in (0, 1)])
-        size = profile.sizes(binning.to_long(bins, ["a1", "a2"]), _CARD_SCHEMES, n, w.PARAMS.chunk_rows)
-        out.append(size.groupBy(F.col("scheme").alias("codec")).agg(F.sum("bits").alias("bits"), F.count("*").alias("vectors")).withColumn("k", F.lit(k)))
+        long, work = binning.to_long(bins, ["a1", "a2"]), w.pairs(spark, ("a1", "a2"), (k, k))
+        build = lambda x: ix.build_selected(long, w.PARAMS, n) if x is None else ix.build(long, x, n, w.PARAMS.chunk_rows)  # noqa: B023, E731
+        for scheme in [None, *_GAINED]:
+            codec = scheme.name if scheme else "flex"
+            own = w.kept(spark, sf_dir, "cardinality", k, codec, make=lambda: build(scheme))  # noqa: B023
+            out.append(w.gain_of(own, work, n, codec).withColumn("k", F.lit(k)))
     return w.union(out)
 
 
@@ -563,7 +588,7 @@ def _(spark, sf_dir):
     return binning_ablation(spark, sf_dir, ("equi_width", "equi_depth"))
 
 
-@query_("w_binning_ablation_least_squares")
+@query_("w_binning_ablation_least_squares", _binning_sql("least_squares", "len(list_filter(c, lambda x: x <= value))::INT", f"{o.squares('value', 'events')}, cuts AS (SELECT c_value AS c FROM ls_value),"))
 def _(spark, sf_dir):
     return binning_ablation(spark, sf_dir, ("least_squares",))
 
@@ -575,7 +600,7 @@ def binning_ablation(spark, sf_dir, ways: tuple[str, ...]) -> DataFrame:
         rows = {
             "equi_width": lambda: binning.bin_equi_width(placed, "value", 25, "bin"),
             "equi_depth": lambda: binning.bin_equi_depth(placed, "value", 25, "bin", exact=True),
-            "least_squares": lambda: binning.bin_least_squares(placed, "value", "bin"),
+            "least_squares": lambda: binning.bin_least_squares(placed, "value", "bin", iters=w.LLOYD),
         }[how]()
         long = rows.select(F.lit("a1").alias("attr"), "bin", "rid")
         size = profile.sizes(long, [w.FLEX[0]], n, w.PARAMS.chunk_rows).join(long.groupBy("bin").agg(F.count("*").alias("n_set")), "bin")

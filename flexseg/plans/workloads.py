@@ -14,13 +14,15 @@ from pyspark.sql import functions as F
 from flexseg.functions.params import BASELINES, CodecParams, Scheme
 from flexseg.operators import index as ix
 from flexseg.operators import measures, ordering, profile, query
-from flexseg.operators.binning import to_long
+from flexseg.operators.binning import bin_fitted, to_long
 from flexseg.operators.select import length_histogram, select_length
 from flexseg.sources.lineage import cut
 from flexseg.sources.tables import attribute_sets
 
 PARAMS = CodecParams()
 FLEX = profile.framework_schemes(PARAMS)
+#: Iterations of least-squares binning in the experiments.
+LLOYD = 20
 VERBATIM = Scheme("verbatim", "verbatim", 60, 64, 64)
 _kept: dict[tuple, object] = {}
 
@@ -40,6 +42,9 @@ def binned(spark: SparkSession, sf_dir: str, name: str, order: str = "gray") ->
     def make():
         own = attribute_sets()[name]
         rows = own.rows(spark, sf_dir).select(*own.key, *[expr().alias(a) for a, expr in own.attrs.items()])
+        if own.fitted:
+            # Values and their joins are written once: fitting reads them three times.
+            rows = bin_fitted(cut(rows), {a: (a, how) for a, how in own.fitted.items()}, iters=LLOYD)
         first = ordering.gray_order(list(own.attrs)) if order == "gray" else []
         return ordering.assign_rid(rows, [*first, *own.key]).select("rid", *own.attrs)
 
@@ -77,17 +82,24 @@ def mixed_index(spark, sf_dir, name="z2", codecs: tuple[str, ...] = ("wah",)) ->
     return kept(spark, sf_dir, name, "mixed", codecs, make=lambda: ix.build_chosen(rows, choice, PARAMS, n))
 
 
-def pairs(spark: SparkSession) -> DataFrame:
+def pairs(spark: SparkSession, attrs: tuple[str, ...] = ("a1", "a2", "a3", "a4"), bins: tuple[int, ...] | None = None) -> DataFrame:
     """500 pairs of vectors of different attributes, drawn by integer arithmetic."""
-    q = F.col("id")
-    first = (q * 7919 + 13) % 4
-    name = lambda x: F.concat(F.lit("a"), (x + 1).cast("string"))
+    q, a = F.col("id"), len(attrs)
+    first = (q * 7919 + 13) % a
+    second = (first + 1 + (q * 104729) % (a - 1)) % a
+    pick = lambda values, at: F.get(F.array(*[F.lit(x) for x in values]), at.cast("int"))
+    counts = bins or (25,) * a
     return spark.range(500).select(
-        q.cast("int").alias("qid"), name(first).alias("a_attr"), ((q * 15485863 + 7) % 25).cast("int").alias("a_bin"),
-        name((first + 1 + (q * 104729) % 3) % 4).alias("b_attr"), ((q * 32452843 + 11) % 25).cast("int").alias("b_bin"),
+        q.cast("int").alias("qid"), pick(attrs, first).alias("a_attr"), ((q * 15485863 + 7) % pick(counts, first)).cast("int").alias("a_bin"),
+        pick(attrs, second).alias("b_attr"), ((q * 32452843 + 11) % pick(counts, second)).cast("int").alias("b_bin"),
     )
 
 
+def set_pairs(spark: SparkSession, name: str) -> DataFrame:
+    own = attribute_sets()[name]
+    return pairs(spark, tuple(own.attrs), tuple(own.count(a) for a in own.attrs))
+
+
 def union(frames: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, frames)
 
@@ -120,20 +132,21 @@ def lambda_sweep(spark, sf_dir, name="z2", lams=(0.0, 0.2, 0.4, 0.6, 0.8, 1.0))
 
 
 def model_gain(spark, sf_dir, name: str, order: str, schemes: list[Scheme], lam: float = 0.2) -> DataFrame:
-    """Gain with iterations in the place of time: per query, verbatim takes one step per word."""
-    n = rows_of(spark, sf_dir, name, order)
-    work, out = pairs(spark), []
-    for scheme in [None, *schemes]:
-        own = index(spark, sf_dir, name, order, scheme, lam) if scheme is None else index(spark, sf_dir, name, order, scheme)
-        cost = query.pair_costs(own, work, "or").agg(F.sum("iterations").alias("iterations"))
-        size = own.agg(F.sum(F.col("n_words") * F.col("w")).alias("bits"), F.countDistinct("attr", "bin").alias("vectors"))
-        q, c = F.col("iterations") / F.lit(500.0 * -(-n // 64)), F.col("bits") / (F.col("vectors") * F.lit(float(n)))
-        row = cost.crossJoin(size).select(
-            F.lit(name).alias("data"), F.lit(order).alias("rows"), F.lit("flex" if scheme is None else scheme.name).alias("codec"),
-            F.col("iterations").cast("long").alias("iterations"), F.col("bits").cast("long").alias("bits"), F.round(measures.gain(q, c), 4).alias("gain"),
-        )
-        out.append(row)
-    return union(out)
+    """Gain of a set's codecs with iterations in the place of time."""
+    n, work = rows_of(spark, sf_dir, name, order), set_pairs(spark, name)
+    indexes = [("flex", index(spark, sf_dir, name, order, None, lam)), *((x.name, index(spark, sf_dir, name, order, x)) for x in schemes)]
+    rows = union([gain_of(own, work, n, codec) for codec, own in indexes])
+    return rows.select(F.lit(name).alias("data"), F.lit(order).alias("rows"), "codec", "iterations", "bits", "gain")
+
+
+def gain_of(own: DataFrame, work: DataFrame, n: int, codec: str) -> DataFrame:
+    """codec, iterations, bits and gain of 500 ANDs on an index: verbatim takes a step per word and query."""
+    cost = query.pair_costs(own, work, "and").agg(F.coalesce(F.sum("iterations"), F.lit(0)).alias("iterations"))
+    size = own.agg(F.sum(F.col("n_words") * F.col("w")).alias("bits"), F.countDistinct("attr", "bin").alias("vectors"))
+    q, c = F.col("iterations") / F.lit(500.0 * -(-n // 64)), F.col("bits") / (F.col("vectors") * F.lit(float(n)))
+    return cost.crossJoin(size).select(
+        F.lit(codec).alias("codec"), F.col("iterations").cast("long").alias("iterations"), F.col("bits").cast("long").alias("bits"), F.round(measures.gain(q, c), 4).alias("gain")
+    )
 
 
-__all__ = ["BASELINES", "FLEX", "PARAMS", "binned", "index", "kept", "lambda_sweep", "length_histogram", "long", "mixed_index", "model_gain", "pairs", "ratios", "rows_of", "sizes", "union"]
+__all__ = ["BASELINES", "FLEX", "PARAMS", "binned", "index", "kept", "lambda_sweep", "length_histogram", "long", "mixed_index", "model_gain", "gain_of", "pairs", "set_pairs", "ratios", "rows_of", "sizes", "union"]

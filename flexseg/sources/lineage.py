@@ -10,12 +10,18 @@ from pyspark.sql import DataFrame
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """`df` checkpointed under `spark.checkpoint.dir`; a temporary folder only where that is unset."""
+    """`df` checkpointed under `spark.checkpoint.dir`.
+
+    Where that is unset, a temporary folder serves if everything runs in one process; on a cluster
+    it is an error.
+    """
     spark = df.sparkSession
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        named = spark.conf.get("spark.checkpoint.dir", None)
+        named = spark.conf.get("spark.checkpoint.dir", None) or context.getConf().get("spark.checkpoint.dir")
         if named is None:
+            if not context.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
             named = tempfile.mkdtemp(prefix="flexseg-checkpoint-")
             atexit.register(shutil.rmtree, named, True)
         context.setCheckpointDir(named)

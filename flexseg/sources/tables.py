@@ -64,13 +64,21 @@ def synthetic(spark: SparkSession, n: int, bins: int = 25, attrs: int = 4, zipf:
 
 @dataclass(frozen=True)
 class AttributeSet:
-    """A relation to index: where its rows come from, its attributes' bins, a unique row order."""
+    """A relation to index: where its rows come from, its attributes' bins, a unique row order.
+
+    An attribute that is in `fitted` is a value yet, to be binned that way; `bins` tells how many
+    bins each attribute can have, for drawing queries.
+    """
 
     name: str
     rows: Callable[[SparkSession, str], DataFrame]
     attrs: dict[str, Callable[[], Column]]
     key: tuple[str, ...]
-    fitted: dict[str, tuple[str, str, int]] = field(default_factory=dict)
+    fitted: dict[str, str] = field(default_factory=dict)
+    bins: dict[str, int] = field(default_factory=dict)
+
+    def count(self, attr: str) -> int:
+        return self.bins.get(attr, 25)
 
 
 def _lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -85,11 +93,6 @@ def _wide(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.join(t("customer"), F.col("o_custkey") == F.col("c_custkey"))
 
 
-def _code(name: str, values: tuple[str, ...]) -> Column:
-    """A category's place in a fixed list of values."""
-    return F.array_position(F.array(*[F.lit(v) for v in values]), F.col(name)).cast("int") - 1
-
-
 def attribute_sets() -> dict[str, AttributeSet]:
     u = {f"a{i + 1}": i for i in range(4)}
     zipf = lambda f: {a: (lambda i=i: binning.bin_zipf(lineitem_uniform(i), 25, f, PRIME)) for a, i in u.items()}
@@ -99,28 +102,44 @@ def attribute_sets() -> dict[str, AttributeSet]:
         "a3": lambda: F.pmod("l_partkey", F.lit(25)).cast("int"),
         "a4": lambda: F.pmod(F.datediff("l_shipdate", F.lit("1995-01-01")), F.lit(25)).cast("int"),
     }
+    day = lambda c: F.datediff(c, F.lit("1992-01-01")).cast("double")
     wide = {
-        "returnflag": lambda: _code("l_returnflag", ("A", "N", "R")),
-        "linestatus": lambda: _code("l_linestatus", ("F", "O")),
+        "returnflag": lambda: F.col("l_returnflag"),
+        "linestatus": lambda: F.col("l_linestatus"),
         "linenumber": lambda: F.col("l_linenumber").cast("int"),
         "discount": lambda: F.round(F.col("l_discount") * 100).cast("int"),
         "tax": lambda: F.round(F.col("l_tax") * 100).cast("int"),
-        "quantity": lambda: F.floor((F.col("l_quantity") - 1) / 2).cast("int"),
+        "quantity": lambda: F.col("l_quantity"),
+        "price": lambda: F.col("l_extendedprice"),
+        "shipped": lambda: day("l_shipdate"),
+        "orderstatus": lambda: F.col("o_orderstatus"),
+        "priority": lambda: F.col("o_orderpriority"),
+        "total": lambda: F.col("o_totalprice"),
+        "brand": lambda: F.col("p_brand"),
+        "type": lambda: F.col("p_type"),
+        "size": lambda: F.col("p_size").cast("double"),
+        "segment": lambda: F.col("c_mktsegment"),
         "nation": lambda: F.col("c_nationkey").cast("int"),
-        "size": lambda: F.floor((F.col("p_size") - 1) / 2).cast("int"),
     }
+    wide_fitted = {x: "values" for x in ("returnflag", "linestatus", "orderstatus", "priority", "brand", "type", "segment")}
+    wide_fitted |= {x: "squares" for x in ("quantity", "price", "shipped", "total", "size")}
+    wide_bins = {"returnflag": 3, "linestatus": 2, "linenumber": 8, "discount": 11, "tax": 9, "orderstatus": 3, "priority": 5, "type": 6, "segment": 5}
     science = {
         "hour": lambda: F.hour("ts").cast("int"),
-        "user": lambda: F.pmod("user_id", F.lit(25)).cast("int"),
-        "value": lambda: F.least(F.floor(F.col("value") / 20), F.lit(24)).cast("int"),
-        "k": lambda: F.floor(F.get_json_object("props", "$.k").cast("int") / 4).cast("int"),
+        "day": lambda: day("ts"),
+        "user": lambda: F.col("user_id").cast("double"),
+        "kind": lambda: F.col("event_type"),
+        "value": lambda: F.col("value"),
+        "width": lambda: F.least(F.floor(F.col("value") / 20), F.lit(24)).cast("int"),
+        "k": lambda: F.get_json_object("props", "$.k").cast("double"),
     }
+    science_fitted = {"kind": "values"} | {x: "squares" for x in ("day", "user", "value", "k")}
     sets = [
         AttributeSet("u4", _lineitem, plain, LINEITEM_KEY),
         AttributeSet("u4h", _lineitem, {a: (lambda i=i: binning.bin_uniform(lineitem_uniform(i), 25, PRIME)) for a, i in u.items()}, LINEITEM_KEY),
         AttributeSet("z1", _lineitem, zipf(1), LINEITEM_KEY),
         AttributeSet("z2", _lineitem, zipf(2), LINEITEM_KEY),
-        AttributeSet("r_wide", _wide, wide, LINEITEM_KEY),
-        AttributeSet("r_sci", lambda s, d: read_table(s, d, "events"), science, ("event_id",)),
+        AttributeSet("r_wide", _wide, wide, LINEITEM_KEY, wide_fitted, wide_bins),
+        AttributeSet("r_sci", lambda s, d: read_table(s, d, "events"), science, ("event_id",), science_fitted, {"hour": 24, "kind": 5}),
     ]
     return {x.name: x for x in sets}
