@@ -13,8 +13,9 @@ from pyspark.sql import functions as F
 
 from flexseg.functions import codecs, runs
 from flexseg.functions.params import CodecParams, Scheme, pack_header
-from flexseg.operators.profile import KEY, chunk_sizes, framework_schemes, segments, sizes
-from flexseg.operators.select import select_length
+from flexseg.operators.profile import KEY, chunk_sizes, framework_schemes, run_profile, segments, sizes
+from flexseg.operators.select import select_length, select_method, weighted_method
+from flexseg.sources.lineage import cut
 
 #: Columns of an index row; words are little-endian words of w bits.
 SCHEMA = (
@@ -80,11 +81,33 @@ def build_selected(long: DataFrame, params: CodecParams, n_rows: int, codec: str
     return build_chosen(long, selection.select("attr", "bin", "s", F.lit(codec).alias("codec")), params, n_rows)
 
 
-def build_chosen(long: DataFrame, choice: DataFrame, params: CodecParams, n_rows: int) -> DataFrame:
-    """An index with a codec and legal length for every vector (`attr, bin, s, codec`)."""
+def build_auto(long: DataFrame, params: CodecParams, n_rows: int, policy: str = "rules", prefer: str = "longest") -> DataFrame:
+    """The whole encoder: profile, codec, segment length, words with their header byte.
+
+    By `rules`, a vector's profile at the shortest length names its codec and the trade-off its
+    length among that codec's sizes. By `cost`, codec and length are those of the least weighted
+    sum of bits and blocks. Vectors differ in both; what is shared is the base length.
+    """
+    codecs_ = ("wah", "plwah", "ewah")
+    schemes = [Scheme(f"{c}{s}", c, s, params.w, params.b) for c in codecs_ for s in params.lengths]
+    offered = sizes(long, schemes, n_rows, params.chunk_rows).withColumn("codec", F.regexp_extract("scheme", "^[a-z]+", 0))
+    if policy == "cost":
+        best = weighted_method(offered, params.lam)
+        choice = best.select("attr", "bin", F.regexp_extract("scheme", "[0-9]+$", 0).cast("int").alias("s"), F.regexp_extract("scheme", "^[a-z]+", 0).alias("codec"))
+    else:
+        s0 = params.lengths[0]
+        runs_ = run_profile(segments(long, s0, params.chunk_rows), s0, n_rows, params.chunk_rows)
+        method = select_method(runs_, n_rows, s0).select("attr", "bin", F.col("method").alias("codec"))
+        choice = select_length(cut(offered.join(method, ["attr", "bin", "codec"])), params.lam, prefer).join(method, ["attr", "bin"]).select("attr", "bin", "s", "codec")
+    return build_chosen(long, choice, params, n_rows)
+
+
+def build_chosen(long: DataFrame, choice: DataFrame, params: CodecParams, n_rows: int, b: int | None = None) -> DataFrame:
+    """An index with a codec and length for every vector (`attr, bin, s, codec`), each length a
+    multiple of the shortest legal one; `b` is another alignment factor for the words."""
     s0 = params.lengths[0]
     rows = cells(long, s0, n_rows, params.chunk_rows).join(choice, ["attr", "bin"])
-    return _encode(rows.withColumns({"w": F.lit(params.w), "b": F.lit(params.b)}), s0)
+    return _encode(rows.withColumns({"w": F.lit(params.w), "b": F.lit(b or params.b)}), s0)
 
 
 def decoded(row: dict) -> runs.Runs:

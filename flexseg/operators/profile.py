@@ -131,10 +131,21 @@ def verbatim_bits(n_rows: int) -> int:
 
 
 def sampled_sizes(long: DataFrame, schemes: list[Scheme], n_rows: int, chunk_rows: int, one_in: int) -> DataFrame:
-    """Estimated sizes from one in `one_in` chunks, chosen by hash: whole chunks keep runs whole."""
-    kept = long.where(F.pmod(F.xxhash64(F.floor(F.col("rid") / chunk_rows)), F.lit(one_in)) == 0)
-    exact = sizes(kept, schemes, n_rows, chunk_rows)
-    return exact.withColumns({"blocks": F.col("blocks") * one_in, "bits": F.col("bits") * one_in})
+    """Estimated sizes from about one in `one_in` chunks, chosen by number: whole chunks keep runs whole.
+
+    Scaled by the rows that the chosen chunks hold. A table of which no chunk is chosen has none.
+    """
+    drawn = lambda chunk: (chunk * 40503 + 11) % 65536 % one_in == 0
+    chunks = -(-n_rows // chunk_rows)
+    # Whole cycles of the draw are counted once; what is left over is walked.
+    cycle = 65536
+    per_cycle = sum(map(drawn, range(cycle))) if chunks > cycle else 0
+    kept_chunks = chunks // cycle * per_cycle + sum(map(drawn, range(chunks % cycle)))
+    kept_rows = kept_chunks * chunk_rows - (chunks * chunk_rows - n_rows if chunks and drawn(chunks - 1) else 0)
+    chunk = F.floor(F.col("rid") / chunk_rows)
+    exact = sizes(long.where(F.pmod(F.pmod(chunk * 40503 + 11, F.lit(65536)), F.lit(one_in)) == 0), schemes, n_rows, chunk_rows)
+    scaled = lambda c: F.round(F.col(c) * F.lit(n_rows) / F.lit(float(max(1, kept_rows)))).cast("long")
+    return exact.withColumns({"blocks": scaled("blocks"), "bits": scaled("bits")})
 
 
 __all__ = ["BASELINES", "KEY", "bits_of", "chunk_sizes", "framework_schemes", "rolled_up", "run_profile", "sampled_sizes", "segments", "sizes", "verbatim_bits"]

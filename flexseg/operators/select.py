@@ -73,3 +73,16 @@ def cheapest_method(sizes: DataFrame) -> DataFrame:
     """attr, bin, scheme and bits of the smallest of all offered codecs and lengths."""
     best = sizes.groupBy("attr", "bin").agg(F.min(F.struct("bits", -F.col("s"), "scheme")).alias("m"))
     return best.select("attr", "bin", F.col("m.scheme").alias("scheme"), F.col("m.bits").alias("bits"))
+
+
+def weighted_method(sizes: DataFrame, lam: float) -> DataFrame:
+    """attr, bin, scheme, bits and blocks of the codec and length of least cost for every vector.
+
+    The cost weighs bits and blocks (steps of decoding), each relative to the least that any offer
+    takes, by 1 - lam and lam. Of equal ones the longest segment wins.
+    """
+    low = sizes.groupBy("attr", "bin").agg(F.min("bits").alias("low_bits"), F.min("blocks").alias("low_blocks"))
+    cost = F.round(F.lit(1 - lam) * F.col("bits") / F.col("low_bits") + F.lit(lam) * F.col("blocks") / F.col("low_blocks"), 9)
+    rows = sizes.join(low, ["attr", "bin"]).select("attr", "bin", F.struct(cost.alias("cost"), (-F.col("s")).alias("longest"), "scheme", "bits", "blocks").alias("m"))
+    best = rows.groupBy("attr", "bin").agg(F.min("m").alias("m"))
+    return best.select("attr", "bin", "m.scheme", "m.bits", "m.blocks")

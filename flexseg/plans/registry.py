@@ -192,11 +192,6 @@ def _(spark, sf_dir):
     return cheapest_method(w.sizes(spark, sf_dir, "z1", "gray", _OFFERED))
 
 
-@query_("sampled_sizes")
-def _(spark, sf_dir):
-    return profile.sampled_sizes(w.long(spark, sf_dir, "z1"), w.FLEX, w.rows_of(spark, sf_dir, "z1"), 6_300, 2)
-
-
 # -- encoding, decoding, conversion --------------------------------------------------------------
 
 for _s in (15, 30, 60):
@@ -625,13 +620,6 @@ def _(spark, sf_dir):
     return w.union([query.pair_counts(index, work, "and", x).select(F.lit(x).alias("align"), "n_hit") for x in ("down", "up", "auto")])
 
 
-@query_("w_align_cost")
-def _(spark, sf_dir):
-    """Iterations when operands meet at the shorter, the longer, or the cheaper length."""
-    index, work = w.mixed_index(spark, sf_dir), w.pairs(spark)
-    return w.union([query.pair_costs(index, work, "and", x).agg(F.sum("iterations").alias("iterations")).withColumn("align", F.lit(x)) for x in ("down", "up", "auto")])
-
-
 # -- streams -------------------------------------------------------------------------------------
 
 

@@ -39,16 +39,26 @@ def kept(spark: SparkSession, *key, make):
 def binned(spark: SparkSession, sf_dir: str, name: str, order: str = "gray") -> DataFrame:
     """rid and the bins of an attribute set, rows in Gray or natural order."""
 
+    def make():
+        own, rows = attribute_sets()[name], binned_rows(spark, sf_dir, name)
+        first = ordering.gray_order(list(own.attrs)) if order == "gray" else []
+        return ordering.assign_rid(rows, [*first, *own.key]).select("rid", *own.attrs)
+
+    return kept(spark, sf_dir, name, order, make=make)
+
+
+def binned_rows(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """The key and bins of an attribute set, in no order."""
+
     def make():
         own = attribute_sets()[name]
         rows = own.rows(spark, sf_dir).select(*own.key, *[expr().alias(a) for a, expr in own.attrs.items()])
         if own.fitted:
             # Values and their joins are written once: fitting reads them three times.
             rows = bin_fitted(cut(rows), {a: (a, how) for a, how in own.fitted.items()}, iters=LLOYD)
-        first = ordering.gray_order(list(own.attrs)) if order == "gray" else []
-        return ordering.assign_rid(rows, [*first, *own.key]).select("rid", *own.attrs)
+        return rows
 
-    return kept(spark, sf_dir, name, order, make=make)
+    return kept(spark, sf_dir, name, "bins", make=make)
 
 
 def rows_of(spark, sf_dir, name, order="gray") -> int:
