@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import BooleanType
 
-from flexseg.llm.common import components, cut, small
+from flexseg.llm.common import components, cut, small, tidy
 from flexseg.operators.ordering import assign_rid
 
 WORDS, THRESHOLD = 5, 0.8
@@ -190,7 +190,7 @@ def _prepared(docs: DataFrame, weighting: str) -> DataFrame:
                     ["id", "size", "bands", "agreeing", "elements"],
                 )
 
-    return docs.mapInArrow(run, "id long, size int, bands array<long>, agreeing binary, elements binary")
+    return docs.mapInArrow(tidy(run), "id long, size int, bands array<long>, agreeing binary, elements binary")
 
 
 def _elements(hashes: np.ndarray, counts: np.ndarray, weighting: str) -> np.ndarray:

@@ -19,6 +19,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from flexseg.llm.common import tidy
+
 #: Places in a profile.
 PLACES = 300
 #: Documents of one language that a profile is fitted on, in expectation.
@@ -128,7 +130,7 @@ def fit(docs: DataFrame, places: int = PLACES, fit_docs: int = FIT_DOCS) -> dict
                     codes, counts = _counts(" ".join(own[at : at + 200]))
                     yield pa.RecordBatch.from_arrays([pa.array([lang] * len(codes)), pa.array(codes), pa.array(counts)], ["lang", "gram", "n"])
 
-    grams = chosen.mapInArrow(count, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    grams = chosen.mapInArrow(tidy(count), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     by_count = Window.partitionBy("lang").orderBy(F.desc("n"), "gram")
     top = grams.withColumn("place", F.row_number().over(by_count)).where(F.col("place") <= places)
     profiles: dict[str, list[int]] = {lang: [] for lang in sorted(rates)}
@@ -183,7 +185,7 @@ def predict(docs: DataFrame, profiles: dict[str, list[int]], keep: list[str], pl
                 columns = part.columns[:-1] + [pa.array([x[0] for x in found], pa.string()), pa.array([x[1] for x in found], pa.float64())]
                 yield pa.RecordBatch.from_arrays(columns, [*keep, *names])
 
-    return wanted.mapInArrow(run, f"{fields}, {names[0]} string, {names[1]} double")
+    return wanted.mapInArrow(tidy(run), f"{fields}, {names[0]} string, {names[1]} double")
 
 
 def identify(docs: DataFrame) -> DataFrame:
@@ -211,7 +213,7 @@ def limits(docs: DataFrame, profiles: dict[str, list[int]], reject_below: float
             classes = np.searchsorted(LENGTHS, [x[0] for x in found], "right") - 1
             yield pa.RecordBatch.from_arrays([pa.array(classes, pa.int32()), pa.array([x[1] for x in found], pa.float64())], ["length", "score"])
 
-    scores = _sample(docs, SCORED_DOCS)[1].mapInArrow(score, "length int, score double")
+    scores = _sample(docs, SCORED_DOCS)[1].mapInArrow(tidy(score), "length int, score double")
     rows = scores.groupBy("length").agg(F.count("*").alias("n"), F.percentile_approx("score", [0.01, 0.5], 10_000).alias("q")).collect()
     fitted = {r["length"]: max(reject_below, r["q"][0] - MARGIN * (r["q"][1] - r["q"][0])) for r in rows if r["n"] >= ENOUGH}
     return [fitted.get(c, min(fitted.values(), default=reject_below)) for c in range(len(LENGTHS))]

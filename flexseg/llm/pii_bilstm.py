@@ -23,6 +23,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from flexseg.llm.common import tidy
+
 KINDS = ("email", "ip", "card", "phone")
 #: Labels: outside, then begin and inside of each kind.
 LABELS = 1 + 2 * len(KINDS)
@@ -440,7 +442,7 @@ def snippets(docs: DataFrame, fit_docs: int = FIT_DOCS) -> list[str]:
                         found.append(text[begin:at])
             yield pa.RecordBatch.from_arrays([pa.array(found, pa.string())], ["snippet"])
 
-    rows = chosen.mapInArrow(run, "snippet string").distinct()
+    rows = chosen.mapInArrow(tidy(run), "snippet string").distinct()
     return [r[0] for r in rows.orderBy(F.xxhash64("snippet"), "snippet").limit(FIT_WINDOWS).collect()]
 
 
@@ -494,4 +496,4 @@ def scan(docs: DataFrame) -> DataFrame:
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     counts = ", ".join(f"n_{k} long" for k in KINDS)
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, {counts}, base_sha256 string, spans string")
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), f"doc_id {kind}, {counts}, base_sha256 string, spans string")

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flexseg.llm.common import components, cut, small
+from flexseg.llm.common import components, cut, small, tidy
 from flexseg.operators.ordering import assign_rid
 
 THRESHOLD = 0.93
@@ -81,7 +81,7 @@ def _projected(vectors: DataFrame, trees: int, levels: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([*part.columns[:3], pa.array(dims, pa.int32()), pa.array(raw, pa.binary()), values], ["id", "label", "n", "dims", "raw", "p"])
 
     label = vectors.schema["label"].dataType.simpleString()
-    return vectors.select("id", "label", "n", "embedding").mapInArrow(run, f"id long, label {label}, n long, dims int, raw binary, p array<double>")
+    return vectors.select("id", "label", "n", "embedding").mapInArrow(tidy(run), f"id long, label {label}, n long, dims int, raw binary, p array<double>")
 
 
 def leaves(vectors: DataFrame, trees: int, levels: int, leaf: int = LEAF) -> DataFrame:

@@ -28,6 +28,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from flexseg.llm.common import tidy
+
 #: Kinds in the order in which spans that start together are listed.
 KINDS = ("assign", "access", "hex", "random")
 BASE = KINDS[:3]
@@ -197,7 +199,7 @@ def thresholds(docs: DataFrame) -> dict[tuple[str, int], float]:
                 ["encoding", "length", "bin", "n"],
             )
 
-    rows = docs.select("text").mapInArrow(count, "encoding string, length int, bin int, n long")
+    rows = docs.select("text").mapInArrow(tidy(count), "encoding string, length int, bin int, n long")
     strata: dict[tuple[str, int], list[int]] = {}
     for r in rows.groupBy("encoding", "length", "bin").agg(F.sum("n").alias("n")).collect():
         strata.setdefault((r["encoding"], r["length"]), [0] * BINS)[r["bin"]] = r["n"]
@@ -278,7 +280,7 @@ def scan(docs: DataFrame) -> DataFrame:
                 )
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_assign long, n_access long, n_hex long, base_sha256 string, spans string")
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), f"doc_id {kind}, n_assign long, n_access long, n_hex long, base_sha256 string, spans string")
 
 
 def redact(docs: DataFrame) -> DataFrame:
@@ -295,7 +297,7 @@ def redact(docs: DataFrame) -> DataFrame:
                 arrays[text] = pa.array(texts, part.schema.field(text).type)
                 yield pa.RecordBatch.from_arrays(arrays, columns)
 
-    out = docs.mapInArrow(run, docs.schema)
+    out = docs.mapInArrow(tidy(run), docs.schema)
     if "n_chars" in columns:
         kind = docs.schema["n_chars"].dataType
         out = out.withColumn("n_chars", F.when(F.col("text").isNull(), F.col("n_chars")).otherwise(F.length("text").cast(kind)))

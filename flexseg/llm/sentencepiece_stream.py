@@ -35,17 +35,19 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from flexseg.llm.common import tidy
+
 SPACE = "▁"
 #: Penalty of an unknown character below the lowest piece score, as unigram models define it.
 UNKNOWN_PENALTY = 10.0
 #: Slots of each of two tables of pairs of pieces whose stability is known (8 bytes a slot).
 PAIRS = 1 << 19
 #: Characters of a lane at least, boundaries kept, steps between commits, lanes worth array steps.
-LANE, RING, PANEL, FEW = 64, 128, 32, 12
+LANE, RING, PANEL, FEW = 40, 128, 32, 12
 #: Pairs of unknown stability that are tested one by one; more take array steps.
 ALONE = 24
 #: Bytes of text and ids that one step of encoding and of decoding take in, but for one row.
-TEXT_STEP, IDS_STEP = 3 << 20, 1 << 20
+TEXT_STEP, IDS_STEP = 1 << 20, 1 << 19
 _GOLD, _OTHER = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 _SHIFT = np.uint64(64 - (PAIRS.bit_length() - 1))
 
@@ -634,7 +636,7 @@ def encode(docs: DataFrame, model: bytes, text: str = "text", keep: tuple[str, .
                     columns.append(pc.equal(own.decode_ids(offsets, ids), pc.fill_null(texts.cast(pa.string()), "")))
                 yield pa.RecordBatch.from_arrays(columns, [*keep, "ids", *["round_trip"] * check])
 
-    return wanted.mapInArrow(run, schema)
+    return wanted.mapInArrow(tidy(run), schema)
 
 
 def decode(rows: DataFrame, model: bytes, ids: str = "ids", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -653,7 +655,7 @@ def decode(rows: DataFrame, model: bytes, ids: str = "ids", keep: tuple[str, ...
                 texts = own.decode_ids(offsets, lists.flatten().to_numpy(zero_copy_only=False))
                 yield pa.RecordBatch.from_arrays([*part.columns[: len(keep)], texts], [*keep, "text"])
 
-    return wanted.mapInArrow(run, f"{fields}, text string")
+    return wanted.mapInArrow(tidy(run), f"{fields}, text string")
 
 
 def read_model(path: str) -> bytes:
