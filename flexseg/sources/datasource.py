@@ -12,6 +12,8 @@ from collections.abc import Iterator
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, In, InputPartition
 
 SCHEMA = "attr string, bin int, chunk bigint, n_rows bigint, n_set bigint, rid bigint"
+#: Set bits of an Arrow batch, but for the last cell's.
+BATCH = 100_000
 
 
 class IndexSource(DataSource):
@@ -28,9 +30,11 @@ class IndexSource(DataSource):
         return IndexReader(self.options["path"], int(self.options.get("chunk_rows", 624_960)))
 
 
-class _File(InputPartition):
-    def __init__(self, path: str):
-        super().__init__(path)
+class _Group(InputPartition):
+    """One row group of one file."""
+
+    def __init__(self, path: str, group: int):
+        super().__init__((path, group))
 
 
 class IndexReader(DataSourceReader):
@@ -50,20 +54,48 @@ class IndexReader(DataSourceReader):
     def partitions(self):
         import pyarrow.dataset as ds
 
-        files = ds.dataset(f"{self.path}/cells", partitioning="hive").files
-        if "attr" in self.wanted:
-            files = [x for x in files if any(f"/attr={a}/" in x for a in self.wanted["attr"])]
-        return [_File(x) for x in files]
+        files = ds.dataset(f"{self.path}/cells", partitioning="hive").get_fragments()
+        out = []
+        for x in files:
+            if "attr" in self.wanted and not any(f"/attr={a}/" in x.path for a in self.wanted["attr"]):
+                continue
+            # Row groups whose bins lie outside of what is wanted are not read.
+            for group in x.split_by_row_group():
+                ends = (group.row_groups[0].statistics or {}).get("bin")
+                if "bin" not in self.wanted or not ends or any(ends["min"] <= b <= ends["max"] for b in self.wanted["bin"]):
+                    out.append(_Group(x.path, group.row_groups[0].id))
+        return out
 
     def read(self, partition):
+        """Arrow batches of about BATCH bits, one cell or more in each."""
+        import numpy as np
+        import pyarrow as pa
         import pyarrow.parquet as pq
 
         from flexseg.functions import runs
         from flexseg.operators.index import decoded
 
-        attr = partition.value.rsplit("/attr=", 1)[1].split("/")[0]
-        filters = [("bin", "in", sorted(self.wanted["bin"]))] if "bin" in self.wanted else None
-        for row in pq.read_table(partition.value, filters=filters, partitioning=None).to_pylist():
-            start = row["chunk"] * self.chunk_rows
-            for at in runs.positions(decoded(row)).tolist():
-                yield attr, row["bin"], row["chunk"], row["n_rows"], row["n_set"], start + at
+        path, group = partition.value
+        attr = path.rsplit("/attr=", 1)[1].split("/")[0]
+        columns: list[list] = [[], [], [], [], []]
+
+        def batch():
+            sizes = [len(x) for x in columns[4]]
+            fixed = [np.repeat(columns[i], sizes) for i in range(4)]
+            types = (pa.int32(), pa.int64(), pa.int64(), pa.int64())
+            arrays = [pa.array([attr] * sum(sizes), pa.string()), *(pa.array(x, t) for x, t in zip(fixed, types)), pa.array(np.concatenate(columns[4]), pa.int64())]
+            return pa.RecordBatch.from_arrays(arrays, ["attr", "bin", "chunk", "n_rows", "n_set", "rid"])
+
+        held = 0
+        for row in pq.ParquetFile(path).read_row_group(group).to_pylist():
+            if "bin" in self.wanted and row["bin"] not in self.wanted["bin"]:
+                continue
+            at = runs.positions(decoded(row)) + row["chunk"] * self.chunk_rows
+            for column, value in zip(columns, (row["bin"], row["chunk"], row["n_rows"], row["n_set"], at)):
+                column.append(value)
+            held += len(at)
+            if held >= BATCH:
+                yield batch()
+                columns, held = [[], [], [], [], []], 0
+        if held:
+            yield batch()

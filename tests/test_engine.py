@@ -15,7 +15,7 @@ from flexseg.operators import index as ix
 from flexseg.operators.measures import gain, time_workload
 from flexseg.operators.select import allowance, select_length
 from flexseg.plans import predicate as p
-from flexseg.plans import registry
+from flexseg.plans import figures, registry
 from flexseg.plans import workloads as w
 from flexseg.sources import index_store, tables
 from flexseg.streaming import append, windows
@@ -38,12 +38,13 @@ CHECKED = [
     "size_plwah32", "encoded_plwah32", "encoded_concise32", "encoded_ewah32", "encoded_vlc7", "select_length_l06", "blocks_s15",
     "decode_rids_chunked", "convert_down_60_15", "convert_up_15_60", "xor_pairs", "nor_kernel_pairs", "mixed_codec_and",
     "in_query", "recheck_rows", "crosstab", "not_bins", "w_long_run", "gain_model", "op_cost", "stream_windows", "stream_sessions",
+    "auto_index", "and_pairs_vlc", "tail_blocks", "bins_least_squares", "skipped_literals", "nand_pairs", "w_grid_cell", "stream_sliding", "stream_dedup",
 ]
 
 
 @pytest.mark.parametrize("name", CHECKED)
 def test_against_sql(spark, db, name):
-    got = registry.QUERIES[name](spark, SF)
+    got = figures.registered()[name](spark, SF)
     want = db.sql(registry.ORACLES[name])
     columns = sorted(got.columns)
     assert columns == sorted(want.columns)
@@ -134,6 +135,18 @@ def test_store_source_and_sql(spark, tmp_path):
         "JOIN flexseg_index y USING (chunk) WHERE x.attr = 'a1' AND x.bin = 0 AND y.attr = 'a2' AND y.bin = 0"
     ).first()
     rows = w.binned(spark, SF, "z1")
+    folded = spark.sql("SELECT chunk, fs_or_agg(packed) AS p FROM flexseg_index WHERE attr = 'a1' AND bin IN (1, 4) GROUP BY chunk")
+    folded.createOrReplaceTempView("folded")
+    bits = spark.sql("SELECT b.at FROM folded, LATERAL fs_bits(p) b").count()
+    assert bits == rows.where("a1 IN (1, 4)").count()
+    assert spark.sql("SELECT fs_and_agg(packed) AS p FROM flexseg_index WHERE (attr = 'a1' AND bin = 0) OR (attr = 'a2' AND bin = 0)").selectExpr("p").createOrReplaceTempView("anded") is None
+    assert spark.sql("SELECT b.at FROM anded, LATERAL fs_bits(p) b").count() == rows.where("a1 = 0 AND a2 = 0").count()
+    rows.createOrReplaceTempView("rows_")
+    built = spark.sql(f"SELECT fs_build(rid, {rows.count()}L) AS p FROM rows_ WHERE a3 = 2")
+    built.createOrReplaceTempView("built")
+    assert {r[0] for r in spark.sql("SELECT b.at FROM built, LATERAL fs_bits(p) b").collect()} == {r[0] for r in rows.where("a3 = 2").select("rid").collect()}
+    segs = spark.sql("SELECT sum(b.n_segs) AS n FROM built, LATERAL fs_blocks(p) b").first()["n"]
+    assert segs == -(-rows.count() // 15)
     assert both["n"] == rows.where("a1 = 0 AND a2 = 0").count()
     assert both["out"] + both["rids"] == both["len"] == rows.count()
 
@@ -145,11 +158,13 @@ def test_stream_append_equals_batch(spark, tmp_path):
     scheme, out = Scheme("flex15", "wah", 15, 64, 16), str(tmp_path / "out")
     stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(source)
     append.append(stream, out, str(tmp_path / "cp"), ["user"], ["event_id"], scheme, w.PARAMS).awaitTermination()
-    cells = spark.read.parquet(out)
+    cells = spark.read.parquet(f"{out}/cells")
     sizes = cells.groupBy("batch_id").agg(F.max("n_rows").alias("n_rows"))
     assert sizes.count() == 3
     whole = append.compacted(cells, sizes, w.PARAMS, scheme)
     counts = {r["bin"]: r["n_set"] for r in query.cardinalities(whole).collect()}
+    chosen = append.compacted(cells, sizes, w.PARAMS)
+    assert {r["bin"]: r["n_set"] for r in query.cardinalities(chosen).collect()} == counts
     assert counts == {r["user"]: r["count"] for r in events.groupBy("user").count().collect()}
     live = windows.tumbling(spark.readStream.schema(events.schema).parquet(source)).writeStream.format("memory").queryName("live").outputMode("complete").trigger(availableNow=True).start()
     live.awaitTermination()
@@ -165,3 +180,66 @@ def test_empty_and_missing_vectors(spark):
     assert counts("and") == [0, 0] and counts("or") == [2, 1] and counts("andnot") == [1, 1]
     assert profile.sampled_sizes(long, w.FLEX, 10, w.PARAMS.chunk_rows, 1).count() == 6
     assert runs.from_positions(np.empty(0, int), 31, 15).items() == [(0, 0, 3)]
+
+
+def test_late_rows_and_numbers_kept_as_state(spark, tmp_path):
+    import datetime as dt
+
+    t = lambda h: dt.datetime(2024, 1, 1) + dt.timedelta(hours=h)
+    batches = [[(i, i % 3, t(10 + i % 2)) for i in range(20)], [(100 + i, i % 3, t(1 if i < 4 else 12)) for i in range(20)], [(200, 0, t(20)), (201, 1, t(11))]]
+    source = str(tmp_path / "in")
+    for k, rows in enumerate(batches):
+        spark.createDataFrame(rows, "id long, user int, ts timestamp").coalesce(1).write.mode("append").parquet(f"{source}/{k}")
+    schema = spark.read.parquet(f"{source}/0").schema
+    paths = sorted(os.listdir(source))
+    out, scheme = str(tmp_path / "out"), Scheme("flex15", "wah", 15, 64, 16)
+    for k, name in enumerate(paths):
+        batch = spark.read.schema(schema).parquet(f"{source}/{name}")
+        for _ in range(2):  # a replayed batch leaves the same
+            kept = append.on_time(batch, k, out, "ts", "3 HOURS")
+            assert kept.count() == [20, 16, 2][k]
+            append.batch_cells(kept, k, ["user"], ["id"], scheme, w.PARAMS).drop("batch_id").write.mode("overwrite").parquet(f"{out}/cells/batch_id={k}")
+    assert spark.read.parquet(f"{out}/late").count() == 4
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(source)
+    numbered = append.numbered(stream, "user").writeStream.format("memory").queryName("numbered").outputMode("append").trigger(availableNow=True).start()
+    numbered.awaitTermination()
+    for r in spark.table("numbered").groupBy("user").agg(F.collect_set("rid").alias("r"), F.count("*").alias("n")).collect():
+        assert sorted(r["r"]) == list(range(r["n"]))
+    assert spark.table("numbered").count() == 42
+
+
+def test_fetch_prunes_chunks_and_batches_shuffle_cells_once(spark):
+    long, n = w.long(spark, SF, "z1"), w.rows_of(spark, SF, "z1")
+    index = ix.build(long, Scheme("flex15", "wah", 15, 64, 16), n, 1_260)
+    few, many = w.pairs(spark).where("qid < 5"), w.pairs(spark)
+    for work in (few, many):
+        plan = query.pair_costs(index, work)._jdf.queryExecution().executedPlan().toString()
+        assert plan.count("SortMergeJoin") == 0 and "BroadcastHashJoin" in plan
+    base = w.binned(spark, SF, "z1")
+    hits = spark.createDataFrame([(1,), (2,), (5_000,)], "rid long")
+    assert sorted(r["rid"] for r in query.fetch(base, hits, chunk_rows=1_260).collect()) == [1, 2, 5_000]
+    joined = {r["qid"]: r["n"] for r in query.joined_costs(index, many, "or").groupBy("qid").agg(F.sum("n_hit").alias("n")).collect()}
+    batch = {r["qid"]: r["n"] for r in query.pair_costs(index, many, "or").groupBy("qid").agg(F.sum("n_hit").alias("n")).collect()}
+    assert joined == batch
+
+
+def test_other_formats_generator_and_attribute_order(spark, tmp_path):
+    rows = tables.read_table(spark, SF, "nation")
+    for fmt in ("csv", "json", "orc"):
+        rows.write.format(fmt).save(str(tmp_path / fmt))
+        assert tables.read_any(spark, str(tmp_path / fmt), fmt, rows.schema).exceptAll(rows).count() == 0
+    with pytest.raises(ValueError):
+        tables.read_any(spark, str(tmp_path / "csv"), "csv")
+    made = tables.synthetic(spark, 10_000, zipf=1.0)
+    assert made.count() == 10_000 and made.agg(F.max("a1")).first()[0] <= 24
+    assert ordering.attribute_order(w.binned(spark, SF, "r_wide"), ["nation", "linestatus"], "ascending") == ["linestatus", "nation"]
+    assert ordering.attribute_order(w.binned(spark, SF, "r_wide"), ["linestatus", "nation"], "descending") == ["nation", "linestatus"]
+
+
+def test_exact_cuts_equal_interpolated_quantiles(spark):
+    rng = np.random.default_rng(4)
+    values = np.concatenate((rng.exponential(3, 500), np.repeat(1.5, 300), np.arange(40.0)))
+    df = spark.createDataFrame([(float(v),) for v in values] + [(None,)] * 9, "v double")
+    want = sorted(set(np.quantile(values, [i / 25 for i in range(1, 25)]).tolist()))
+    assert binning.equi_depth_cuts(df, "v", 25, exact=True) == pytest.approx(want)
+    assert binning.equi_depth_cuts(df.limit(0), "v", 4, exact=True) == []
