@@ -39,8 +39,8 @@ SPARE = 5.0
 #: Least share of equal signature bytes of a pair in the second pass; at likeness 0.8 and 180
 #: coordinates fewer than 117 agree with probability below 1e-6.
 LEAST_AGREEING = 117 / 180
-#: Members of a block of a bucket in the second pass.
-BLOCK = 1024
+#: Members of a block of a bucket in the second pass, and of the small buckets of one task.
+BLOCK, PACK = 1024, 8192
 #: Copies of a text that is joined by broadcast, and the most such texts.
 HOT, MOST_HOT = 1_000, 50_000
 #: Words whose hashes a worker remembers, and texts in one vector step.
@@ -233,20 +233,27 @@ def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 def _across(rows: DataFrame) -> DataFrame:
     """The members of buckets with more than one component, dealt into cells to be compared.
 
-    The members of a bucket's most frequent component make blocks of about BLOCK, and so do all
-    others. Every block of the one kind meets every block of the other in a cell (kind 0), and
-    every two blocks of others do (kind 1): each pair of members of different components shares a
-    cell, and no cell holds more than two blocks, however large the bucket or many its components.
+    Of buckets with the same members (as a pair of texts shares many bands) one is kept, told by
+    their number and two hashes of them all. A bucket of at most BLOCK members is compared whole,
+    many in a task (kind 2). Of a larger one, the members of the most frequent component make blocks
+    of about BLOCK, and so do all others. Every block of the one kind meets every block of the other
+    in a cell (kind 0), and every two blocks of others do (kind 1): each pair of members of different
+    components shares a cell, and no cell holds more than two blocks.
     """
-    per = rows.groupBy("key", "component_id").agg(F.count("*").alias("c"))
+    mixed = lambda salt: F.bit_xor(F.xxhash64("id", F.lit(salt)))
+    per = rows.groupBy("key", "component_id").agg(F.count("*").alias("c"), mixed(1).alias("h1"), mixed(2).alias("h2"))
     open_ = per.groupBy("key").agg(
-        F.sum("c").alias("n"), F.max("c").alias("most"), F.count("*").alias("parts"), F.max_by("component_id", F.struct("c", -F.col("component_id"))).alias("main")
-    )
-    rows = rows.join(open_.where("parts > 1").drop("parts"), "key")
+        F.sum("c").alias("n"), F.max("c").alias("most"), F.count("*").alias("parts"), F.max_by("component_id", F.struct("c", -F.col("component_id"))).alias("main"),
+        F.bit_xor("h1").alias("h1"), F.bit_xor("h2").alias("h2"),
+    ).where("parts > 1")
+    open_ = cut(open_.groupBy("n", "h1", "h2").agg(F.min(F.struct("key", "most", "main")).alias("x")).select("x.*", "n"))
+    packs = max(1, math.ceil((open_.where(F.col("n") <= BLOCK).agg(F.sum("n")).first()[0] or 0) / PACK))
+    rows = rows.join(open_, "key")
+    whole = F.col("n") <= BLOCK
     blocks = lambda n: F.ceil(n / BLOCK).cast("int")
     mains, others = blocks(F.col("most")), blocks(F.col("n") - F.col("most"))
     is_main = F.col("component_id") == F.col("main")
-    own = F.pmod(F.xxhash64("id"), F.when(is_main, mains).otherwise(others)).cast("int")
+    own = F.when(whole, 0).otherwise(F.pmod(F.xxhash64("id"), F.when(is_main, mains).otherwise(others))).cast("int")
     rows = rows.withColumns({"own": own, "mains": mains, "others": others})
     cell = lambda kind, x, y: F.struct(F.lit(kind).alias("kind"), x.alias("x"), y.alias("y"))
     upto = lambda n, f: F.transform(F.sequence(F.lit(0), F.col(n) - 1), f)
@@ -255,21 +262,28 @@ def _across(rows: DataFrame) -> DataFrame:
         upto("mains", lambda i: cell(0, i, F.col("own"))),
         upto("others", lambda j: cell(1, F.least("own", j), F.greatest("own", j))),
     )
-    cells = F.explode(F.when(is_main, of_main).otherwise(of_other))
-    return rows.select("key", "id", "component_id", "main", "own", cells.alias("cell")).select("key", "id", "component_id", "main", "own", "cell.*")
+    zero = F.lit(0)
+    cells = F.explode(F.when(whole, F.array(cell(2, zero, zero))).when(is_main, of_main).otherwise(of_other))
+    pack = F.when(whole, F.pmod(F.xxhash64("key"), F.lit(packs))).otherwise(F.col("key"))
+    return rows.select("key", "id", "component_id", "main", "own", pack.alias("pack"), cells.alias("cell")).select("key", "id", "component_id", "main", "own", "pack", "cell.*")
 
 
 def _compared(group: pd.DataFrame) -> pd.DataFrame:
-    """Links of one cell, first by signature bytes, then by shingle sets.
-
-    Of those between two components that the cell has joined already none is returned, so their
-    number is linear.
-    """
-    group = group.drop_duplicates("id")
-    ids, comp, size, own = (group[c].to_numpy() for c in ("id", "component_id", "size", "own"))
-    main, kind, x, y = (group[c].iloc[0] for c in ("main", "kind", "x", "y"))
-    codes = np.frombuffer(b"".join(group["agreeing"]), np.uint8).reshape(len(ids), -1)
-    sets = group["elements"].to_numpy()
+    """Links of one cell, or of the buckets that share a task; at most as many as joins of components."""
+    codes = np.frombuffer(b"".join(group["agreeing"]), np.uint8).reshape(len(group), -1)
+    columns = [group[c].to_numpy() for c in ("id", "component_id", "size", "own", "elements")]
+    main, kind, x, y = (group[c].to_numpy() for c in ("main", "kind", "x", "y"))
+    key, links = group["key"].to_numpy(), []
+    order = np.argsort(key, kind="stable")
+    for rows in np.split(order, np.flatnonzero(np.diff(key[order])) + 1):
+        at = rows[0]
+        links += _cell_links(*(c[rows] for c in columns), codes[rows], main[at], int(kind[at]), x[at], y[at])
+    return pd.DataFrame(links, columns=["a", "b"], dtype="int64").drop_duplicates()
+
+
+def _cell_links(ids, comp, size, own, sets, codes, main, kind, x, y) -> list[tuple[int, int]]:
+    """Pairs that are alike, tried by signature bytes first and verified by shingle sets; of those
+    between two components that are joined already none is returned."""
     least = math.ceil(LEAST_AGREEING * codes.shape[1])
     parent = {c: c for c in set(comp.tolist())}
 
@@ -280,20 +294,23 @@ def _compared(group: pd.DataFrame) -> pd.DataFrame:
         return c
 
     links = []
-    left = np.flatnonzero(comp != main if kind == 0 else own == x)
-    right = np.flatnonzero(comp == main if kind == 0 else own == y)
     place = np.arange(len(ids))
+    left = place if kind == 2 else np.flatnonzero(comp != main if kind == 0 else own == x)
+    right = place if kind == 2 else np.flatnonzero(comp == main if kind == 0 else own == y)
+    once = kind == 2 or (kind == 1 and x == y)
     for i in left:
         rest = right[(comp[right] != comp[i]) & (np.minimum(size[right], size[i]) >= THRESHOLD * np.maximum(size[right], size[i]))]
-        if kind == 1 and x == y:
-            rest = rest[place[rest] > i]
+        if once:
+            rest = rest[rest > i]
+        if not len(rest):
+            continue
         agreeing = (codes[rest] == codes[i]).sum(1)
         for j in rest[np.argsort(-agreeing, kind="stable")][: int((agreeing >= least).sum())]:
             a, b = root(comp[i]), root(comp[j])
             if a != b and _set_alike(np.frombuffer(sets[i], np.uint32), np.frombuffer(sets[j], np.uint32)):
                 parent[max(a, b)] = min(a, b)
                 links.append((min(ids[i], ids[j]), max(ids[i], ids[j])))
-    return pd.DataFrame(links, columns=["a", "b"], dtype="int64")
+    return links
 
 
 def _keyed(docs: DataFrame) -> DataFrame:
@@ -350,7 +367,7 @@ def _linked(keyed: DataFrame, texts: DataFrame, weighting: str) -> DataFrame:
     rows = rows.join(known, "id", "left").withColumn("component_id", F.coalesce("component_id", "id"))
     rows = _across(rows.select("key", "id", "component_id"))
     rows = rows.join(sets.select("id", "size", "agreeing", "elements"), "id")
-    more = rows.groupBy("key", "kind", "x", "y").applyInPandas(_compared, "a long, b long")
+    more = rows.groupBy("pack", "kind", "x", "y").applyInPandas(_compared, "a long, b long")
     links = cut(links.unionByName(more).distinct())
 
     found = components(links)

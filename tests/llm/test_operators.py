@@ -716,8 +716,9 @@ def brute_classes(rows):
     return {i: root(i) for i in sets}
 
 
-def test_near_duplicates(spark, monkeypatch):
-    monkeypatch.setattr(dart_minhash, "BLOCK", 8)
+@pytest.mark.parametrize("block", [8, 1024])
+def test_near_duplicates(spark, monkeypatch, block):
+    monkeypatch.setattr(dart_minhash, "BLOCK", block)
     rng = random.Random(10)
     word = lambda: str(rng.randint(0, 5000))
     shared = [word() for _ in range(60)]
@@ -770,11 +771,12 @@ def test_weighted_near_duplicates(spark):
 def test_large_buckets_of_many_classes(spark, monkeypatch):
     """Members of one bucket in many classes: each pair of classes meets in a cell, cells stay small."""
     monkeypatch.setattr(dart_minhash, "BLOCK", 16)
-    rows = spark.createDataFrame([(1, i, i if i % 3 else 0) for i in range(400)] + [(2, 5, 5), (2, 7, 7)] + [(3, 8, 8), (3, 11, 8)], "key long, id long, component_id long")
+    # Bucket 4 has the members of 2, bucket 3 one component only.
+    rows = [(1, i, i if i % 3 else 0) for i in range(400)] + [(k, i, i) for k in (2, 4) for i in (5, 7)] + [(3, 8, 8), (3, 11, 8)]
     cells = {}
-    for r in dart_minhash._across(rows).collect():
+    for r in dart_minhash._across(spark.createDataFrame(rows, "key long, id long, component_id long")).collect():
         cells.setdefault((r["key"], r["kind"], r["x"], r["y"]), []).append((r["id"], r["component_id"], r["own"], r["main"]))
-    assert max(map(len, cells.values())) <= 4 * 16 and not [k for k in cells if k[0] == 3]
+    assert max(map(len, cells.values())) <= 4 * 16 and {k[0] for k in cells} == {1, 2}
     met = {(k[0], a[0], b[0]) for k, group in cells.items() for a in group for b in group if a[0] < b[0] and a[1] != b[1]}
     comp = {i: i if i % 3 else 0 for i in range(400)}
     assert met == {(1, a, b) for a in range(400) for b in range(a + 1, 400) if comp[a] != comp[b]} | {(2, 5, 7)}
