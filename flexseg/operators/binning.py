@@ -45,9 +45,8 @@ def bin_cuts(value: Column, cuts: list) -> Column:
         return F.size(F.filter(F.array(*[F.lit(c) for c in cuts]), lambda c: c <= value)) if cuts else F.lit(0)
     step = int(len(cuts) ** 0.5)
     parts = [cuts[i : i + step] for i in range(0, len(cuts), step)]
-    # Written as text: thousands of literals would each cost a call to the JVM.
-    kind = "BIGINT" if all(isinstance(c, int) for c in cuts) else "DOUBLE"
-    listed = lambda xs: f"transform(split('{','.join(map(repr, xs))}', ','), x -> cast(x AS {kind}))"
+    # Written as text, which the optimiser folds once: a literal column each would be a call to the JVM.
+    listed = lambda xs: f"array({', '.join(f'{c}L' if isinstance(c, int) else f'double({c!r})' for c in xs)})"
     coarse = F.expr(listed([p[0] for p in parts]))
     fine = F.expr(f"array({', '.join(listed(p) for p in parts)})")
     part = F.size(F.filter(coarse, lambda c: c <= value))

@@ -559,12 +559,14 @@ def _(spark, sf_dir):
     n, out = placed.count(), []
     for k in _CARDS:
         bins = placed.select("rid", *[binning.bin_zipf(lineitem_uniform(i), k, 1, PRIME).alias(f"a{i + 1}") for i in (0, 1)])
-        long, work = binning.to_long(bins, ["a1", "a2"]), w.pairs(spark, ("a1", "a2"), (k, k))
+        # Values meet thousands of cuts, and every codec's index reads them: they are written once.
+        long = binning.to_long(w.kept(spark, sf_dir, "cardinality", k, "bins", make=lambda: bins), ["a1", "a2"])  # noqa: B023
+        work = w.pairs(spark, ("a1", "a2"), (k, k))
         build = lambda x: ix.build_selected(long, w.PARAMS, n) if x is None else ix.build(long, x, n, w.PARAMS.chunk_rows)  # noqa: B023, E731
         for scheme in [None, *_GAINED]:
             codec = scheme.name if scheme else "flex"
             own = w.kept(spark, sf_dir, "cardinality", k, codec, make=lambda: build(scheme))  # noqa: B023
-            out.append(w.gain_of(own, work, n, codec).withColumn("k", F.lit(k)))
+            out.append(w.cut(w.gain_of(own, work, n, codec).withColumn("k", F.lit(k))))
     return w.union(out)
 
 

@@ -145,7 +145,8 @@ def model_gain(spark, sf_dir, name: str, order: str, schemes: list[Scheme], lam:
     """Gain of a set's codecs with iterations in the place of time."""
     n, work = rows_of(spark, sf_dir, name, order), set_pairs(spark, name)
     indexes = [("flex", index(spark, sf_dir, name, order, None, lam)), *((x.name, index(spark, sf_dir, name, order, x)) for x in schemes)]
-    rows = union([gain_of(own, work, n, codec) for codec, own in indexes])
+    # Each row is written by itself: the plan of all together takes longer than they do.
+    rows = union([cut(gain_of(own, work, n, codec)) for codec, own in indexes])
     return rows.select(F.lit(name).alias("data"), F.lit(order).alias("rows"), "codec", "iterations", "bits", "gain")
 
 
@@ -159,4 +160,4 @@ def gain_of(own: DataFrame, work: DataFrame, n: int, codec: str) -> DataFrame:
     )
 
 
-__all__ = ["BASELINES", "FLEX", "PARAMS", "binned", "index", "kept", "lambda_sweep", "length_histogram", "long", "mixed_index", "model_gain", "gain_of", "pairs", "set_pairs", "ratios", "rows_of", "sizes", "union"]
+__all__ = ["BASELINES", "FLEX", "PARAMS", "binned", "cut", "index", "kept", "lambda_sweep", "length_histogram", "long", "mixed_index", "model_gain", "gain_of", "pairs", "set_pairs", "ratios", "rows_of", "sizes", "union"]
