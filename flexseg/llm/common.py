@@ -14,6 +14,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+#: Bytes of an Arrow batch, and the setting that limits them.
+BATCH_BYTES, LIMIT = 4 << 20, "spark.sql.execution.arrow.maxBytesPerBatch"
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """One input table, a single Parquet file or a folder of them."""
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -40,8 +44,13 @@ def shared_folder(spark: SparkSession) -> str:
 def tidy(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
     """A task's function that gives the memory it freed back to the system when it ends.
 
-    Workers serve task after task of all stages; what their allocators keep would add up.
+    Workers serve task after task of all stages; what their allocators keep would add up. For the
+    same reason the session's Arrow batches are limited to BATCH_BYTES (or one row) from then on:
+    10,000 rows of long texts are large buffers on both sides, of which the JVM keeps some for good.
     """
+    spark = SparkSession.getActiveSession()
+    if spark is not None and int(spark.conf.get(LIMIT).rstrip("b")) > BATCH_BYTES:
+        spark.conf.set(LIMIT, str(BATCH_BYTES))
 
     @wraps(run)
     def whole(batches):
