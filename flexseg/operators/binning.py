@@ -39,10 +39,14 @@ def bin_cuts(value: Column, cuts: list) -> Column:
     """How many cut points lie at or below the value.
 
     Long cut lists are searched in two levels, so a value meets about twice the square root of
-    their number.
+    their number. The value is bound to a variable: it is worked out once, not for every cut.
     """
+    return F.get(F.transform(F.array(value), lambda v: _place(v, cuts)), F.lit(0)) if cuts else F.lit(0)
+
+
+def _place(value: Column, cuts: list) -> Column:
     if len(cuts) <= 64:
-        return F.size(F.filter(F.array(*[F.lit(c) for c in cuts]), lambda c: c <= value)) if cuts else F.lit(0)
+        return F.size(F.filter(F.array(*[F.lit(c) for c in cuts]), lambda c: c <= value))
     step = int(len(cuts) ** 0.5)
     parts = [cuts[i : i + step] for i in range(0, len(cuts), step)]
     # Written as text, which the optimiser folds once: a literal column each would be a call to the JVM.

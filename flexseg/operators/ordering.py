@@ -31,6 +31,41 @@ def gray_key(bits: Column) -> Column:
     return F.slice(F.aggregate(bits, F.array(F.lit(0)), step), F.lit(2), F.size(bits))
 
 
+#: Bits of a word of `gray_words`: words are never negative, so they sort as their bits do.
+WORD = 63
+
+
+def one_hot_words(bins: list[str], size: int) -> list[Column]:
+    """The bit row of attributes with `size` bins each, WORD bits a word; a bin below 0 sets no bit."""
+    out = []
+    for low in range(0, len(bins) * size, WORD):
+        bits = F.lit(0).cast("long")
+        for i, a in enumerate(bins):
+            first, last = max(0, low - i * size), min(size, low + WORD - i * size)
+            if first < last:
+                at = (F.lit(low + WORD - 1 - i * size) - F.col(a)).cast("int")
+                bit = F.call_function("shiftleft", F.lit(1).cast("long"), at)
+                bits = bits.bitwiseOR(F.when((F.col(a) >= first) & (F.col(a) < last), bit).otherwise(F.lit(0).cast("long")))
+        out.append(bits)
+    return out
+
+
+def gray_words(df: DataFrame, words: list[str]) -> DataFrame:
+    """`df` whose columns of WORD bits, together one bit row, hold its rank bits (see `gray_key`).
+
+    Six steps of shift and XOR make every bit of a word the parity of the bits up to it; a word
+    behind an odd number of bits is flipped.
+    """
+    for k in (1, 2, 4, 8, 16, 32):
+        df = df.withColumns({x: F.col(x).bitwiseXOR(F.shiftright(x, k)) for x in words})
+    odd = F.lit(0).cast("long")
+    flipped = {}
+    for x in words:
+        flipped[x] = F.when(odd == 1, F.col(x).bitwiseXOR(F.lit((1 << WORD) - 1))).otherwise(F.col(x))
+        odd = odd.bitwiseXOR(F.col(x).bitwiseAND(F.lit(1).cast("long")))
+    return df.withColumns(flipped)
+
+
 def assign_rid(df: DataFrame, order: list, partitions: int | None = None) -> DataFrame:
     """`df` with dense row ids `rid` from 0 in the given order, which must be unique.
 
