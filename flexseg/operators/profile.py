@@ -52,8 +52,13 @@ def _up(x: Column, cap: int) -> Column:
     return F.ceil(x / cap).cast("long")
 
 
-def run_profile(segs: DataFrame, s: int, n_rows: int, chunk_rows: int) -> DataFrame:
-    """Per attr, bin and chunk: set bits, literals, runs, and blocks of every codec at length s."""
+def run_profile(segs: DataFrame, s: int, n_rows: int, chunk_rows: int, whole: bool = True) -> DataFrame:
+    """Per attr and bin: set bits, literals, runs, and blocks of every codec at length s.
+
+    Runs are found by chunk. A chunk then keeps sums over the runs that lie inside of it, and its
+    first and last run, which are joined with those of the chunks beside it: at most two rows a
+    cell. If not `whole`, every chunk is a vector by itself, with the column `chunk`.
+    """
     n_segs = _up(chunk_sizes(n_rows, chunk_rows), s)
     by_seg = Window.partitionBy(*KEY).orderBy("seg")
     rows = segs.withColumn("n_segs", n_segs).withColumn("full", F.col("cnt") == s)
@@ -63,30 +68,75 @@ def run_profile(segs: DataFrame, s: int, n_rows: int, chunk_rows: int) -> DataFr
         "full_before": F.coalesce(F.lag("full").over(by_seg), F.lit(False)),
         "full_after": F.coalesce(F.lead("full").over(by_seg), F.lit(False)),
         "first": F.lag("seg").over(by_seg).isNull(),
+        "end": F.lead("seg").over(by_seg).isNull(),
     })
-    single, near_full = F.col("cnt") == 1, F.col("cnt") == s - 1
-    joins = lambda gap, full: ~F.col("full") & (((F.col(gap) > 0) & single) | ((F.col(gap) == 0) & F.col(full) & near_full))
     starts = (F.col("before") > 0) | F.col("first") | (F.col("full") != F.col("full_before"))
     rows = rows.withColumn("island", F.sum(starts.cast("int")).over(by_seg.rowsBetween(Window.unboundedPreceding, 0)))
+    low, high = F.min(F.struct("seg", "cnt", "before", "full_before")), F.max(F.struct("seg", "cnt", "after", "full_after"))
     islands = rows.groupBy(*KEY, "n_segs", "island", "full").agg(
-        F.count("*").alias("len"), F.sum("before").alias("gap"), F.min("seg").alias("start"), F.max("seg").alias("last"), F.sum("cnt").alias("cnt"),
-        F.sum(joins("before", "full_before").cast("int")).alias("joins_after"), F.sum(joins("after", "full_after").cast("int")).alias("joins_before"),
+        F.count("*").alias("len"), F.sum("cnt").alias("cnt"), low.alias("low"), high.alias("high"), F.max("first").alias("first"), F.max("end").alias("end"),
+    ).select(
+        *KEY, "n_segs", "full", "len", "cnt", "first", "end", F.col("low.seg").alias("start"), F.col("high.seg").alias("last"), F.col("low.cnt").alias("low"), F.col("high.cnt").alias("high"),
+        F.col("low.before").alias("gap"), F.col("low.full_before").alias("full_before"), F.col("high.after").alias("after"), F.col("high.full_after").alias("full_after"),
     )
-    lit, ones = F.when(~F.col("full"), F.col("len")).otherwise(0), F.when(F.col("full"), F.col("len")).otherwise(0)
-    caps = {c: fill_capacity(c, s) for c in ("wah", "plwah", "ewah")}
-    most = (1 << s // 2) - 1
-    tail = F.first("n_segs") - 1 - F.max("last")
-    sums = islands.groupBy(*KEY).agg(
-        F.sum("cnt").alias("n_set"), F.sum(lit).alias("literals"),
-        F.max(F.greatest(ones, F.col("gap"))).alias("max_run"),
-        F.count("*").alias("islands"), F.sum((F.col("gap") > 0).cast("int")).alias("gaps"), tail.alias("tail"),
-        *[(F.sum(_up(F.col("gap"), cap) + _up(ones, cap)) + _up(tail, cap)).alias(f"fills_{c}") for c, cap in caps.items()],
-        F.sum(F.when(~F.col("full"), _up(F.col("len"), most) - F.when(F.col("start") > 0, 1).otherwise(0)).otherwise(0)).alias("more_markers"),
-        F.sum("joins_after").alias("joins_after"), F.sum("joins_before").alias("joins_before"),
+    if not whole:
+        tail = F.first("n_segs") - 1 - F.max("last")
+        return _totals(islands.groupBy(*KEY).agg(*_sums(s), tail.alias("tail")), KEY, s)
+    at = F.col("chunk") * (chunk_rows // s)
+    islands = islands.withColumns({"start": F.col("start") + at, "last": F.col("last") + at})
+    edge = F.col("first") | F.col("end")
+    names = ("full", "len", "cnt", "first", "end", "start", "last", "low", "high", "gap", "full_before", "after", "full_after")
+    chunks = islands.groupBy(*KEY).agg(F.collect_list(F.when(edge, F.struct(*names))).alias("edges"), F.struct(*_sums(s, ~edge)).alias("inner"))
+    edges = chunks.select("attr", "bin", "inner", F.explode("edges").alias("e")).select("attr", "bin", "e.*", F.when(F.col("e.first"), F.col("inner")).alias("inner"))
+    by_start, total = Window.partitionBy("attr", "bin").orderBy("start"), F.lit(-(-n_rows // s)).cast("long")
+    edges = edges.withColumns({
+        "gap": F.when(F.col("first"), F.col("start") - F.coalesce(F.lag("last").over(by_start), F.lit(-1)) - 1).otherwise(F.col("gap")),
+        "full_before": F.when(F.col("first"), F.coalesce(F.lag("full").over(by_start), F.lit(False))).otherwise(F.col("full_before")),
+        "after": F.when(F.col("end"), F.coalesce(F.lead("start").over(by_start), total) - F.col("last") - 1).otherwise(F.col("after")),
+        "full_after": F.when(F.col("end"), F.coalesce(F.lead("full").over(by_start), F.lit(False))).otherwise(F.col("full_after")),
+        "head": F.lag("start").over(by_start).isNull(),
+    })
+    starts = (F.col("gap") > 0) | F.col("head") | (F.col("full") != F.col("full_before"))
+    edges = edges.withColumn("island", F.sum(starts.cast("int")).over(by_start.rowsBetween(Window.unboundedPreceding, 0)))
+    low, high = F.min(F.struct("start", "low", "gap", "full_before")), F.max(F.struct("last", "high", "after", "full_after"))
+    inner = [f(f"inner.{n}").alias(f"inner_{n}") for n, f in _HOW.items()]
+    merged = edges.groupBy("attr", "bin", "island", "full").agg(F.sum("len").alias("len"), F.sum("cnt").alias("cnt"), low.alias("l"), high.alias("h"), *inner)
+    merged = merged.select(
+        "attr", "bin", "full", "len", "cnt", F.col("l.start").alias("start"), F.col("h.last").alias("last"), F.col("l.low").alias("low"), F.col("h.high").alias("high"),
+        F.col("l.gap").alias("gap"), F.col("l.full_before").alias("full_before"), F.col("h.after").alias("after"), F.col("h.full_after").alias("full_after"), *[f"inner_{n}" for n in _HOW],
     )
-    fills = lambda c: F.col(f"fills_{c}") + F.col("literals")
+    sums = merged.groupBy("attr", "bin").agg(*_sums(s), *[f(f"inner_{n}").alias(f"inner_{n}") for n, f in _HOW.items()], (total - 1 - F.max("last")).alias("tail"))
+    both = lambda n: F.greatest(n, f"inner_{n}") if n == "max_run" else F.col(n) + F.coalesce(f"inner_{n}", F.lit(0))
+    return _totals(sums.select("attr", "bin", "tail", *[both(n).alias(n) for n in _HOW]), ["attr", "bin"], s)
+
+
+_CAPPED = ("wah", "plwah", "ewah")
+#: How the measures of runs come together.
+_HOW = {x: F.sum for x in ("n_set", "literals", "islands", "gaps", *(f"fills_{c}" for c in _CAPPED), "more_markers", "joins_after", "joins_before")} | {"max_run": F.max}
+
+
+def _sums(s: int, only: Column | None = None) -> list[Column]:
+    """Sums over runs (those of `only`) of what they take under every codec."""
+    full, gap = F.col("full"), F.col("gap")
+    lit, ones = F.when(~full, F.col("len")).otherwise(0), F.when(full, F.col("len")).otherwise(0)
+    # Of a run of literals only the first can join the fill before it, and the last the one behind.
+    joins = lambda away, fill, cnt: (~full & (((F.col(away) > 0) & (F.col(cnt) == 1)) | ((F.col(away) == 0) & F.col(fill) & (F.col(cnt) == s - 1)))).cast("int")
+    most = (1 << s // 2) - 1
+    each = {
+        "n_set": F.col("cnt"), "literals": lit, "islands": F.lit(1), "gaps": (gap > 0).cast("int"),
+        **{f"fills_{c}": _up(gap, fill_capacity(c, s)) + _up(ones, fill_capacity(c, s)) for c in _CAPPED},
+        "more_markers": F.when(~full, _up(F.col("len"), most) - F.when(F.col("start") > 0, 1).otherwise(0)).otherwise(0),
+        "joins_after": joins("gap", "full_before", "low"), "joins_before": joins("after", "full_after", "high"), "max_run": F.greatest(ones, gap),
+    }
+    return [_HOW[n](x if only is None else F.when(only, x)).alias(n) for n, x in each.items()]
+
+
+def _totals(sums: DataFrame, key: list[str], s: int) -> DataFrame:
+    """Blocks of every codec from the sums and the segments behind the last run."""
+    tail = lambda c: _up(F.col("tail"), fill_capacity(c, s))
+    fills = lambda c: F.col(f"fills_{c}") + tail(c) + F.col("literals")
     return sums.select(
-        *KEY, "n_set", "literals", "max_run",
+        *key, "n_set", "literals", "max_run",
         (F.col("islands") + F.col("gaps") + (F.col("tail") > 0).cast("int")).alias("n_runs"),
         fills("wah").alias("wah"), (fills("plwah") - F.col("joins_after")).alias("plwah"), (fills("plwah") - F.col("joins_before")).alias("concise"),
         (fills("ewah") + F.col("more_markers")).alias("ewah"), fills("wah").alias("vlc"),
@@ -94,15 +144,15 @@ def run_profile(segs: DataFrame, s: int, n_rows: int, chunk_rows: int) -> DataFr
 
 
 def bits_of(blocks: Column, scheme: Scheme) -> Column:
-    """Bits of a cell in whole words."""
+    """Bits of a vector in whole words."""
     if scheme.codec == "vlc":
         return _up(blocks * (scheme.s + 1), scheme.w) * scheme.w
     each = 1 if scheme.codec == "ewah_full" else blocks_per_word(scheme.w, scheme.b, scheme.s)
     return _up(blocks, each) * scheme.w
 
 
-def sizes(long: DataFrame, schemes: list[Scheme], n_rows: int, chunk_rows: int) -> DataFrame:
-    """attr, bin, scheme, s, blocks and bits of every vector, summed over its chunks.
+def sizes(long: DataFrame, schemes: list[Scheme], n_rows: int, chunk_rows: int, whole: bool = True) -> DataFrame:
+    """attr, bin, scheme, s, blocks and bits of every vector, as one stream; if not `whole`, summed over its chunks.
 
     Schemes whose lengths are power-of-two multiples of each other share one scan.
     """
@@ -111,12 +161,12 @@ def sizes(long: DataFrame, schemes: list[Scheme], n_rows: int, chunk_rows: int)
         root = next((r for r in done if s % r == 0 and (s // r) & (s // r - 1) == 0), None)
         done[s] = segments(long, s, chunk_rows) if root is None else rolled_up(done[root], s // root)
         own = [x for x in schemes if x.s == s]
-        profile = run_profile(done[s], s, n_rows, chunk_rows)
+        profile = run_profile(done[s], s, n_rows, chunk_rows, whole)
         kinds = F.array(*[
             F.struct(F.lit(x.name).alias("scheme"), F.lit(x.s).alias("s"), F.col(x.codec.removesuffix("_full")).alias("blocks"), bits_of(F.col(x.codec.removesuffix("_full")), x).alias("bits"))
             for x in own
         ])
-        rows = profile.select(*KEY, F.explode(kinds).alias("x"))
+        rows = profile.select("attr", "bin", F.explode(kinds).alias("x"))
         out.append(rows.groupBy("attr", "bin", "x.scheme", "x.s").agg(F.sum("x.blocks").alias("blocks"), F.sum("x.bits").alias("bits")))
     return reduce(DataFrame.unionByName, out)
 
@@ -143,7 +193,7 @@ def sampled_sizes(long: DataFrame, schemes: list[Scheme], n_rows: int, chunk_row
     kept_chunks = chunks // cycle * per_cycle + sum(map(drawn, range(chunks % cycle)))
     kept_rows = kept_chunks * chunk_rows - (chunks * chunk_rows - n_rows if chunks and drawn(chunks - 1) else 0)
     chunk = F.floor(F.col("rid") / chunk_rows)
-    exact = sizes(long.where(F.pmod(F.pmod(chunk * 40503 + 11, F.lit(65536)), F.lit(one_in)) == 0), schemes, n_rows, chunk_rows)
+    exact = sizes(long.where(F.pmod(F.pmod(chunk * 40503 + 11, F.lit(65536)), F.lit(one_in)) == 0), schemes, n_rows, chunk_rows, whole=False)
     scaled = lambda c: F.round(F.col(c) * F.lit(n_rows) / F.lit(float(max(1, kept_rows)))).cast("long")
     return exact.withColumns({"blocks": scaled("blocks"), "bits": scaled("bits")})
 

@@ -92,6 +92,16 @@ def mixed_index(spark, sf_dir, name="z2", codecs: tuple[str, ...] = ("wah",)) ->
     return kept(spark, sf_dir, name, "mixed", codecs, make=lambda: ix.build_chosen(rows, choice, PARAMS, n))
 
 
+def whole(spark, sf_dir, name: str, own: DataFrame, order: str = "gray") -> DataFrame:
+    """An index of a set with every vector in one piece."""
+    return ix.whole(own, rows_of(spark, sf_dir, name, order), PARAMS.chunk_rows)
+
+
+def costs(spark, sf_dir, name: str, own: DataFrame, work: DataFrame, align: str = "down") -> DataFrame:
+    """What ANDs of a set's whole vectors take."""
+    return query.whole_costs(own, work, rows_of(spark, sf_dir, name), PARAMS.chunk_rows, "and", align)
+
+
 def pairs(spark: SparkSession, attrs: tuple[str, ...] = ("a1", "a2", "a3", "a4"), bins: tuple[int, ...] | None = None) -> DataFrame:
     """500 pairs of vectors of different attributes, drawn by integer arithmetic."""
     q, a = F.col("id"), len(attrs)
@@ -152,8 +162,8 @@ def model_gain(spark, sf_dir, name: str, order: str, schemes: list[Scheme], lam:
 
 def gain_of(own: DataFrame, work: DataFrame, n: int, codec: str) -> DataFrame:
     """codec, iterations, bits and gain of 500 ANDs on an index: verbatim takes a step per word and query."""
-    cost = query.pair_costs(own, work, "and").agg(F.coalesce(F.sum("iterations"), F.lit(0)).alias("iterations"))
-    size = own.agg(F.sum(F.col("n_words") * F.col("w")).alias("bits"), F.countDistinct("attr", "bin").alias("vectors"))
+    cost = query.whole_costs(own, work, n, PARAMS.chunk_rows).agg(F.coalesce(F.sum("iterations"), F.lit(0)).alias("iterations"))
+    size = ix.whole(own, n, PARAMS.chunk_rows).agg(F.sum(F.col("n_words") * F.col("w")).alias("bits"), F.countDistinct("attr", "bin").alias("vectors"))
     q, c = F.col("iterations") / F.lit(500.0 * -(-n // 64)), F.col("bits") / (F.col("vectors") * F.lit(float(n)))
     return cost.crossJoin(size).select(
         F.lit(codec).alias("codec"), F.col("iterations").cast("long").alias("iterations"), F.col("bits").cast("long").alias("bits"), F.round(measures.gain(q, c), 4).alias("gain")
