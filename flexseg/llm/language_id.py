@@ -5,7 +5,7 @@ language in order of count. A document's own most frequent n-grams are compared
 profile: every n-gram costs the distance between its two places, or the profile's length if the
 profile lacks it. The language with the smallest total wins.
 
-Profiles are fitted on a bounded sample of labelled rows; predictions read whole texts.
+Profiles are fitted on all labelled rows that are not held out; predictions read whole texts.
 """
 
 from __future__ import annotations
@@ -23,14 +23,12 @@ from flexseg.llm.common import tidy
 
 #: Places in a profile.
 PLACES = 300
-#: Documents of one language that a profile is fitted on, in expectation.
-FIT_DOCS = 4_000
 #: Code points of text handled in one vector step, and languages that may be named.
 STEP, MOST_LANGUAGES = 1 << 18, 10_000
 #: Rejection: likeness to the nearest profile below which a text is in none of the languages, if
-#: no documents say more; documents of one language whose scores do, in expectation; and the
-#: numbers of words to which they are also cut, as short texts are rare and less alike.
-REJECT_BELOW, SCORED_DOCS, CUTS = 0.02, 500, (1, 2, 4, 8, 16, 32, 64, 128)
+#: no documents say more; and the numbers of words to which the documents that do are also cut, as
+#: short texts are rare and less alike.
+REJECT_BELOW, CUTS = 0.02, (1, 2, 4, 8, 16, 32, 64, 128)
 #: Lower ends of the classes of a text's length in code points, scores that a class needs, and how
 #: far below the lowest hundredth of its scores the limit lies, in distances of that to the middle.
 LENGTHS, ENOUGH, MARGIN = (0, 12, 25, 50, 100, 200, 400, 800, 3_200), 40, 1.5
@@ -97,27 +95,22 @@ def held_out(doc_id: str = "doc_id"):
     return F.coalesce(F.pmod(F.crc32(F.col(doc_id).cast("string")), F.lit(4)) == 2, F.lit(False))
 
 
-def _sample(docs: DataFrame, fit_docs: int) -> tuple[dict[str, float], DataFrame]:
-    """Rates by language, and lang and text of about `fit_docs` documents of each."""
-    known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out())
-    sizes = known.groupBy("lang").agg(F.count("*").alias("n")).limit(MOST_LANGUAGES + 1).collect()
-    if len(sizes) > MOST_LANGUAGES:
-        raise ValueError(f"lang names more than {MOST_LANGUAGES} languages; profiles of so many would not fit the driver")
-    rates = {r["lang"]: min(1.0, fit_docs / r["n"]) for r in sizes}
-    rate = F.create_map(*[F.lit(x) for pair in rates.items() for x in pair])[F.col("lang")] if rates else F.lit(0.0)
-    return rates, known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < rate * (1 << 20)).select("lang", "text")
+def _known(docs: DataFrame) -> DataFrame:
+    """lang and text of all labelled documents that are not held out."""
+    return docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out()).select("lang", "text")
 
 
-def fit(docs: DataFrame, places: int = PLACES, fit_docs: int = FIT_DOCS) -> dict[str, list[int]]:
-    """Profiles of the languages named in `lang`, from text and lang of rows not held out.
+def fit(docs: DataFrame, places: int = PLACES) -> dict[str, list[int]]:
+    """Profiles of the languages named in `lang`, from text and lang of all rows not held out.
 
-    Of each language about `fit_docs` documents are read (all, if there are fewer), chosen by a
-    hash of doc_id at a rate that one count of the rows gives. Rows with a null lang or text are
-    not used; without any labelled row there are no profiles. What reaches the driver is `places`
-    rows per language.
+    Rows with a null lang or text are not used; without any labelled row there are no profiles.
+    What reaches the driver is `places` rows per language.
     """
-    rates, chosen = _sample(docs, fit_docs)
-    if not rates:
+    known = _known(docs)
+    langs = [r["lang"] for r in known.select("lang").distinct().limit(MOST_LANGUAGES + 1).collect()]
+    if len(langs) > MOST_LANGUAGES:
+        raise ValueError(f"lang names more than {MOST_LANGUAGES} languages; profiles of so many would not fit the driver")
+    if not langs:
         return {}
 
     def count(batches):
@@ -130,10 +123,10 @@ def fit(docs: DataFrame, places: int = PLACES, fit_docs: int = FIT_DOCS) -> dict
                     codes, counts = _counts(" ".join(own[at : at + 200]))
                     yield pa.RecordBatch.from_arrays([pa.array([lang] * len(codes)), pa.array(codes), pa.array(counts)], ["lang", "gram", "n"])
 
-    grams = chosen.mapInArrow(tidy(count), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    grams = known.mapInArrow(tidy(count), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     by_count = Window.partitionBy("lang").orderBy(F.desc("n"), "gram")
     top = grams.withColumn("place", F.row_number().over(by_count)).where(F.col("place") <= places)
-    profiles: dict[str, list[int]] = {lang: [] for lang in sorted(rates)}
+    profiles: dict[str, list[int]] = {lang: [] for lang in sorted(langs)}
     for row in sorted(top.collect(), key=lambda r: (r["lang"], r["place"])):
         profiles[row["lang"]].append(row["gram"])
     return profiles
@@ -197,9 +190,9 @@ def identify(docs: DataFrame) -> DataFrame:
 def limits(docs: DataFrame, profiles: dict[str, list[int]], reject_below: float = REJECT_BELOW, places: int = PLACES) -> list[float]:
     """The least score of a text in one of the languages, by its class of length.
 
-    It comes from about SCORED_DOCS documents of each language that are not held out, whole and
-    cut to their first words: MARGIN times as far below the lowest hundredth of their scores as
-    that is below the middle. A class with fewer than ENOUGH scores has the lowest limit of the others.
+    It comes from all labelled documents that are not held out, whole and cut to their first
+    words: MARGIN times as far below the lowest hundredth of their scores as that is below the
+    middle. A class with fewer than ENOUGH scores has the lowest limit of the others.
     """
 
     def score(batches):
@@ -213,7 +206,7 @@ def limits(docs: DataFrame, profiles: dict[str, list[int]], reject_below: float
             classes = np.searchsorted(LENGTHS, [x[0] for x in found], "right") - 1
             yield pa.RecordBatch.from_arrays([pa.array(classes, pa.int32()), pa.array([x[1] for x in found], pa.float64())], ["length", "score"])
 
-    scores = _sample(docs, SCORED_DOCS)[1].mapInArrow(tidy(score), "length int, score double")
+    scores = _known(docs).mapInArrow(tidy(score), "length int, score double")
     rows = scores.groupBy("length").agg(F.count("*").alias("n"), F.percentile_approx("score", [0.01, 0.5], 10_000).alias("q")).collect()
     fitted = {r["length"]: max(reject_below, r["q"][0] - MARGIN * (r["q"][1] - r["q"][0])) for r in rows if r["n"] >= ENOUGH}
     return [fitted.get(c, min(fitted.values(), default=reject_below)) for c in range(len(LENGTHS))]

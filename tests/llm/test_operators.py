@@ -872,3 +872,19 @@ def test_stages_leave_only_the_last_folder(spark, tmp_path):
     pipeline.run(spark, "/root/testdata/sf0.001").count()
     left = [sorted(os.listdir(os.path.join(r, d))) for r in [folder.removeprefix("file:")] for d in os.listdir(r) if d.startswith("corpus-pipeline-")]
     assert left and all(x == ["mixture"] for x in left)
+
+
+def test_profiles_and_limits_come_from_all_rows(spark):
+    import random
+    import zlib
+
+    draw = random.Random(5)
+    words = ["".join(draw.choices("abcdefghijklmno", k=draw.randint(2, 9))) for _ in range(400)]
+    texts = [" ".join(draw.choices(words, k=draw.randint(3, 8))) for _ in range(4_800)]
+    free = [i for i in range(20_000) if zlib.crc32(str(i).encode()) % 4 != 2]
+    found = []
+    for ids in (free[:4_800], free[6_000:10_800]):
+        docs = spark.createDataFrame([(i, t, "aa") for i, t in zip(ids, texts)], "doc_id long, text string, lang string")
+        profiles = language_id.fit(docs)
+        found.append((profiles, language_id.limits(docs, profiles)))
+    assert found[0] == found[1]
