@@ -7,6 +7,8 @@ order is the sort by a1 descending, a2 ascending, a3 descending, and so on.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -66,8 +68,8 @@ def gray_words(df: DataFrame, words: list[str]) -> DataFrame:
     return df.withColumns(flipped)
 
 
-def assign_rid(df: DataFrame, order: list, partitions: int | None = None) -> DataFrame:
-    """`df` with dense row ids `rid` from 0 in the given order, which must be unique.
+def assign_rid(df: DataFrame, order: list, partitions: int | None = None, keep: list[str] | None = None, write: Callable[[DataFrame], DataFrame] = cut) -> DataFrame:
+    """`df` (or its columns `keep`) with dense row ids `rid` from 0 in the given order, which must be unique.
 
     One range-partitioned sort; the sorted rows are written before they are numbered, so a retried
     task sees the same rows. The driver only adds up one count per partition; the offsets go back
@@ -75,7 +77,8 @@ def assign_rid(df: DataFrame, order: list, partitions: int | None = None) -> Dat
     """
     n = partitions or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     ordered = [F.col(c).asc() if isinstance(c, str) else c for c in order]
-    placed = cut(df.repartitionByRange(n, *ordered).sortWithinPartitions(*ordered).withColumn("__at", F.monotonically_increasing_id()))
+    numbered = df.repartitionByRange(n, *ordered).sortWithinPartitions(*ordered).withColumn("__at", F.monotonically_increasing_id())
+    placed = write(numbered.select(*(keep or df.columns), "__at"))
     part, within = F.shiftright("__at", 33), F.col("__at").bitwiseAND(F.lit((1 << 33) - 1))
     counts = {r["p"]: r["n"] for r in placed.groupBy(part.alias("p")).agg(F.count("*").alias("n")).collect()}
     starts, total = [], 0

@@ -1,12 +1,12 @@
 """The experiments' relations and workloads on the given tables.
 
-Binned relations and indexes are kept per session and input, as the timed part of an experiment
-starts from a loaded index.
+Binned relations and indexes are kept for as long as one query is put together, as many of its
+parts share them; every query reads the tables anew.
 """
 
 from __future__ import annotations
 
-from functools import reduce
+from functools import reduce, wraps
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -16,7 +16,7 @@ from flexseg.operators import index as ix
 from flexseg.operators import measures, ordering, profile, query
 from flexseg.operators.binning import bin_fitted, to_long
 from flexseg.operators.select import length_histogram, select_length
-from flexseg.sources.lineage import cut
+from flexseg.sources.lineage import cut, dropped, stored
 from flexseg.sources.tables import attribute_sets
 
 PARAMS = CodecParams()
@@ -27,24 +27,35 @@ VERBATIM = Scheme("verbatim", "verbatim", 60, 64, 64)
 _kept: dict[tuple, object] = {}
 
 
-def kept(spark: SparkSession, *key, make):
-    """A cut DataFrame or number, made once for a session and key."""
+def kept(spark: SparkSession, *key, make, write=cut):
+    """A DataFrame, written (by `make` itself, if `write` is None), or a number, made once for a query and key."""
     key = (spark.sparkContext.applicationId, *key)
     if key not in _kept:
         found = make()
-        _kept[key] = cut(found) if isinstance(found, DataFrame) else found
+        _kept[key] = write(found) if write and isinstance(found, DataFrame) else found
     return _kept[key]
 
 
+def afresh(f):
+    """A query that shares nothing with those before it: what they kept may stem from another state of the tables."""
+
+    @wraps(f)
+    def run(spark, sf_dir):
+        _kept.clear()
+        return f(spark, sf_dir)
+
+    return run
+
+
 def binned(spark: SparkSession, sf_dir: str, name: str, order: str = "gray") -> DataFrame:
     """rid and the bins of an attribute set, rows in Gray or natural order."""
 
     def make():
         own, rows = attribute_sets()[name], binned_rows(spark, sf_dir, name)
         first = ordering.gray_order(list(own.attrs)) if order == "gray" else []
-        return ordering.assign_rid(rows, [*first, *own.key]).select("rid", *own.attrs)
+        return ordering.assign_rid(rows, [*first, *own.key], keep=list(own.attrs), write=stored).select("rid", *own.attrs)
 
-    return kept(spark, sf_dir, name, order, make=make)
+    return kept(spark, sf_dir, name, order, make=make, write=None)
 
 
 def binned_rows(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -53,12 +64,15 @@ def binned_rows(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     def make():
         own = attribute_sets()[name]
         rows = own.rows(spark, sf_dir).select(*own.key, *[expr().alias(a) for a, expr in own.attrs.items()])
-        if own.fitted:
-            # Values and their joins are written once: fitting reads them three times.
-            rows = bin_fitted(cut(rows), {a: (a, how) for a, how in own.fitted.items()}, iters=LLOYD)
-        return rows
+        if not own.fitted:
+            return stored(rows)
+        # Values and their joins are written once: fitting reads them three times.
+        values = stored(rows)
+        bins = stored(bin_fitted(values, {a: (a, how) for a, how in own.fitted.items()}, iters=LLOYD))
+        dropped(values)
+        return bins
 
-    return kept(spark, sf_dir, name, "bins", make=make)
+    return kept(spark, sf_dir, name, "bins", make=make, write=None)
 
 
 def rows_of(spark, sf_dir, name, order="gray") -> int:
@@ -75,8 +89,12 @@ def sizes(spark, sf_dir, name, order, schemes: list[Scheme]) -> DataFrame:
     return kept(spark, sf_dir, name, order, names, make=make)
 
 
-def index(spark, sf_dir, name, order="gray", scheme: Scheme | None = None, lam: float | None = None) -> DataFrame:
-    """An index under one scheme, or with lengths selected at `lam`."""
+def index(spark, sf_dir, name, order="gray", scheme: Scheme | None = None, lam: float | None = None, attrs: tuple[str, ...] = ()) -> DataFrame:
+    """An index (of all attributes, or of some) under one scheme, or with lengths selected at `lam`."""
+    if attrs:
+        some, n = to_long(binned(spark, sf_dir, name, order), list(attrs)), rows_of(spark, sf_dir, name, order)
+        params = CodecParams(lam=PARAMS.lam if lam is None else lam)
+        return kept(spark, sf_dir, name, order, scheme or params, attrs, make=lambda: ix.build(some, scheme, n, PARAMS.chunk_rows) if scheme else ix.build_selected(some, params, n))
     rows, n = long(spark, sf_dir, name, order), rows_of(spark, sf_dir, name, order)
     if scheme is not None:
         return kept(spark, sf_dir, name, order, scheme, make=lambda: ix.build(rows, scheme, n, PARAMS.chunk_rows))

@@ -5,17 +5,17 @@ from __future__ import annotations
 import atexit
 import shutil
 import tempfile
+import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """`df` checkpointed under `spark.checkpoint.dir`.
+def shared(spark: SparkSession) -> str:
+    """The folder `spark.checkpoint.dir`.
 
     Where that is unset, a temporary folder serves if everything runs in one process; on a cluster
     it is an error.
     """
-    spark = df.sparkSession
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
         named = spark.conf.get("spark.checkpoint.dir", None) or context.getConf().get("spark.checkpoint.dir")
@@ -25,4 +25,25 @@ def cut(df: DataFrame) -> DataFrame:
             named = tempfile.mkdtemp(prefix="flexseg-checkpoint-")
             atexit.register(shutil.rmtree, named, True)
         context.setCheckpointDir(named)
+    return context.getCheckpointDir()
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """`df` checkpointed under `spark.checkpoint.dir`."""
+    shared(df.sparkSession)
     return df.checkpoint(eager=True)
+
+
+def stored(df: DataFrame) -> DataFrame:
+    """`df` written there as Parquet, which takes a fraction of a checkpoint's disk, and read again."""
+    path = f"{shared(df.sparkSession)}/stored-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def dropped(df: DataFrame) -> None:
+    """Deletes what `stored` wrote, once nothing reads it any more."""
+    spark = df.sparkSession
+    for folder in {x.rsplit("/", 1)[0] for x in df.inputFiles()}:
+        place = spark._jvm.org.apache.hadoop.fs.Path(folder)
+        place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
