@@ -46,7 +46,14 @@ def bin_cuts(value: Column, cuts: list) -> Column:
 
 def _place(value: Column, cuts: list) -> Column:
     if len(cuts) <= 64:
-        return F.size(F.filter(F.array(*[F.lit(c) for c in cuts]), lambda c: c <= value))
+        # A tree of comparisons: a value meets about log2 of the cuts.
+        def between(low: int, high: int) -> Column:
+            if low == high:
+                return F.lit(low)
+            middle = (low + high) // 2
+            return F.when(F.lit(cuts[middle]) <= value, between(middle + 1, high)).otherwise(between(low, middle))
+
+        return between(0, len(cuts))
     step = int(len(cuts) ** 0.5)
     parts = [cuts[i : i + step] for i in range(0, len(cuts), step)]
     # Written as text, which the optimiser folds once: a literal column each would be a call to the JVM.

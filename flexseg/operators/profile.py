@@ -1,18 +1,22 @@
 """Profiles: what every vector would take under every codec and length, without encoding it.
 
-Set bits are counted per segment once at the shortest length; longer lengths are sums over
-neighbouring segments, as each is a power of two times the shorter. Gaps and islands over the
-non-zero segments then give every codec's blocks.
+Set bits are counted per segment. Gaps and islands over the
+non-zero segments then give every codec's blocks. Cells, the packed set rows of a vector in a
+chunk, are counted by array steps; segments that are rows already, by windows.
 """
 
 from __future__ import annotations
 
 from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from flexseg.functions.codecs import pack_positions, unpack_positions
 from flexseg.functions.params import BASELINES, CodecParams, Scheme, blocks_per_word, fill_capacity
+from flexseg.operators.binning import NULL_BIN
 
 KEY = ["attr", "bin", "chunk"]
 
@@ -22,6 +26,89 @@ def chunk_sizes(n_rows: int, chunk_rows: int) -> Column:
     return F.least(F.lit(chunk_rows).cast("long"), F.lit(n_rows).cast("long") - F.col("chunk") * chunk_rows)
 
 
+#: Rows that a task packs at a time.
+GATHERED = 1 << 20
+
+
+def cells(long: DataFrame, n_rows: int, chunk_rows: int) -> DataFrame:
+    """attr, bin, chunk, n_rows and `parts`: the set rows of every cell as packed positions within its chunk.
+
+    Tasks pack the rows that they read by cell, so one shuffle moves a few bytes a row; cells serve
+    any segment length. What is cells already stays as it is.
+    """
+    if "parts" in long.columns:
+        return long
+
+    def run(batches):
+        gathered, n = [], 0
+        for batch in batches:
+            gathered.append(batch)
+            n += batch.num_rows
+            if n >= GATHERED:
+                yield from _packed(gathered, chunk_rows)
+                gathered, n = [], 0
+        if n:
+            yield from _packed(gathered, chunk_rows)
+
+    parts = long.select("attr", F.col("bin").cast("int").alias("bin"), F.col("rid").cast("long").alias("rid")).mapInArrow(run, "attr string, bin int, chunk long, part binary")
+    return parts.groupBy(*KEY).agg(F.collect_list("part").alias("parts")).select(*KEY, chunk_sizes(n_rows, chunk_rows).alias("n_rows"), "parts")
+
+
+def cells_of(binned: DataFrame, attrs: list[str], n_rows: int, chunk_rows: int) -> DataFrame:
+    """The same of rows with rid and a column of bins for each attribute."""
+
+    def run(batches):
+        gathered, n = [], 0
+        for batch in batches:
+            gathered.append(batch)
+            n += batch.num_rows
+            if n >= GATHERED:
+                yield from _packed_wide(gathered, chunk_rows)
+                gathered, n = [], 0
+        if n:
+            yield from _packed_wide(gathered, chunk_rows)
+
+    bins = [F.coalesce(F.col(a).cast("int"), F.lit(NULL_BIN)).alias(a) for a in attrs]
+    parts = binned.select(F.col("rid").cast("long").alias("rid"), *bins).mapInArrow(run, "attr string, bin int, chunk long, part binary")
+    return parts.groupBy(*KEY).agg(F.collect_list("part").alias("parts")).select(*KEY, chunk_sizes(n_rows, chunk_rows).alias("n_rows"), "parts")
+
+
+def _packed_wide(batches: list[pa.RecordBatch], chunk_rows: int):
+    rows = pa.Table.from_batches(batches).combine_chunks()
+    for a in rows.column_names[1:] if rows.num_rows else ():
+        yield _packed_rows(pa.DictionaryArray.from_arrays(pa.array(np.zeros(rows.num_rows, np.int32)), pa.array([a])), rows.column(a).chunk(0), rows.column("rid").chunk(0), chunk_rows)
+
+
+def _packed(batches: list[pa.RecordBatch], chunk_rows: int):
+    rows = pa.Table.from_batches(batches).combine_chunks()
+    if rows.num_rows:
+        yield _packed_rows(rows.column("attr").chunk(0).dictionary_encode(), rows.column("bin").chunk(0), rows.column("rid").chunk(0), chunk_rows)
+
+
+def _packed_rows(attr: pa.DictionaryArray, bin_: pa.Array, rid: pa.Array, chunk_rows: int) -> pa.RecordBatch:
+    code, bin_, rid = (np.asarray(x.to_numpy(zero_copy_only=False)).astype(np.int64) for x in (attr.indices, bin_, rid))
+    low, span = bin_.min(), bin_.max() - bin_.min() + 1
+    vector = code * span + bin_ - low
+    if vector.max() < 1 << 16:
+        vector = vector.astype(np.uint16)
+    if (rid[1:] < rid[:-1]).any():
+        by_rid = np.argsort(rid, kind="stable")
+        vector, rid = vector[by_rid], rid[by_rid]
+    order = np.argsort(vector, kind="stable")
+    vector, rid = vector[order].astype(np.int64), rid[order]
+    chunk = rid // chunk_rows
+    same = (vector[1:] == vector[:-1]) & (rid[1:] == rid[:-1])
+    starts = np.flatnonzero(np.concatenate(([True], (vector[1:] != vector[:-1]) | (chunk[1:] != chunk[:-1]))))
+    names, at, out = attr.dictionary, rid - chunk * chunk_rows, []
+    for a, z in zip(starts, [*starts[1:], len(rid)]):
+        own = at[a:z]
+        out.append(pack_positions(np.unique(own) if same[a : z - 1].any() else own))
+    vector = vector[starts]
+    return pa.RecordBatch.from_arrays([
+        names.take(pa.array(vector // span)), pa.array((vector % span + low).astype(np.int32)), pa.array(chunk[starts]), pa.array(out, pa.binary()),
+    ], ["attr", "bin", "chunk", "part"])
+
+
 def segments(long: DataFrame, s: int, chunk_rows: int, bits: bool = False) -> DataFrame:
     """attr, bin, chunk, seg, cnt (and lit: the bits) of every non-zero segment.
 
@@ -52,13 +139,82 @@ def _up(x: Column, cap: int) -> Column:
     return F.ceil(x / cap).cast("long")
 
 
+_EDGE = {
+    "full": "boolean", "len": "long", "cnt": "long", "first": "boolean", "end": "boolean", "start": "long", "last": "long", "low": "long", "high": "long",
+    "gap": "long", "full_before": "boolean", "after": "long", "full_after": "boolean",
+}
+
+
+def _ups(x: np.ndarray, cap: int) -> np.ndarray:
+    return -(-x // cap)
+
+
+def _chunk_runs(at: np.ndarray, s: int, n_segs: int, ahead: int | None) -> tuple[list[dict], dict, int]:
+    """First and last run of a cell, sums over the others, and the segments behind the last.
+
+    `ahead` is the number of segments in the chunks before; if None, the sums are over all runs.
+    """
+    seg = at // s
+    first = np.flatnonzero(np.concatenate(([True], seg[1:] != seg[:-1])))
+    seg, cnt = seg[first], np.diff(np.append(first, len(at)))
+    full = cnt == s
+    before, after = np.diff(seg, prepend=-1) - 1, np.diff(seg, append=n_segs) - 1
+    full_before, full_after = np.concatenate(([False], full[:-1])), np.concatenate((full[1:], [False]))
+    a = np.flatnonzero(np.concatenate(([True], (before[1:] > 0) | (full[1:] != full[:-1]))))
+    z = np.append(a[1:], len(seg)) - 1
+    place = ahead or 0
+    x = {
+        "full": full[a], "len": z - a + 1, "cnt": np.add.reduceat(cnt, a), "start": seg[a] + place, "last": seg[z] + place, "low": cnt[a], "high": cnt[z],
+        "gap": before[a], "full_before": full_before[a], "after": after[z], "full_after": full_after[z],
+    }
+    ends = sorted({0, len(a) - 1}) if ahead is not None else []
+    edges = [{n: v[i].item() for n, v in x.items()} | {"first": i == 0, "end": i == len(a) - 1} for i in ends]
+    inner = {n: v[1:-1] if ahead is not None else v for n, v in x.items()}
+    full, gap = inner["full"], inner["gap"]
+    ones, literal = np.where(full, inner["len"], 0), np.where(full, 0, inner["len"])
+    joins = lambda away, fill, n: ~full & (((inner[away] > 0) & (inner[n] == 1)) | ((inner[away] == 0) & inner[fill] & (inner[n] == s - 1)))
+    sums = {
+        "n_set": inner["cnt"].sum(), "literals": literal.sum(), "islands": len(full), "gaps": (gap > 0).sum(),
+        **{f"fills_{c}": (_ups(gap, fill_capacity(c, s)) + _ups(ones, fill_capacity(c, s))).sum() for c in _CAPPED},
+        "more_markers": np.where(full, 0, _ups(inner["len"], (1 << s // 2) - 1) - (inner["start"] > 0)).sum(),
+        "joins_after": joins("gap", "full_before", "low").sum(), "joins_before": joins("after", "full_after", "high").sum(),
+        "max_run": max(ones.max(initial=0), gap.max(initial=0)),
+    }
+    return edges, {n: int(v) for n, v in sums.items()}, int(n_segs - 1 - seg[-1])
+
+
+def _cell_runs(own: DataFrame, s: int, chunk_rows: int, whole: bool) -> DataFrame:
+    """The first and last run of every cell, the first with the sums over those between; or every cell's sums."""
+    inner = [f"inner_{n}" for n in _HOW] if whole else list(_HOW)
+    types = {"attr": "string", "bin": "int"} | ({**_EDGE} if whole else {"chunk": "long", "tail": "long"}) | dict.fromkeys(inner, "long")
+    arrow = {"string": pa.string(), "int": pa.int32(), "long": pa.int64(), "boolean": pa.bool_()}
+
+    def run(batches):
+        for batch in batches:
+            out = []
+            for i in range(batch.num_rows):
+                r = batch.slice(i, 1).to_pylist()[0]
+                edges, sums, tail = _chunk_runs(unpack_positions(r["parts"]), s, -(-r["n_rows"] // s), r["chunk"] * (chunk_rows // s) if whole else None)
+                sums = dict(zip(inner, (sums[n] for n in _HOW)))
+                same = {"attr": r["attr"], "bin": r["bin"]}
+                out += [same | e | (sums if e["first"] else {}) for e in edges] if whole else [same | sums | {"chunk": r["chunk"], "tail": tail}]
+            yield pa.RecordBatch.from_arrays([pa.array([x.get(n) for x in out], arrow[t]) for n, t in types.items()], list(types))
+
+    return own.select(*KEY, "n_rows", "parts").mapInArrow(run, ", ".join(f"{n} {t}" for n, t in types.items()))
+
+
 def run_profile(segs: DataFrame, s: int, n_rows: int, chunk_rows: int, whole: bool = True) -> DataFrame:
-    """Per attr and bin: set bits, literals, runs, and blocks of every codec at length s.
+    """Per attr and bin: set bits, literals, runs, and blocks of every codec at length s, from cells or segments.
 
     Runs are found by chunk. A chunk then keeps sums over the runs that lie inside of it, and its
     first and last run, which are joined with those of the chunks beside it: at most two rows a
     cell. If not `whole`, every chunk is a vector by itself, with the column `chunk`.
     """
+    if "parts" in segs.columns:
+        if chunk_rows % s:
+            raise ValueError(f"a chunk of {chunk_rows} rows does not hold whole segments of {s}")
+        found = _cell_runs(segs, s, chunk_rows, whole)
+        return _merged(found, s, n_rows) if whole else _totals(found, KEY, s)
     n_segs = _up(chunk_sizes(n_rows, chunk_rows), s)
     by_seg = Window.partitionBy(*KEY).orderBy("seg")
     rows = segs.withColumn("n_segs", n_segs).withColumn("full", F.col("cnt") == s)
@@ -85,9 +241,14 @@ def run_profile(segs: DataFrame, s: int, n_rows: int, chunk_rows: int, whole: bo
     at = F.col("chunk") * (chunk_rows // s)
     islands = islands.withColumns({"start": F.col("start") + at, "last": F.col("last") + at})
     edge = F.col("first") | F.col("end")
-    names = ("full", "len", "cnt", "first", "end", "start", "last", "low", "high", "gap", "full_before", "after", "full_after")
-    chunks = islands.groupBy(*KEY).agg(F.collect_list(F.when(edge, F.struct(*names))).alias("edges"), F.struct(*_sums(s, ~edge)).alias("inner"))
-    edges = chunks.select("attr", "bin", "inner", F.explode("edges").alias("e")).select("attr", "bin", "e.*", F.when(F.col("e.first"), F.col("inner")).alias("inner"))
+    chunks = islands.groupBy(*KEY).agg(F.collect_list(F.when(edge, F.struct(*_EDGE))).alias("edges"), F.struct(*_sums(s, ~edge)).alias("inner"))
+    edges = chunks.select("attr", "bin", "inner", F.explode("edges").alias("e"))
+    edges = edges.select("attr", "bin", "e.*", *[F.when(F.col("e.first"), F.col(f"inner.{n}")).alias(f"inner_{n}") for n in _HOW])
+    return _merged(edges, s, n_rows)
+
+
+def _merged(edges: DataFrame, s: int, n_rows: int) -> DataFrame:
+    """Profiles of whole vectors from the edge runs of their chunks, joined, and the sums over the others."""
     by_start, total = Window.partitionBy("attr", "bin").orderBy("start"), F.lit(-(-n_rows // s)).cast("long")
     edges = edges.withColumns({
         "gap": F.when(F.col("first"), F.col("start") - F.coalesce(F.lag("last").over(by_start), F.lit(-1)) - 1).otherwise(F.col("gap")),
@@ -99,7 +260,7 @@ def run_profile(segs: DataFrame, s: int, n_rows: int, chunk_rows: int, whole: bo
     starts = (F.col("gap") > 0) | F.col("head") | (F.col("full") != F.col("full_before"))
     edges = edges.withColumn("island", F.sum(starts.cast("int")).over(by_start.rowsBetween(Window.unboundedPreceding, 0)))
     low, high = F.min(F.struct("start", "low", "gap", "full_before")), F.max(F.struct("last", "high", "after", "full_after"))
-    inner = [f(f"inner.{n}").alias(f"inner_{n}") for n, f in _HOW.items()]
+    inner = [f(f"inner_{n}").alias(f"inner_{n}") for n, f in _HOW.items()]
     merged = edges.groupBy("attr", "bin", "island", "full").agg(F.sum("len").alias("len"), F.sum("cnt").alias("cnt"), low.alias("l"), high.alias("h"), *inner)
     merged = merged.select(
         "attr", "bin", "full", "len", "cnt", F.col("l.start").alias("start"), F.col("h.last").alias("last"), F.col("l.low").alias("low"), F.col("h.high").alias("high"),
@@ -154,14 +315,12 @@ def bits_of(blocks: Column, scheme: Scheme) -> Column:
 def sizes(long: DataFrame, schemes: list[Scheme], n_rows: int, chunk_rows: int, whole: bool = True) -> DataFrame:
     """attr, bin, scheme, s, blocks and bits of every vector, as one stream; if not `whole`, summed over its chunks.
 
-    Schemes whose lengths are power-of-two multiples of each other share one scan.
+    `long` may be cells, which all lengths read; else they are packed for each.
     """
-    out, done = [], {}
+    out, packed = [], cells(long, n_rows, chunk_rows)
     for s in sorted({x.s for x in schemes}):
-        root = next((r for r in done if s % r == 0 and (s // r) & (s // r - 1) == 0), None)
-        done[s] = segments(long, s, chunk_rows) if root is None else rolled_up(done[root], s // root)
         own = [x for x in schemes if x.s == s]
-        profile = run_profile(done[s], s, n_rows, chunk_rows, whole)
+        profile = run_profile(packed, s, n_rows, chunk_rows, whole)
         kinds = F.array(*[
             F.struct(F.lit(x.name).alias("scheme"), F.lit(x.s).alias("s"), F.col(x.codec.removesuffix("_full")).alias("blocks"), bits_of(F.col(x.codec.removesuffix("_full")), x).alias("bits"))
             for x in own
@@ -198,4 +357,4 @@ def sampled_sizes(long: DataFrame, schemes: list[Scheme], n_rows: int, chunk_row
     return exact.withColumns({"blocks": scaled("blocks"), "bits": scaled("bits")})
 
 
-__all__ = ["BASELINES", "KEY", "bits_of", "chunk_sizes", "framework_schemes", "rolled_up", "run_profile", "sampled_sizes", "segments", "sizes", "verbatim_bits"]
+__all__ = ["BASELINES", "KEY", "bits_of", "cells", "cells_of", "chunk_sizes", "framework_schemes", "rolled_up", "run_profile", "sampled_sizes", "segments", "sizes", "verbatim_bits"]

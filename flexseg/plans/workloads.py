@@ -53,26 +53,25 @@ def binned(spark: SparkSession, sf_dir: str, name: str, order: str = "gray") ->
     def make():
         own, rows = attribute_sets()[name], binned_rows(spark, sf_dir, name)
         first = ordering.gray_order(list(own.attrs)) if order == "gray" else []
-        return ordering.assign_rid(rows, [*first, *own.key], keep=list(own.attrs), write=stored).select("rid", *own.attrs)
+        placed = ordering.assign_rid(rows, [*first, *own.key], keep=list(own.attrs), write=stored).select("rid", *own.attrs)
+        if own.fitted:
+            dropped(rows)
+        return placed
 
     return kept(spark, sf_dir, name, order, make=make, write=None)
 
 
 def binned_rows(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """The key and bins of an attribute set, in no order."""
-
-    def make():
-        own = attribute_sets()[name]
-        rows = own.rows(spark, sf_dir).select(*own.key, *[expr().alias(a) for a, expr in own.attrs.items()])
-        if not own.fitted:
-            return stored(rows)
-        # Values and their joins are written once: fitting reads them three times.
-        values = stored(rows)
-        bins = stored(bin_fitted(values, {a: (a, how) for a, how in own.fitted.items()}, iters=LLOYD))
-        dropped(values)
-        return bins
-
-    return kept(spark, sf_dir, name, "bins", make=make, write=None)
+    """The key and bins of an attribute set, in no order; fitted ones are stored, for the caller to drop."""
+    own = attribute_sets()[name]
+    rows = own.rows(spark, sf_dir).select(*own.key, *[expr().alias(a) for a, expr in own.attrs.items()])
+    if not own.fitted:
+        return rows
+    # Values and their joins are written once: fitting reads them three times.
+    values = stored(rows)
+    bins = stored(bin_fitted(values, {a: (a, how) for a, how in own.fitted.items()}, iters=LLOYD))
+    dropped(values)
+    return bins
 
 
 def rows_of(spark, sf_dir, name, order="gray") -> int:
@@ -83,28 +82,38 @@ def long(spark, sf_dir, name, order="gray") -> DataFrame:
     return to_long(binned(spark, sf_dir, name, order), list(attribute_sets()[name].attrs))
 
 
+def cells(spark, sf_dir, name, order="gray", attrs: tuple[str, ...] = ()) -> DataFrame:
+    """The packed cells of all attributes, or of some: what profiles and indexes are made of."""
+    own = attrs or tuple(attribute_sets()[name].attrs)
+    make = lambda: profile.cells_of(binned(spark, sf_dir, name, order), list(own), rows_of(spark, sf_dir, name, order), PARAMS.chunk_rows)
+    return kept(spark, sf_dir, name, order, "cells", own, make=make, write=stored)
+
+
+def released(spark, sf_dir, name: str, order: str = "gray") -> None:
+    """Deletes the stored rows and cells of a set of which nothing more is asked."""
+    for key in [k for k in _kept if k[1:4] == (sf_dir, name, order)]:
+        found = _kept.pop(key)
+        if isinstance(found, DataFrame):
+            dropped(found)
+
+
 def sizes(spark, sf_dir, name, order, schemes: list[Scheme]) -> DataFrame:
     names = ",".join(x.name for x in schemes)
-    make = lambda: profile.sizes(long(spark, sf_dir, name, order), schemes, rows_of(spark, sf_dir, name, order), PARAMS.chunk_rows)
+    make = lambda: profile.sizes(cells(spark, sf_dir, name, order), schemes, rows_of(spark, sf_dir, name, order), PARAMS.chunk_rows)
     return kept(spark, sf_dir, name, order, names, make=make)
 
 
 def index(spark, sf_dir, name, order="gray", scheme: Scheme | None = None, lam: float | None = None, attrs: tuple[str, ...] = ()) -> DataFrame:
     """An index (of all attributes, or of some) under one scheme, or with lengths selected at `lam`."""
-    if attrs:
-        some, n = to_long(binned(spark, sf_dir, name, order), list(attrs)), rows_of(spark, sf_dir, name, order)
-        params = CodecParams(lam=PARAMS.lam if lam is None else lam)
-        return kept(spark, sf_dir, name, order, scheme or params, attrs, make=lambda: ix.build(some, scheme, n, PARAMS.chunk_rows) if scheme else ix.build_selected(some, params, n))
-    rows, n = long(spark, sf_dir, name, order), rows_of(spark, sf_dir, name, order)
-    if scheme is not None:
-        return kept(spark, sf_dir, name, order, scheme, make=lambda: ix.build(rows, scheme, n, PARAMS.chunk_rows))
-    params = CodecParams(lam=PARAMS.lam if lam is None else lam)
-    return kept(spark, sf_dir, name, order, params, make=lambda: ix.build_selected(rows, params, n))
+    rows, n = cells(spark, sf_dir, name, order, attrs), rows_of(spark, sf_dir, name, order)
+    params = CodecParams(lam=PARAMS.lam if lam is None else lam, chunk_rows=PARAMS.chunk_rows)
+    make = lambda: ix.build(rows, scheme, n, PARAMS.chunk_rows) if scheme else ix.build_selected(rows, params, n)
+    return kept(spark, sf_dir, name, order, scheme or params, attrs, make=make)
 
 
 def mixed_index(spark, sf_dir, name="z2", codecs: tuple[str, ...] = ("wah",)) -> DataFrame:
     """Vectors with lengths and codecs that differ from bin to bin."""
-    rows, n = long(spark, sf_dir, name), rows_of(spark, sf_dir, name)
+    rows, n = cells(spark, sf_dir, name), rows_of(spark, sf_dir, name)
     at = lambda xs: F.element_at(F.array(*[F.lit(x) for x in xs]), (F.col("bin") % len(xs) + 1).cast("int"))
     choice = rows.select("attr", "bin").distinct().withColumns({"s": at([15, 30, 60, 30]), "codec": at(codecs)})
     return kept(spark, sf_dir, name, "mixed", codecs, make=lambda: ix.build_chosen(rows, choice, PARAMS, n))
@@ -171,21 +180,35 @@ def lambda_sweep(spark, sf_dir, name="z2", lams=(0.0, 0.2, 0.4, 0.6, 0.8, 1.0))
 
 def model_gain(spark, sf_dir, name: str, order: str, schemes: list[Scheme], lam: float = 0.2) -> DataFrame:
     """Gain of a set's codecs with iterations in the place of time."""
-    n, work = rows_of(spark, sf_dir, name, order), set_pairs(spark, name)
-    indexes = [("flex", index(spark, sf_dir, name, order, None, lam)), *((x.name, index(spark, sf_dir, name, order, x)) for x in schemes)]
-    # Each row is written by itself: the plan of all together takes longer than they do.
-    rows = union([cut(gain_of(own, work, n, codec)) for codec, own in indexes])
+    n, size = rows_of(spark, sf_dir, name, order), sizes(spark, sf_dir, name, order, [*schemes, *FLEX])
+    # All codecs in one batch: each is a lane with vectors and queries of its own.
+    own = select_length(size.where("scheme LIKE 'flex%'"), lam).select(F.lit("flex").alias("lane"), "attr", "bin", "bits", F.lit("wah").alias("codec"), "s", F.lit(PARAMS.w).alias("w"), F.lit(PARAMS.b).alias("b"))
+    fixed = [size.where(F.col("scheme") == x.name).select(F.lit(x.name).alias("lane"), "attr", "bin", "bits", F.lit(x.codec).alias("codec"), "s", F.lit(x.w).alias("w"), F.lit(x.b).alias("b")) for x in schemes]
+    choice, within = cut(union([own, *fixed])), lambda c: F.concat("lane", F.lit("/"), c)
+    planned = cells(spark, sf_dir, name, order).join(F.broadcast(choice.drop("bits")), ["attr", "bin"]).withColumn("attr", within("attr"))
+    lanes = ["flex", *(x.name for x in schemes)]
+    lane = F.element_at(F.array(*[F.lit(x) for x in lanes]), (F.floor(F.col("qid") / 500) + 1).cast("int")).alias("lane")
+    base = set_pairs(spark, name)
+    work = union([base.withColumn("qid", F.col("qid") + 500 * i) for i in range(len(lanes))]).withColumn("lane", lane)
+    work = work.select("qid", within("a_attr").alias("a_attr"), "a_bin", within("b_attr").alias("b_attr"), "b_bin")
+    steps = query.whole_costs(planned, work, n, PARAMS.chunk_rows).groupBy(lane).agg(F.sum("iterations").alias("iterations"))
+    total = choice.groupBy("lane").agg(F.sum("bits").alias("bits"), F.count("*").alias("vectors")).join(steps, "lane", "left")
+    rows = cut(with_gain(total.withColumns({"codec": F.col("lane"), "iterations": F.coalesce("iterations", F.lit(0))}), n))
+    released(spark, sf_dir, name, order)
     return rows.select(F.lit(name).alias("data"), F.lit(order).alias("rows"), "codec", "iterations", "bits", "gain")
 
 
+def with_gain(rows: DataFrame, n: int) -> DataFrame:
+    """codec, iterations, bits and gain, from the iterations of 500 ANDs, bits and vectors."""
+    q, c = F.col("iterations") / F.lit(500.0 * -(-n // 64)), F.col("bits") / (F.col("vectors") * F.lit(float(n)))
+    return rows.select("codec", F.col("iterations").cast("long").alias("iterations"), F.col("bits").cast("long").alias("bits"), F.round(measures.gain(q, c), 4).alias("gain"))
+
+
 def gain_of(own: DataFrame, work: DataFrame, n: int, codec: str) -> DataFrame:
     """codec, iterations, bits and gain of 500 ANDs on an index: verbatim takes a step per word and query."""
     cost = query.whole_costs(own, work, n, PARAMS.chunk_rows).agg(F.coalesce(F.sum("iterations"), F.lit(0)).alias("iterations"))
     size = ix.whole(own, n, PARAMS.chunk_rows).agg(F.sum(F.col("n_words") * F.col("w")).alias("bits"), F.countDistinct("attr", "bin").alias("vectors"))
-    q, c = F.col("iterations") / F.lit(500.0 * -(-n // 64)), F.col("bits") / (F.col("vectors") * F.lit(float(n)))
-    return cost.crossJoin(size).select(
-        F.lit(codec).alias("codec"), F.col("iterations").cast("long").alias("iterations"), F.col("bits").cast("long").alias("bits"), F.round(measures.gain(q, c), 4).alias("gain")
-    )
+    return with_gain(cost.crossJoin(size).withColumn("codec", F.lit(codec)), n)
 
 
 __all__ = ["BASELINES", "FLEX", "PARAMS", "binned", "cut", "index", "kept", "lambda_sweep", "length_histogram", "long", "mixed_index", "model_gain", "gain_of", "pairs", "set_pairs", "ratios", "rows_of", "sizes", "union"]

@@ -35,9 +35,13 @@ def cut(df: DataFrame) -> DataFrame:
 
 
 def stored(df: DataFrame) -> DataFrame:
-    """`df` written there as Parquet, which takes a fraction of a checkpoint's disk, and read again."""
+    """`df` written there as Parquet, which takes a fraction of a checkpoint's disk, and read again.
+
+    Spark deletes the shuffles behind it once the driver has collected what refers to them.
+    """
     path = f"{shared(df.sparkSession)}/stored-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    df.sparkSession._jvm.System.gc()
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
