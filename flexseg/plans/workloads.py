@@ -54,19 +54,18 @@ def binned(spark: SparkSession, sf_dir: str, name: str, order: str = "gray") ->
         own, rows = attribute_sets()[name], binned_rows(spark, sf_dir, name)
         first = ordering.gray_order(list(own.attrs)) if order == "gray" else []
         placed = ordering.assign_rid(rows, [*first, *own.key], keep=list(own.attrs), write=stored).select("rid", *own.attrs)
-        if own.fitted:
-            dropped(rows)
+        dropped(rows)
         return placed
 
     return kept(spark, sf_dir, name, order, make=make, write=None)
 
 
 def binned_rows(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """The key and bins of an attribute set, in no order; fitted ones are stored, for the caller to drop."""
+    """The key and bins of an attribute set, in no order, stored for the caller to drop: ordering reads them twice."""
     own = attribute_sets()[name]
     rows = own.rows(spark, sf_dir).select(*own.key, *[expr().alias(a) for a, expr in own.attrs.items()])
     if not own.fitted:
-        return rows
+        return stored(rows)
     # Values and their joins are written once: fitting reads them three times.
     values = stored(rows)
     bins = stored(bin_fitted(values, {a: (a, how) for a, how in own.fitted.items()}, iters=LLOYD))
