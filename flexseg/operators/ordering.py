@@ -8,7 +8,11 @@ order is the sort by a1 descending, a2 ascending, a3 descending, and so on.
 from __future__ import annotations
 
 from collections.abc import Callable
+from itertools import accumulate
 
+import numpy as np
+import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -68,6 +72,85 @@ def gray_words(df: DataFrame, words: list[str]) -> DataFrame:
     return df.withColumns(flipped)
 
 
+def gray_words_of(df: DataFrame, attrs: list[str]) -> tuple[list[Column], dict[str, Column]]:
+    """Words (`k0`, `k1`, ...) that hold the bins of all attributes in few bits and sort as the Gray order does, and the bins from the words.
+
+    A null counts as the lowest bin of its attribute, which is where a sort puts it.
+    """
+    ends = df.agg(*[f(a).alias(f"{n}_{a}") for a in attrs for n, f in (("low", F.min), ("high", F.max))]).first().asDict()
+    words, used, places = [], WORD, []
+    for i, a in enumerate(attrs):
+        low, high = ends[f"low_{a}"] or 0, ends[f"high_{a}"] or 0
+        most = high - low + 1
+        code = F.coalesce(F.col(a).cast("long") - F.lit(low - 1), F.lit(0).cast("long"))
+        code, bits = F.lit(most) - code if i % 2 == 0 else code, most.bit_length()
+        if used + bits > WORD:
+            words.append(F.lit(0).cast("long"))
+            used = 0
+        words[-1] = F.call_function("shiftleft", words[-1], F.lit(bits)).bitwiseOR(code)
+        used += bits
+        places.append((a, len(words) - 1, used, bits, low, most))
+    ends_at = {w: used for _, w, used, *_ in places}
+    bins = {}
+    for i, (a, w, at, bits, low, most) in enumerate(places):
+        code = F.shiftright(F.col(f"k{w}"), ends_at[w] - at).bitwiseAND(F.lit((1 << bits) - 1).cast("long"))
+        code = F.lit(most) - code if i % 2 == 0 else code
+        bins[a] = F.when(code > 0, code + F.lit(low - 1)).cast("int")
+    return [x.alias(f"k{w}") for w, x in enumerate(words)], bins
+
+
+def gray_runs(df: DataFrame, attrs: list[str], write: Callable[[DataFrame], DataFrame], partitions: int | None = None) -> DataFrame:
+    """attrs, `rid` and `n`: for all rows with the same bins, their number and the id of the first in Gray order.
+
+    Rows with the same bins are alike whatever else tells them apart, so nothing but the bins is
+    sorted, in one range-partitioned sort of packed words. A column `n` of `df` counts rows.
+    """
+    words, bins = gray_words_of(df, attrs)
+    names = [f"k{w}" for w in range(len(words))]
+    count = F.col("n") if "n" in df.columns else F.lit(1).cast("long").alias("n")
+    rows = df.select(*words, count).repartitionByRange(partitions or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), *names)
+    rows = rows.groupBy(*names).agg(F.sum("n").alias("n")).sortWithinPartitions(*names)
+
+    def run(batches):
+        part, ahead = TaskContext.get().partitionId(), 0
+        for batch in batches:
+            n = batch.column("n").to_numpy()
+            upto = ahead + np.cumsum(n)
+            ahead = int(upto[-1]) if len(upto) else ahead
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(upto - n), pa.array(np.full(len(n), part, np.int32))], [*names, "n", "ahead", "part"])
+
+    placed = write(rows.mapInArrow(run, ", ".join(f"{x} long" for x in [*names, "n", "ahead"]) + ", part int"))
+    counts = {r["part"]: r["n"] for r in placed.groupBy("part").agg(F.sum("n").alias("n")).collect()}
+    starts = [0, *accumulate(counts.get(p, 0) for p in range(max(counts, default=0)))]
+    base = F.get(F.array(*[F.lit(x).cast("long") for x in starts]), F.col("part"))
+    return placed.select(*[x.alias(a) for a, x in bins.items()], (base + F.col("ahead")).alias("rid"), "n")
+
+
+#: Rows that runs are spread to at a time.
+SPREAD = 1 << 20
+
+
+def spread(runs: pa.RecordBatch):
+    """The rows of a batch of runs, a bounded number at a time: the place of each one's run, and their row ids."""
+    rid, n = runs.column("rid").to_numpy(), runs.column("n").to_numpy()
+    upto = np.cumsum(n)
+    for low in range(0, int(upto[-1]) if len(upto) else 0, SPREAD):
+        at = np.arange(low, min(low + SPREAD, int(upto[-1])))
+        own = np.searchsorted(upto, at, "right")
+        yield own, rid[own] + at - (upto[own] - n[own])
+
+
+def each_row(runs: DataFrame, attrs: list[str]) -> DataFrame:
+    """rid and attrs of every row of `gray_runs`."""
+
+    def run(batches):
+        for batch in batches:
+            for own, rid in spread(batch):
+                yield pa.RecordBatch.from_arrays([pa.array(rid), *[batch.column(a).take(pa.array(own)) for a in attrs]], ["rid", *attrs])
+
+    return runs.mapInArrow(run, "rid long, " + ", ".join(f"{a} int" for a in attrs))
+
+
 def assign_rid(df: DataFrame, order: list, partitions: int | None = None, keep: list[str] | None = None, write: Callable[[DataFrame], DataFrame] = cut) -> DataFrame:
     """`df` (or its columns `keep`) with dense row ids `rid` from 0 in the given order, which must be unique.
 

@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 from flexseg.functions.codecs import pack_positions, unpack_positions
 from flexseg.functions.params import BASELINES, CodecParams, Scheme, blocks_per_word, fill_capacity
 from flexseg.operators.binning import NULL_BIN
+from flexseg.operators.ordering import spread
 
 KEY = ["attr", "bin", "chunk"]
 
@@ -55,11 +56,20 @@ def cells(long: DataFrame, n_rows: int, chunk_rows: int) -> DataFrame:
 
 
 def cells_of(binned: DataFrame, attrs: list[str], n_rows: int, chunk_rows: int) -> DataFrame:
-    """The same of rows with rid and a column of bins for each attribute."""
+    """The same of rows with rid and a column of bins for each attribute; where there is a column `n`, of runs of so many rows from rid on."""
+    runs = "n" in binned.columns
+
+    def rows(batches):
+        for batch in batches:
+            if not runs:
+                yield batch
+                continue
+            for own, rid in spread(batch):
+                yield pa.RecordBatch.from_arrays([pa.array(rid), *[batch.column(a).take(pa.array(own)) for a in attrs]], ["rid", *attrs])
 
     def run(batches):
         gathered, n = [], 0
-        for batch in batches:
+        for batch in rows(batches):
             gathered.append(batch)
             n += batch.num_rows
             if n >= GATHERED:
@@ -69,7 +79,7 @@ def cells_of(binned: DataFrame, attrs: list[str], n_rows: int, chunk_rows: int)
             yield from _packed_wide(gathered, chunk_rows)
 
     bins = [F.coalesce(F.col(a).cast("int"), F.lit(NULL_BIN)).alias(a) for a in attrs]
-    parts = binned.select(F.col("rid").cast("long").alias("rid"), *bins).mapInArrow(run, "attr string, bin int, chunk long, part binary")
+    parts = binned.select(F.col("rid").cast("long").alias("rid"), *bins, *["n"] * runs).mapInArrow(run, "attr string, bin int, chunk long, part binary")
     return parts.groupBy(*KEY).agg(F.collect_list("part").alias("parts")).select(*KEY, chunk_sizes(n_rows, chunk_rows).alias("n_rows"), "parts")
 
 

@@ -7,6 +7,7 @@ parts share them; every query reads the tables anew.
 from __future__ import annotations
 
 from functools import reduce, wraps
+from math import prod
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -47,34 +48,59 @@ def afresh(f):
     return run
 
 
-def binned(spark: SparkSession, sf_dir: str, name: str, order: str = "gray") -> DataFrame:
-    """rid and the bins of an attribute set, rows in Gray or natural order."""
+#: Combinations of bins up to which rows are counted by their bins before they are ordered.
+MOST_COMBINATIONS = 1_000_000
+
+
+def placed(spark: SparkSession, sf_dir: str, name: str, order: str = "gray") -> DataFrame:
+    """The bins of an attribute set with rid: runs of rows in Gray order, or rows in natural order."""
 
     def make():
-        own, rows = attribute_sets()[name], binned_rows(spark, sf_dir, name)
-        first = ordering.gray_order(list(own.attrs)) if order == "gray" else []
-        placed = ordering.assign_rid(rows, [*first, *own.key], keep=list(own.attrs), write=stored).select("rid", *own.attrs)
+        own = attribute_sets()[name]
+        if order == "gray":
+            few = not own.fitted and prod(map(own.count, own.attrs)) <= MOST_COMBINATIONS
+            rows = stored(value_rows(spark, sf_dir, name, ())[0].groupBy(*own.attrs).agg(F.count("*").alias("n"))) if few else binned_rows(spark, sf_dir, name, ())
+            found = ordering.gray_runs(rows, list(own.attrs), stored)
+        else:
+            rows = binned_rows(spark, sf_dir, name, own.key)
+            found = ordering.assign_rid(rows, list(own.key), keep=list(own.attrs), write=stored).select("rid", *own.attrs)
         dropped(rows)
-        return placed
+        return found
 
     return kept(spark, sf_dir, name, order, make=make, write=None)
 
 
-def binned_rows(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """The key and bins of an attribute set, in no order, stored for the caller to drop: ordering reads them twice."""
+def binned(spark: SparkSession, sf_dir: str, name: str, order: str = "gray") -> DataFrame:
+    """rid and the bins of an attribute set, rows in Gray or natural order."""
+    found = placed(spark, sf_dir, name, order)
+    return ordering.each_row(found, list(attribute_sets()[name].attrs)) if "n" in found.columns else found
+
+
+def value_rows(spark: SparkSession, sf_dir: str, name: str, key: tuple[str, ...]) -> list[DataFrame]:
+    """Key columns, and bins or values yet to be binned, of an attribute set, in slices."""
+    own = attribute_sets()[name]
+    slices = own.slices(spark, sf_dir) if own.slices else [own.rows(spark, sf_dir)]
+    return [x.select(*key, *[expr().alias(a) for a, expr in own.attrs.items()]) for x in slices]
+
+
+def binned_rows(spark: SparkSession, sf_dir: str, name: str, key: tuple[str, ...] | None = None) -> DataFrame:
+    """The key (or the given part of it) and bins of an attribute set, in no order, stored for the caller to drop: ordering reads them twice."""
     own = attribute_sets()[name]
-    rows = own.rows(spark, sf_dir).select(*own.key, *[expr().alias(a) for a, expr in own.attrs.items()])
-    if not own.fitted:
-        return stored(rows)
     # Values and their joins are written once: fitting reads them three times.
-    values = stored(rows)
+    values = stored(*value_rows(spark, sf_dir, name, own.key if key is None else key))
+    if not own.fitted:
+        return values
     bins = stored(bin_fitted(values, {a: (a, how) for a, how in own.fitted.items()}, iters=LLOYD))
     dropped(values)
     return bins
 
 
 def rows_of(spark, sf_dir, name, order="gray") -> int:
-    return kept(spark, sf_dir, name, order, "n", make=lambda: binned(spark, sf_dir, name, order).count())
+    return kept(spark, sf_dir, name, order, "n", make=lambda: _row_count(placed(spark, sf_dir, name, order)))
+
+
+def _row_count(found: DataFrame) -> int:
+    return found.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0] if "n" in found.columns else found.count()
 
 
 def long(spark, sf_dir, name, order="gray") -> DataFrame:
@@ -84,7 +110,7 @@ def long(spark, sf_dir, name, order="gray") -> DataFrame:
 def cells(spark, sf_dir, name, order="gray", attrs: tuple[str, ...] = ()) -> DataFrame:
     """The packed cells of all attributes, or of some: what profiles and indexes are made of."""
     own = attrs or tuple(attribute_sets()[name].attrs)
-    make = lambda: profile.cells_of(binned(spark, sf_dir, name, order), list(own), rows_of(spark, sf_dir, name, order), PARAMS.chunk_rows)
+    make = lambda: profile.cells_of(placed(spark, sf_dir, name, order), list(own), rows_of(spark, sf_dir, name, order), PARAMS.chunk_rows)
     return kept(spark, sf_dir, name, order, "cells", own, make=make, write=stored)
 
 

@@ -34,15 +34,27 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def stored(df: DataFrame) -> DataFrame:
-    """`df` written there as Parquet, which takes a fraction of a checkpoint's disk, and read again.
+#: Lets Spark delete the shuffles of a query at its end.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
-    Spark deletes the shuffles behind it once the driver has collected what refers to them.
+
+def stored(*slices: DataFrame) -> DataFrame:
+    """The rows of all slices written there as Parquet, which takes a fraction of a checkpoint's disk, and read again.
+
+    Slices are written one by one, and the shuffles of each are deleted once it is written.
     """
-    path = f"{shared(df.sparkSession)}/stored-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    df.sparkSession._jvm.System.gc()
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    first = slices[0]
+    spark = first.sparkSession
+    path = f"{shared(spark)}/stored-{uuid.uuid4().hex}"
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        for df in slices:
+            df.write.mode("append").option("compression", "zstd").parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
+    spark._jvm.System.gc()
+    return spark.read.schema(first.schema).parquet(path)
 
 
 def dropped(df: DataFrame) -> None:

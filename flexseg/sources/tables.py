@@ -67,7 +67,8 @@ class AttributeSet:
     """A relation to index: where its rows come from, its attributes' bins, a unique row order.
 
     An attribute that is in `fitted` is a value yet, to be binned that way; `bins` tells how many
-    bins each attribute can have, for drawing queries.
+    bins each attribute can have, for drawing queries. `slices` gives the same rows as `rows` in
+    parts whose joins are bounded.
     """
 
     name: str
@@ -76,6 +77,7 @@ class AttributeSet:
     key: tuple[str, ...]
     fitted: dict[str, str] = field(default_factory=dict)
     bins: dict[str, int] = field(default_factory=dict)
+    slices: Callable[[SparkSession, str], list[DataFrame]] | None = None
 
     def count(self, attr: str) -> int:
         return self.bins.get(attr, 25)
@@ -85,12 +87,23 @@ def _lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_table(spark, sf_dir, "lineitem")
 
 
-def _wide(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """lineitem with its order, part and customer."""
-    t = lambda n: read_table(spark, sf_dir, n)
-    rows = t("lineitem").join(t("orders"), F.col("l_orderkey") == F.col("o_orderkey"))
-    rows = rows.join(t("part"), F.col("l_partkey") == F.col("p_partkey"))
-    return rows.join(t("customer"), F.col("o_custkey") == F.col("c_custkey"))
+#: Rows of lineitem that are joined at a time.
+SLICE_ROWS = 6_000_000
+
+
+def _wide(spark: SparkSession, sf_dir: str, k: int = 0, n: int = 1) -> DataFrame:
+    """lineitem with its order, part and customer, or the k-th of n slices by order."""
+    t = lambda name: read_table(spark, sf_dir, name)
+    own = lambda df, key: df.where(F.pmod(F.xxhash64(F.col(key).cast("long")), F.lit(n)) == k) if n > 1 else df
+    # Orders meet customers first: only two joins shuffle lineitem.
+    orders = own(t("orders"), "o_orderkey").join(t("customer"), F.col("o_custkey") == F.col("c_custkey"))
+    rows = own(t("lineitem"), "l_orderkey").join(orders, F.col("l_orderkey") == F.col("o_orderkey"))
+    return rows.join(t("part"), F.col("l_partkey") == F.col("p_partkey"))
+
+
+def _wide_slices(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
+    n = max(1, -(-read_table(spark, sf_dir, "lineitem").count() // SLICE_ROWS))
+    return [_wide(spark, sf_dir, k, n) for k in range(n)]
 
 
 def attribute_sets() -> dict[str, AttributeSet]:
@@ -139,7 +152,7 @@ def attribute_sets() -> dict[str, AttributeSet]:
         AttributeSet("u4h", _lineitem, {a: (lambda i=i: binning.bin_uniform(lineitem_uniform(i), 25, PRIME)) for a, i in u.items()}, LINEITEM_KEY),
         AttributeSet("z1", _lineitem, zipf(1), LINEITEM_KEY),
         AttributeSet("z2", _lineitem, zipf(2), LINEITEM_KEY),
-        AttributeSet("r_wide", _wide, wide, LINEITEM_KEY, wide_fitted, wide_bins),
+        AttributeSet("r_wide", _wide, wide, LINEITEM_KEY, wide_fitted, wide_bins, _wide_slices),
         AttributeSet("r_sci", lambda s, d: read_table(s, d, "events"), science, ("event_id",), science_fitted, {"hour": 24, "kind": 5}),
     ]
     return {x.name: x for x in sets}
